@@ -77,3 +77,24 @@ def tokenizer_path(name: str = "byte_bpe_multi_50k.tiktoken") -> str:
     from terrain import _tokenizer_assets
 
     return os.path.join(_tokenizer_assets.path(name))
+
+
+#: What parts words of letters and digits: every other ASCII character (after A-Z became a-z).
+ASCII_GAPS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+
+
+def plain_words(c: Column) -> Column:
+    """Words of ASCII letters (lower-cased), digits and anything beyond ASCII."""
+    return F.array_remove(F.split(ascii_lower(c), ASCII_GAPS), "")
+
+
+def shingle_hashes(words: str, width: int = 5) -> Column:
+    """Hashes of all windows of `width` words of an array column, with repeats; fewer words make one hash of all; none, none."""
+    n = F.size(words)
+    many = F.when(n >= width, n - (width - 1)).otherwise(F.least(n, F.lit(1)))
+    return F.transform(F.slice(F.col(words), F.lit(1), many), lambda x, i: F.xxhash64(*[F.get(F.col(words), i + k) for k in range(width)]))
+
+
+def row_key(id_col: Column, text: Column) -> Column:
+    """Names a row by its id and text: rows alike in both have one key."""
+    return F.md5(F.concat_ws("\x1f", F.coalesce(id_col.cast("string"), F.lit("\x00")), text))

@@ -48,12 +48,13 @@ def repeat_windows(docs: DataFrame, words: str, out: str, width: int = 5) -> Dat
     return df.withColumn(out, covered).drop("_p")
 
 
-def measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """A row per document: the counts that rules read."""
-    df = docs.select(docs[id_col].alias("doc_id"), text_of(docs, text_col).alias("_t"))
+def measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **keep: Column) -> DataFrame:
+    """A row per document: the counts that rules read, and the columns in `keep` by their new names."""
+    df = docs.select(docs[id_col].alias("doc_id"), text_of(docs, text_col).alias("_t"), *[c.alias(k) for k, c in keep.items()])
     has_word = lambda line: line.rlike(r"[^\x20\x09-\x0D]")
     df = df.select(
         "doc_id",
+        *keep,
         words_of(F.col("_t")).alias("_w"),
         F.filter(F.split("_t", "\n"), has_word).alias("_l"),
         F.char_length(F.regexp_replace("_t", SPACE, "")).cast("bigint").alias("word_chars"),
