@@ -7,11 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 
 from . import decontaminate as _decontaminate
+from .byte_bpe import byte_bpe
 from .common import read
 from .license_scan import license_scan
+from .pii import pii_spans
 from .quality_model import quality_classifier
 from .quality_rules import quality_rules
 from .secret_scan import secret_scan
+from .toxicity import toxicity
 
 
 def sites(docs: DataFrame) -> tuple[Column, Column]:
@@ -36,12 +39,24 @@ def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier(docs, read(spark, sf_dir, "labels"), *sites(docs))
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
+def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_bpe(read(spark, sf_dir, "documents"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(read(spark, sf_dir, "documents"))
 
 
+def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_spans(read(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op8_quality_rules)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op8_quality_rules, op10_pii)}
 
 
 def oracle_sql() -> dict[str, str]:
