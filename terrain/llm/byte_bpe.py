@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import plain_scan, shared_dir, text_of, tokenizer_path
 
 #: Characters of text that a block holds about; a longer text is a block of its own.
-BLOCK = 4_000_000
+BLOCK = 16_000_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -87,17 +87,21 @@ def _merge_long(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
     return out
 
 
-#: Of all stages: `k` deals a row out, `kind` 0 is a word, 1 a block's places.
-SCHEMA = "k string, kind int, block string, at int, data binary"
+#: A word's row has its place in the block's list; a block's own row has the place -1 and its places as data.
+SCHEMA = "k string, block string, at int, data binary"
 
 
 def _pack(*arrays: np.ndarray) -> bytes:
+    import zstandard
+
     head = np.array([len(arrays), *[a.nbytes for a in arrays]], np.int64)
-    return zlib.compress(head.tobytes() + b"".join(a.tobytes() for a in arrays), 1)
+    return zstandard.ZstdCompressor(3).compress(head.tobytes() + b"".join(a.tobytes() for a in arrays))
 
 
 def _unpack(data: bytes) -> list[memoryview]:
-    raw = memoryview(zlib.decompress(data))
+    import zstandard
+
+    raw = memoryview(zstandard.ZstdDecompressor().decompress(data))
     n = int(np.frombuffer(raw[:8], np.int64)[0])
     sizes = np.frombuffer(raw[8 : 8 * (n + 1)], np.int64)
     ends = 8 * (n + 1) + np.cumsum(sizes)
@@ -118,20 +122,23 @@ def _cut(pattern: str):
 
         def block() -> Iterator[pa.RecordBatch]:
             lengths = np.array([len(p) for p in places], np.int64)
-            flat = np.concatenate(places) if places else np.zeros(0, np.uint32)
-            flat = flat.astype(np.uint16) if len(words) <= 1 << 16 else flat.astype(np.uint32)
+            flat = np.concatenate(places)
+            # frequent words get small numbers, and numbers are kept byte by byte: high bytes are mostly 0, which compresses
+            order = np.argsort(-np.bincount(flat, minlength=len(words)), kind="stable")
+            number = np.empty(len(words), np.uint32)
+            number[order] = np.arange(len(words), dtype=np.uint32)
+            listed = list(words)
+            texts = [listed[i] for i in order]
             id_null, id_value = np.array([i is None for i in ids]), np.array([i or 0 for i in ids], np.int64)
-            # the places' bytes by significance: high bytes are nearly all alike, which compresses
-            payload = _pack(id_null, id_value, lengths, np.array([flat.itemsize], np.int64), flat.view(np.uint8).reshape(-1, flat.itemsize).T.copy())
-            texts = [w.encode("utf-8") for w in words]
+            payload = _pack(id_null, id_value, lengths, number[flat].view(np.uint8).reshape(-1, 4).T.copy())
             digest = hashlib.md5(payload)
-            for t in texts:
-                digest.update(t + b"\n")
-            name = digest.hexdigest()
-            if texts:
-                n = len(texts)
-                yield _batch(list(words), [0] * n, [name] * n, list(range(n)), texts)
-            yield _batch([name], [1], [name], [-1], [payload])
+            digest.update("\n".join(texts).encode("utf-8", "surrogatepass"))
+            name = base64.b64encode(digest.digest()[:8]).decode()[:11]
+            n = len(texts)
+            for at in range(0, n, 20_000):
+                part = texts[at : at + 20_000]
+                yield _batch(part, [name] * len(part), range(at, at + len(part)), [None] * len(part))
+            yield _batch([name], [name], [-1], [payload])
 
         for batch in batches:
             for i, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -148,8 +155,8 @@ def _cut(pattern: str):
     return run
 
 
-def _batch(k: list, kind: list, block: list, at: list, data: list) -> pa.RecordBatch:
-    return pa.record_batch([pa.array(k, pa.string()), pa.array(kind, pa.int32()), pa.array(block, pa.string()), pa.array(at, pa.int32()), pa.array(data, pa.binary())], names=["k", "kind", "block", "at", "data"])
+def _batch(k: list, block: list, at, data: list) -> pa.RecordBatch:
+    return pa.record_batch([pa.array(k, pa.string()), pa.array(block, pa.string()), pa.array(at, pa.int32()), pa.array(data, pa.binary())], names=["k", "block", "at", "data"])
 
 
 def _encode(ranks_file):
@@ -160,11 +167,11 @@ def _encode(ranks_file):
         last, ids = None, b""
         for batch in batches:
             out = []
-            for word in batch.column(4).to_pylist():
+            for word in batch.column(0).to_pylist():
                 if word != last:
-                    last, ids = word, np.array(merge(word, ranks), np.uint32).tobytes()
+                    last, ids = word, np.array(merge(word.encode("utf-8"), ranks), np.uint16 if len(ranks) <= 1 << 16 else np.uint32).tobytes()
                 out.append(ids)
-            yield pa.record_batch([batch.column(2), batch.column(3), pa.array(out, pa.binary())], names=["word_block", "word_at", "ids"])
+            yield pa.record_batch([batch.column(1), batch.column(2), pa.array(out, pa.binary())], names=["word_block", "word_at", "ids"])
 
     return run
 
@@ -172,36 +179,31 @@ def _encode(ranks_file):
 def _join(ranks_file, full: bool):
     """A block's places and its words' ids to a row per text."""
 
-    def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        ids, texts, rows, number, decimals = [], [], [], [], []
-        n = right.num_rows
-        if n:
-            order = np.argsort(right.column("word_at").to_numpy(), kind="stable")
-            piece = right.column("ids")
-            by_word = piece.take(pa.array(order)).to_pylist()
-            table = ranks_file.table()
-            for p in by_word:
-                own = np.frombuffer(p, np.uint32).tolist()
-                number.append(len(own))
-                decimals.append(",".join(map(str, own)))
-                texts.append(b"".join([table[i] for i in own]))
-        counts = np.array(number, np.int64)
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        table = ranks_file.table()
+        kind = np.uint16 if len(table) <= 1 << 16 else np.uint32
+        ids, rows = [], []
+        order = np.argsort(right.column("word_at").to_numpy(), kind="stable")
+        own = [np.frombuffer(p, kind).tolist() for p in right.column("ids").take(pa.array(order)).to_pylist()]
+        counts = np.array([len(x) for x in own], np.int64)
+        decimals = [",".join(map(str, x)) for x in own]
+        texts = [b"".join([table[i] for i in x]) for x in own]
         for data in left.column("data").to_pylist():
-            nulls, values, lengths, item, flat = _unpack(data)
-            nulls, values, lengths, item = np.frombuffer(nulls, bool), np.frombuffer(values, np.int64), np.frombuffer(lengths, np.int64), int(np.frombuffer(item, np.int64)[0])
-            places = np.frombuffer(flat, np.uint8).reshape(item, -1).T.copy().view(np.uint16 if item == 2 else np.uint32).ravel()
-            if len(places) and int(places.max()) >= n:
+            nulls, values, lengths, flat = _unpack(data)
+            nulls, values, lengths = np.frombuffer(nulls, bool), np.frombuffer(values, np.int64), np.frombuffer(lengths, np.int64)
+            places = np.frombuffer(flat, np.uint8).reshape(4, -1).T.copy().view(np.uint32).ravel()
+            if len(places) and int(places.max()) >= len(own):
                 raise ValueError("a block's words are missing: the input changed while it was read")
             at = 0
-            for null, i, length in zip(nulls, values, lengths, strict=True):
-                own = places[at : at + length]
+            for null, i, length in zip(nulls.tolist(), values.tolist(), lengths.tolist(), strict=True):
+                part = places[at : at + length]
                 at += length
-                listed = own.tolist()
+                listed = part.tolist()
                 joined = ",".join([decimals[w] for w in listed])
                 whole = b"".join([texts[w] for w in listed])
-                rows.append((None if null else int(i), int(counts[own].sum()) if length else 0, hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(whole).hexdigest()))
+                rows.append((None if null else i, int(counts[part].sum()) if length else 0, hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(whole).hexdigest()))
                 if full:
-                    ids.append((np.fromiter((int(x) for x in joined.split(",")), np.int32) if joined else np.zeros(0, np.int32), whole))
+                    ids.append((np.array([x for w in listed for x in own[w]], np.int32), whole))
         kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()]
         names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
         columns = [pa.array([r[j] for r in rows], t) for j, t in enumerate(kinds)]
@@ -252,7 +254,7 @@ def byte_bpe(docs: DataFrame, ranks_path: str | None = None, pattern: str | None
         texts = spark.read.parquet(folder)
     dealt = texts.mapInArrow(_cut(pattern or _tokenizer_assets.PATTERN), SCHEMA).repartition("k")
     # a filter that Spark can't push below the shuffle, so that both sides read the one shuffle
-    of = lambda kind: dealt.where((F.col("kind") + F.least(F.spark_partition_id(), F.lit(0))) == kind)
-    coded = of(0).sortWithinPartitions("k").mapInArrow(_encode(ranks), "word_block string, word_at int, ids binary")
+    place = F.col("at") + F.least(F.spark_partition_id(), F.lit(0))
+    coded = dealt.where(place >= 0).sortWithinPartitions("k").mapInArrow(_encode(ranks), "word_block string, word_at int, ids binary")
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>, decoded binary" if full else "")
-    return of(1).groupBy("k").cogroup(coded.groupBy("word_block")).applyInArrow(_join(ranks, full), schema)
+    return dealt.where(place < 0).groupBy("k").cogroup(coded.groupBy("word_block")).applyInArrow(_join(ranks, full), schema)
