@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -30,7 +31,7 @@ from .common import text_of
 
 BUCKETS, DIM, PASSAGE, STEP = 1 << 15, 8, 8, 4
 #: Labelled rows that training uses at most.
-SAMPLE = 8_000
+SAMPLE = 6_000
 _WORD = re.compile(r"[^\W_]+")
 MEMO = 400_000
 
@@ -89,12 +90,15 @@ def train(texts: list[str], labels: np.ndarray, steps: int = 300, seed: int = 7,
     more rounds: about `steps` batches in all, 8 rounds at least.
     """
     rng = np.random.default_rng(seed)
-    docs = [tokens(t) for t in texts]
     vocabulary: dict[str, int] = {}
-    coded = [np.array([vocabulary.setdefault(w, len(vocabulary)) for w in d], np.int64) for d in docs]
-    lists = [buckets(w) for w in vocabulary]
-    counts = np.array([len(x) for x in lists], np.int64)
-    flat, first = np.array([b for x in lists for b in x], np.int64), np.concatenate([[0], np.cumsum(counts)])
+    coded = [np.fromiter((vocabulary.setdefault(w, len(vocabulary)) for w in tokens(t)), np.int32) for t in texts]
+    held, each_word = array("i"), array("i")
+    for w in vocabulary:
+        own = buckets(w)
+        held.extend(own)
+        each_word.append(len(own))
+    flat, counts = np.frombuffer(held, np.int32) if held else np.zeros(0, np.int32), np.array(each_word, np.int64)
+    first = np.concatenate([[0], np.cumsum(counts)])
     in_toxic, in_all = np.zeros(len(vocabulary)), np.zeros(len(vocabulary))
     for c, y in zip(coded, labels, strict=True):
         u = np.unique(c)
@@ -123,11 +127,11 @@ def train(texts: list[str], labels: np.ndarray, steps: int = 300, seed: int = 7,
         return out
 
     value = odds
-    batches = max(1, len(docs) // 32)
+    batches = max(1, len(coded) // 32)
     rounds = max(8, -(-steps // batches))
     for turn in range(rounds):
         chosen = passages(value)
-        for batch in np.array_split(rng.permutation(len(docs)), batches):
+        for batch in np.array_split(rng.permutation(len(coded)), batches):
             words = np.concatenate([chosen[i] for i in batch]) if len(batch) else np.zeros(0, np.int64)
             owner = np.repeat(np.arange(len(batch)), [len(chosen[i]) for i in batch])
             each = counts[words]
