@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from . import decontaminate as _decontaminate
 from .byte_bpe import byte_bpe
 from .common import read
+from .jaccard_join import jaccard_join
 from .license_scan import license_scan
 from .pii import pii_spans
 from .quality_model import quality_classifier
@@ -47,6 +48,10 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe(read(spark, sf_dir, "documents"))
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join(read(spark, sf_dir, "documents"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(read(spark, sf_dir, "documents"))
 
@@ -56,7 +61,7 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op8_quality_rules, op10_pii)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op7_jaccard_join, op8_quality_rules, op10_pii)}
 
 
 def oracle_sql() -> dict[str, str]:
