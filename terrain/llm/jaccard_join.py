@@ -36,6 +36,8 @@ from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
 #: Classes that may hold a shingle in their prefixes before it counts as frequent; entries of the list of frequent ones at most.
 HOT, FREQUENT = 48, 500_000
+#: How far around a frequent shingle of a text others are counted, too.
+NEAR = 24
 
 
 def _least(n: np.ndarray, percent: int) -> np.ndarray:
@@ -52,8 +54,8 @@ def _names(h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return out[0], out[1]
 
 
-def _documents(width: int):
-    """Texts to doc_id, n, key and check (names of the set)."""
+def _documents(width: int, percent: int):
+    """Texts to doc_id, n, key and check (names of the set) and the prefix by hash; copies within a stretch have it once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         powers = Powers()
@@ -61,62 +63,80 @@ def _documents(width: int):
             for at, data, offsets in chunks(batch.column(1)):
                 h, first = distinct_sorted(*shingles(data, offsets, powers, width))
                 key, check = _names(h, first)
-                ids = batch.column(0).slice(at, len(offsets) - 1)
-                yield pa.record_batch([ids, pa.array(np.diff(first)), pa.array(signed(key)), pa.array(signed(check))], names=["doc_id", "n", "key", "check"])
+                n = np.diff(first)
+                size = np.zeros(len(n), np.int64)
+                _, one = np.unique(key, return_index=True)
+                size[one] = _prefix(n[one], percent)
+                places = np.concatenate([[0], np.cumsum(size)])
+                flat = h[np.repeat(first[:-1], size) + np.arange(places[-1]) - np.repeat(places[:-1], size)]
+                prefix = pa.ListArray.from_arrays(pa.array(places.astype(np.int32)), pa.array(signed(flat)))
+                ids = batch.column(0).slice(at, len(n))
+                yield pa.record_batch([ids, pa.array(n), pa.array(signed(key)), pa.array(signed(check)), prefix], names=["doc_id", "n", "key", "check", "prefix"])
 
     return run
 
 
+def _prefix(n: np.ndarray, percent: int) -> np.ndarray:
+    return np.where(n > 0, n - _least(n, percent) + 1, 0)
+
+
 def _in(sorted_values: np.ndarray, h: np.ndarray) -> np.ndarray:
     if not len(sorted_values):
         return np.zeros(len(h), bool)
     return sorted_values[np.minimum(np.searchsorted(sorted_values, h), len(sorted_values) - 1)] == h
 
 
-def _prefixes(width: int, percent: int, frequent, touched: bool):
-    """Texts to rows (token, key, n, pos) of their prefixes; with `touched`, of all shingles of texts with a frequent one in the prefix."""
+def _around(width: int, frequent):
+    """Texts to the shingles (token) within NEAR places of a frequent one, each once a text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        powers, late = Powers(), frequent.value if frequent is not None else np.zeros(0, np.uint64)
+        powers, late = Powers(), frequent.value
         for batch in batches:
             for _, data, offsets in chunks(batch.column(1)):
+                h, first = shingles(data, offsets, powers, width)
+                hot = np.concatenate([[0], np.cumsum(_in(late, h))])
+                doc = np.repeat(np.arange(len(first) - 1), np.diff(first))
+                here = np.arange(len(h))
+                low, high = np.maximum(first[doc], here - NEAR), np.minimum(first[doc + 1], here + NEAR + 1)
+                near = hot[high] > hot[low]
+                tokens, owner = h[near], doc[near]
+                once = np.lexsort((tokens, owner))
+                tokens, owner = tokens[once], owner[once]
+                fresh = np.ones(len(tokens), bool)
+                fresh[1:] = (tokens[1:] != tokens[:-1]) | (owner[1:] != owner[:-1])
+                yield pa.record_batch([pa.array(signed(tokens[fresh]))], names=["token"])
+
+    return run
+
+
+def _reordered(width: int, percent: int, frequent):
+    """Texts to rows (token, doc_id, tag, pos) of their prefixes with frequent shingles last."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        powers, late = Powers(), frequent.value
+        for batch in batches:
+            for at, data, offsets in chunks(batch.column(1)):
                 h, first = distinct_sorted(*shingles(data, offsets, powers, width))
                 key, _ = _names(h, first)
                 n = np.diff(first)
-                size = np.where(n > 0, n - _least(n, percent) + 1, 0)
+                size = _prefix(n, percent)
                 is_late = _in(late, h)
-                tokens, owner, pos, lengths = [], [], [], n
-                for d in np.flatnonzero(n).tolist():
+                tokens = []
+                for d in range(len(n)):
                     a, b = first[d], first[d + 1]
                     own, flag = h[a:b], is_late[a:b]
-                    if touched:
-                        if flag[: size[d]].any():
-                            tokens.append(own)
-                            owner.append(np.full(len(own), d))
-                            pos.append(np.zeros(len(own), np.int64))
-                        continue
-                    if flag.any():
-                        own = np.concatenate([own[~flag], own[flag]])
-                    tokens.append(own[: size[d]])
-                    owner.append(np.full(size[d], d))
-                    pos.append(np.arange(size[d]))
-                if tokens:
-                    owner = np.concatenate(owner)
-                    # copies within a stretch count once
-                    _, one = np.unique(key, return_index=True)
-                    once = np.zeros(len(key), bool)
-                    once[one] = True
-                    keep = once[owner]
-                    yield pa.record_batch(
-                        [pa.array(signed(np.concatenate(tokens))[keep]), pa.array(signed(key)[owner][keep]), pa.array(lengths[owner][keep].astype(np.int32)), pa.array(np.concatenate(pos)[keep].astype(np.int32))],
-                        names=["token", "key", "n", "pos"],
-                    )
+                    tokens.append(np.concatenate([own[~flag], own[flag]])[: size[d]] if flag.any() else own[: size[d]])
+                owner = np.repeat(np.arange(len(n)), size)
+                pos = np.arange(len(owner)) - np.repeat(np.cumsum(size) - size, size)
+                tag = signed(((n.astype(np.uint64) << np.uint64(16)) | (key & np.uint64(0xFFFF))))
+                flat = np.concatenate(tokens) if tokens else np.zeros(0, np.uint64)
+                yield pa.record_batch([pa.array(signed(flat)), batch.column(0).slice(at, len(n)).take(pa.array(owner)), pa.array(tag[owner]), pa.array(pos.astype(np.int32))], names=["token", "doc_id", "tag", "pos"])
 
     return run
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows in order of (token, key) to those of buckets of two or more keys, each with the bucket's head; copies once."""
+    """Rows (token, doc_id, tag, pos) in order of token and doc_id to those of buckets of two or more, each with the bucket's head."""
     token = key = head = None
     unwritten = False  # the head of the bucket that earlier batches end in has no second member so far
     for batch in batches:
@@ -150,8 +170,8 @@ def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = [np.where(is_head, heads[i][pick], cols[i + 1][pick]) for i in range(3)]
         if len(pick):
             yield pa.record_batch(
-                [pa.array(t[pick]), pa.array(own[0]), pa.array(own[1].astype(np.int32)), pa.array(own[2].astype(np.int32)), pa.array(heads[0][pick]), pa.array(heads[1][pick].astype(np.int32)), pa.array(heads[2][pick].astype(np.int32))],
-                names=["token", "key", "n", "pos", "head", "head_n", "head_pos"],
+                [pa.array(t[pick]), pa.array(own[0]), pa.array(own[1]), pa.array(own[2].astype(np.int32)), pa.array(heads[0][pick]), pa.array(heads[1][pick]), pa.array(heads[2][pick].astype(np.int32))],
+                names=["token", "doc_id", "tag", "pos", "head", "head_tag", "head_pos"],
             )
         last = begin[-1]
         if last >= 0:
@@ -162,16 +182,48 @@ def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         token, key = t[-1], k[-1]
 
 
-def _sets(width: int):
-    """Texts to key and set."""
+def _sent(width: int):
+    """Texts with `to` (struct of node, part and role) to rows (node, part, role, doc_id, members): role 0 is the node's own set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         powers = Powers()
         for batch in batches:
-            for _, data, offsets in chunks(batch.column(1)):
+            to = batch.column(2).to_pylist()
+            for at, data, offsets in chunks(batch.column(1)):
                 h, first = distinct_sorted(*shingles(data, offsets, powers, width))
-                key, _ = _names(h, first)
-                yield pa.record_batch([pa.array(signed(key)), pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(signed(h)))], names=["key", "members"])
+                ids = batch.column(0).slice(at, len(offsets) - 1).to_pylist()
+                rows = [(x["node"], x["part"], x["role"], ids[d], h[first[d] : first[d + 1]].tobytes()) for d in range(len(ids)) for x in to[at + d]]
+                for i in range(0, len(rows), 500):
+                    node, part, role, doc, members = zip(*rows[i : i + 500], strict=True)
+                    yield pa.record_batch([pa.array(node, pa.int64()), pa.array(part, pa.int32()), pa.array(role, pa.int32()), pa.array(doc, pa.int64()), pa.array(members, pa.binary())], names=["node", "part", "role", "doc_id", "members"])
+
+    return run
+
+
+def _compared(percent: int):
+    """Rows of _sent() in order of (node, part, role) to verified pairs (a: the node, b)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, own = None, []
+        for batch in batches:
+            a, b = [], []
+            for node, part, role, doc, members in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (node, part) != now:
+                    now, own = (node, part), []
+                x = np.frombuffer(members, np.uint64)
+                if role == 0:
+                    own.append(x)
+                    continue
+                for y in own:
+                    small, large = min(len(x), len(y)), max(len(x), len(y))
+                    if 100 * small < percent * large:
+                        continue
+                    shared = len(np.intersect1d(x, y, assume_unique=True))
+                    if small and 100 * shared >= percent * (small + large - shared):
+                        a.append(node)
+                        b.append(doc)
+                        break
+            yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     return run
 
@@ -184,87 +236,110 @@ def _written(df: DataFrame) -> DataFrame:
 
 
 class JaccardJoin:
-    """The join of one table; percent is the threshold in hundredths."""
+    """The join of one table; percent is the threshold in hundredths. A node is a document, named by its id."""
 
     def __init__(self, docs: DataFrame, percent: int = 80, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> None:
         self.spark: SparkSession = docs.sparkSession
         self.percent, self.width = percent, width
         self.texts = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
-        self.documents = settle(self.texts.mapInArrow(_documents(width), "doc_id long, n long, key long, check long"))
-        classes = self.documents.where("n > 0 and doc_id is not null").groupBy("key", "check").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n"))
-        self.classes = settle(classes)
-        self.known = self.texts.where("doc_id is not null")
-
-    def _scan(self, frequent, touched: bool = False) -> DataFrame:
-        return self.known.mapInArrow(_prefixes(self.width, self.percent, frequent, touched), "token long, key long, n int, pos int")
+        self.documents = _written(self.texts.mapInArrow(_documents(width, percent), "doc_id long, n long, key long, check long, prefix array<long>"))
+        sets = self.documents.where("n > 0 and doc_id is not null").select("doc_id", "key", "check")
+        classes = sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"))
+        #: Documents of equal sets, tied to the first of them.
+        self.ties = settle(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
+        self.prefixes = self.documents.where("n > 0 and doc_id is not null")
+
+    def _common(self, tokens: DataFrame) -> np.ndarray:
+        """Tokens that many rows hold; the most frequent ones if they are too many to broadcast."""
+        rows = tokens.groupBy("token").count().where(F.col("count") >= HOT).orderBy(F.desc("count"), "token").limit(FREQUENT).select("token").toPandas()
+        return np.sort(rows["token"].to_numpy(np.int64).view(np.uint64))
 
-    def _dealt(self, frequent) -> DataFrame:
-        rows = self._scan(frequent).repartition("token").sortWithinPartitions("token", "key")
-        return _written(rows.mapInArrow(_buckets, "token long, key long, n int, pos int, head long, head_n int, head_pos int"))
+    def _holders(self, tokens: np.ndarray) -> DataFrame:
+        """Texts of documents whose prefix holds one of the tokens."""
+        listed = self.spark.createDataFrame(pa.table({"token": pa.array(tokens.view(np.int64))}))
+        ids = self.prefixes.select("doc_id", F.explode("prefix").alias("token")).join(F.broadcast(listed), "token", "left_semi").select("doc_id").distinct()
+        return ids
 
-    def _common(self, counted: DataFrame) -> np.ndarray:
-        rows = counted.where(F.col("count") >= HOT).orderBy(F.desc("count"), "token").limit(FREQUENT).select("token").toPandas()
-        return np.sort(rows["token"].to_numpy(np.int64).view(np.uint64))
+    def _texts(self, ids: DataFrame) -> DataFrame:
+        own = sized(ids.withColumnRenamed("doc_id", "_id"))
+        return self.texts.join(own, F.col("doc_id") == F.col("_id"), "left_semi")
 
     def buckets(self) -> DataFrame:
-        first = self._dealt(None)
-        hot = self._common(first.groupBy("token").count())
-        if not len(hot):
-            return first
-        send = self.spark.sparkContext.broadcast
-        shared = self._scan(send(hot), touched=True).groupBy("token").count()
-        return self._dealt(send(np.union1d(hot, self._common(shared))))
-
-    def _possible(self, n: str, other_n: str, pos: str, other_pos: str):
+        """Rows (token, doc_id, tag, pos) of prefixes in buckets of two or more, with the bucket's head."""
+        tag = (F.shiftleft("n", 16).bitwiseOR(F.col("key").bitwiseAND(F.lit(0xFFFF)))).alias("tag")
+        rows = self.prefixes.select(F.posexplode("prefix").alias("pos", "token"), "doc_id", tag).select("token", "doc_id", "tag", "pos")
+        hot = self._common(rows.select("token"))
+        if len(hot):
+            send = self.spark.sparkContext.broadcast
+            touched = settle(self._holders(hot))
+            hot = np.union1d(hot, self._common(self._texts(touched).mapInArrow(_around(self.width, send(hot)), "token long")))[:FREQUENT]
+            changed = settle(self._holders(hot))
+            again = self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "token long, doc_id long, tag long, pos int")
+            rows = rows.join(sized(changed), "doc_id", "left_anti").select("token", "doc_id", "tag", "pos").unionByName(again)
+        dealt = rows.repartition("token").sortWithinPartitions("token", "doc_id")
+        return _written(dealt.mapInArrow(_buckets, "token long, doc_id long, tag long, pos int, head long, head_tag long, head_pos int"))
+
+    def _size(self, tag: str):
+        return F.shiftright(tag, 16)
+
+    def _possible(self, a, b, pos_a, pos_b):
         """Sizes that allow the similarity, and places that leave enough after the first shingle shared."""
-        a, b = F.col(n).cast("long"), F.col(other_n).cast("long")
         need = F.ceil((a + b) * self.percent / F.lit(100 + self.percent) - 1e-9)
-        return (100 * F.least(a, b) >= self.percent * F.greatest(a, b)) & (1 + F.least(a - F.col(pos) - 1, b - F.col(other_pos) - 1) >= need)
+        return (100 * F.least(a, b) >= self.percent * F.greatest(a, b)) & (1 + F.least(a - pos_a - 1, b - pos_b - 1) >= need)
+
+    def _reps(self, pairs: DataFrame) -> DataFrame:
+        """Pairs (a, b) of documents as distinct pairs of the first documents of their sets."""
+        ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
+        for c in ("a", "b"):
+            pairs = pairs.join(ties.select(F.col("doc_id").alias(c), F.col("rep").alias(f"r_{c}")), c, "left").withColumn(c, F.coalesce(f"r_{c}", c)).drop(f"r_{c}")
+        return pairs.where("a <> b").select("a", "b").distinct()
 
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """Of pairs (a, b) of keys, those similar enough, by their whole sets: a, b, shared, n_a, n_b."""
-        wanted = pairs.select(F.col("a").alias("key")).union(pairs.select(F.col("b").alias("key"))).distinct()
-        reps = settle(self.classes.join(wanted, "key", "left_semi").select("rep").distinct())
-        texts = self.known.join(sized(reps), F.col("doc_id") == F.col("rep"), "left_semi")
-        sets = _written(texts.mapInArrow(_sets(self.width), "key long, members array<long>").join(sized(settle(wanted)), "key", "left_semi").dropDuplicates(["key"]))
-        left = pairs.join(sets.select(F.col("key").alias("a"), F.col("members").alias("m_a")), "a")
-        both = left.join(sets.select(F.col("key").alias("b"), F.col("members").alias("m_b")), "b")
-        both = both.select("a", "b", F.size(F.array_intersect("m_a", "m_b")).cast("long").alias("shared"), F.size("m_a").cast("long").alias("n_a"), F.size("m_b").cast("long").alias("n_b"))
-        return both.where(100 * F.col("shared") >= self.percent * (F.col("n_a") + F.col("n_b") - F.col("shared")))
-
-    def links(self) -> DataFrame:
-        """Verified pairs (a, b) of keys that connect all classes that any similar pairs connect."""
+        """Of settled pairs (a, b) of documents, those similar enough, by their whole sets.
+
+        b's set is sent to a's, in parts of a thousand or so where many go to one; a's set is sent to each part.
+        """
+        parts = pairs.groupBy("a").agg(F.floor(F.count(F.lit(1)) / 1000).cast("int").alias("parts"))
+        of = pairs.join(parts, "a").select(F.col("b").alias("doc_id"), F.struct(F.col("a").alias("node"), F.pmod(F.xxhash64("b"), F.col("parts") + 1).cast("int").alias("part"), F.lit(1).alias("role")).alias("to"))
+        own = parts.select(F.col("a").alias("doc_id"), F.explode(F.sequence(F.lit(0), F.col("parts"))).alias("part")).select("doc_id", F.struct(F.col("doc_id").alias("node"), "part", F.lit(0).alias("role")).alias("to"))
+        sends = settle(of.unionByName(own).groupBy("doc_id").agg(F.collect_list("to").alias("to")).withColumnRenamed("doc_id", "_id"))
+        sent = self.texts.join(sized(sends, 300_000), F.col("doc_id") == F.col("_id")).select("doc_id", "_t", "to")
+        rows = sent.mapInArrow(_sent(self.width), "node long, part int, role int, doc_id long, members binary")
+        return rows.repartition("node", "part").sortWithinPartitions("node", "part", "role").mapInArrow(_compared(self.percent), "a long, b long").distinct()
+
+    def components(self) -> DataFrame:
+        """(node, component) of all documents that a link or an equal set ties to others."""
         rows = self.buckets()
-        near = rows.where(F.col("key") != F.col("head")).where(self._possible("n", "head_n", "pos", "head_pos"))
-        heads = near.groupBy("key").agg(F.min("head").alias("low"), F.max("head").alias("high"))
-        pairs = settle(heads.select(F.col("key").alias("a"), F.explode(F.array_distinct(F.array("low", "high"))).alias("b")))
-        first = settle(self.verified(pairs))
+        n, head_n = self._size("tag"), self._size("head_tag")
+        near = rows.where(F.col("doc_id") != F.col("head")).where(self._possible(n, head_n, F.col("pos"), F.col("head_pos")))
+        heads = near.groupBy("doc_id").agg(F.min("head").alias("low"), F.max("head").alias("high"))
+        pairs = settle(self._reps(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b"))))
+        ties = self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+        first = settle(self.verified(pairs).union(ties))
         label = components(first)
-        # what is left: pairs of one bucket in two components
-        known = rows.select("token", "key", "n", "pos").join(label, F.col("key") == F.col("node"), "left").select("token", "key", "n", "pos", F.coalesce("component", "key").alias("component"))
+        # what is left: documents of one bucket in two components, an equal set once
+        known = rows.select("token", "doc_id", n.alias("n"), "pos").join(label, F.col("doc_id") == F.col("node"), "left").select("token", "doc_id", "n", "pos", F.coalesce("component", "doc_id").alias("component"))
         open_ = known.groupBy("token").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("token")
-        open_rows = _written(known.join(open_, "token", "left_semi"))
+        ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
+        open_rows = known.join(open_, "token", "left_semi").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id")).groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component"))
+        open_rows = _written(open_rows)
         x, y = open_rows.alias("x"), open_rows.alias("y")
-        met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.key") < F.col("y.key")) & (F.col("x.component") != F.col("y.component")) & (100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")))
-        met = met.groupBy(F.col("x.key").alias("a"), F.col("y.key").alias("b")).agg(F.count(F.lit(1)).alias("c"), F.max("x.n").cast("long").alias("n_a"), F.max("y.n").cast("long").alias("n_b"))
-        # what prefixes share, and at most all that follows the shorter... of the two
-        rest = lambda n: F.ceil(F.col(n) * self.percent / F.lit(100) - 1e-9) - 1
+        fits = 100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")
+        met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("x.component") != F.col("y.component")) & fits)
+        met = met.groupBy(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.col("x.n").alias("n_a"), F.col("y.n").alias("n_b")).agg(F.count(F.lit(1)).alias("c"))
+        # what both prefixes share, and at most all that follows one of them
+        rest = lambda size: F.ceil(F.col(size) * self.percent / F.lit(100) - 1e-9) - 1
         need = F.ceil((F.col("n_a") + F.col("n_b")) * self.percent / F.lit(100 + self.percent) - 1e-9)
-        met = met.where(F.col("c") + F.greatest(rest("n_a"), rest("n_b")) >= need).select("a", "b")
+        met = met.where(F.col("c") + F.greatest(rest("n_a"), rest("n_b")) >= need).select("a", "b").distinct()
         done = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         later = settle(met.join(done, ["a", "b"], "left_anti"))
-        return first.unionByName(self.verified(later))
+        if later.isEmpty():
+            return label
+        return components(first.union(self.verified(later)))
 
     def result(self) -> DataFrame:
         """A row per row of the table: doc_id, n_shingles, component_id."""
-        reps = self.classes.select("key", "rep")
-        pairs = self.links().select("a", "b")
-        edges = pairs.join(reps.select(F.col("key").alias("a"), F.col("rep").alias("ra")), "a").join(reps.select(F.col("key").alias("b"), F.col("rep").alias("rb")), "b")
-        # rows of one id are one node: a document is tied to the first of its set
-        own = self.documents.where("n > 0 and doc_id is not null").join(self.classes.select("key", "check", "rep"), ["key", "check"]).select("doc_id", "rep").distinct()
-        ties = own.where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-        label = components(edges.select(F.col("ra").alias("a"), F.col("rb").alias("b")).union(ties))
-        found = self.documents.select("doc_id", F.col("n").alias("n_shingles")).join(label, F.col("doc_id") == F.col("node"), "left")
+        found = self.documents.select("doc_id", F.col("n").alias("n_shingles")).join(self.components(), F.col("doc_id") == F.col("node"), "left")
         return found.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
 
 
