@@ -20,6 +20,7 @@ import hashlib
 import heapq
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -88,7 +89,7 @@ def _merge_long(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
 
 
 #: A word's row has its place in the block's list; a block's own row has the place -1 and its places as data.
-SCHEMA = "k string, block string, at int, data binary"
+SCHEMA = "block string, k string, at int, data binary"
 
 
 def _pack(*arrays: np.ndarray) -> bytes:
@@ -156,42 +157,60 @@ def _cut(pattern: str):
 
 
 def _batch(k: list, block: list, at, data: list) -> pa.RecordBatch:
-    return pa.record_batch([pa.array(k, pa.string()), pa.array(block, pa.string()), pa.array(at, pa.int32()), pa.array(data, pa.binary())], names=["k", "block", "at", "data"])
+    return pa.record_batch([pa.array(block, pa.string()), pa.array(k, pa.string()), pa.array(at, pa.int32()), pa.array(data, pa.binary())], names=["block", "k", "at", "data"])
 
 
 def _encode(ranks_file):
-    """Words in order to the ids of each, once a word."""
+    """Words in order to the ids of each, once a word; what goes to one block is a row for each batch: places, numbers of ids, ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ranks = ranks_file.value
-        last, ids = None, b""
+        last, ids = None, []
         for batch in batches:
-            out = []
-            for word in batch.column(0).to_pylist():
+            flat, counts = array("I"), array("I")
+            for word in batch.column(1).to_pylist():
                 if word != last:
-                    last, ids = word, np.array(merge(word.encode("utf-8"), ranks), np.uint16 if len(ranks) <= 1 << 16 else np.uint32).tobytes()
-                out.append(ids)
-            yield pa.record_batch([batch.column(1), batch.column(2), pa.array(out, pa.binary())], names=["word_block", "word_at", "ids"])
+                    last, ids = word, merge(word.encode("utf-8"), ranks)
+                flat.extend(ids)
+                counts.append(len(ids))
+            flat, counts = np.array(flat, np.uint32), np.array(counts, np.uint32)
+            first = np.cumsum(counts, dtype=np.int64) - counts
+            at, coded = batch.column(2).to_numpy(), batch.column(0).dictionary_encode()
+            block, blocks, packed = coded.indices.to_numpy(), coded.dictionary.to_pylist(), []
+            order = np.lexsort((at, block))
+            for own in np.split(order, np.flatnonzero(np.diff(block[order])) + 1) if len(order) else []:
+                n = counts[own].astype(np.int64)
+                pick = np.repeat(first[own], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                packed.append((blocks[block[own[0]]], _pack(np.diff(at[own], prepend=0).astype(np.uint32).view(np.uint8).reshape(-1, 4).T.copy(), counts[own].view(np.uint8).reshape(-1, 4).T.copy(), flat[pick].view(np.uint8).reshape(-1, 4).T.copy())))
+            yield pa.record_batch([pa.array([x for x, _ in packed], pa.string()), pa.array([x for _, x in packed], pa.binary())], names=["word_block", "ids"])
 
     return run
 
 
+def _numbers(planes: memoryview) -> np.ndarray:
+    return np.frombuffer(planes, np.uint8).reshape(4, -1).T.copy().view(np.uint32).ravel()
+
+
 def _join(ranks_file, full: bool):
     """A block's places and its words' ids to a row per text."""
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         table = ranks_file.table()
-        kind = np.uint16 if len(table) <= 1 << 16 else np.uint32
         ids, rows = [], []
-        order = np.argsort(right.column("word_at").to_numpy(), kind="stable")
-        own = [np.frombuffer(p, kind).tolist() for p in right.column("ids").take(pa.array(order)).to_pylist()]
+        by_place: dict[int, list[int]] = {}
+        for data in right.column("ids").to_pylist():
+            at, n, flat = map(_numbers, _unpack(data))
+            flat, at, ends = flat.tolist(), np.cumsum(at).tolist(), np.cumsum(n).tolist()
+            for place, a, b in zip(at, [0, *ends], ends, strict=False):
+                by_place[place] = flat[a:b]
+        own = [by_place[i] for i in range(len(by_place))]
         counts = np.array([len(x) for x in own], np.int64)
         decimals = [",".join(map(str, x)) for x in own]
         texts = [b"".join([table[i] for i in x]) for x in own]
         for data in left.column("data").to_pylist():
             nulls, values, lengths, flat = _unpack(data)
             nulls, values, lengths = np.frombuffer(nulls, bool), np.frombuffer(values, np.int64), np.frombuffer(lengths, np.int64)
-            places = np.frombuffer(flat, np.uint8).reshape(4, -1).T.copy().view(np.uint32).ravel()
+            places = _numbers(flat)
             if len(places) and int(places.max()) >= len(own):
                 raise ValueError("a block's words are missing: the input changed while it was read")
             at = 0
@@ -255,6 +274,6 @@ def byte_bpe(docs: DataFrame, ranks_path: str | None = None, pattern: str | None
     dealt = texts.mapInArrow(_cut(pattern or _tokenizer_assets.PATTERN), SCHEMA).repartition("k")
     # a filter that Spark can't push below the shuffle, so that both sides read the one shuffle
     place = F.col("at") + F.least(F.spark_partition_id(), F.lit(0))
-    coded = dealt.where(place >= 0).sortWithinPartitions("k").mapInArrow(_encode(ranks), "word_block string, word_at int, ids binary")
+    coded = dealt.where(place >= 0).sortWithinPartitions("k").mapInArrow(_encode(ranks), "word_block string, ids binary")
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>, decoded binary" if full else "")
     return dealt.where(place < 0).groupBy("k").cogroup(coded.groupBy("word_block")).applyInArrow(_join(ranks, full), schema)
