@@ -15,6 +15,7 @@ from .pii import pii_spans
 from .quality_model import quality_classifier
 from .quality_rules import quality_rules
 from .secret_scan import secret_scan
+from .suffix_dedup import suffix_dedup
 from .toxicity import toxicity
 
 
@@ -56,12 +57,16 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(read(spark, sf_dir, "documents"))
 
 
+def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup(read(spark, sf_dir, "documents"))
+
+
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_spans(read(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op7_jaccard_join, op8_quality_rules, op10_pii)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op7_jaccard_join, op8_quality_rules, op9_suffix_dedup, op10_pii)}
 
 
 def oracle_sql() -> dict[str, str]:
