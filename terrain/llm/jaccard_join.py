@@ -22,7 +22,6 @@ other columns are ignored; an empty table gives an empty result.
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import settle, shared_dir, sized, text_of
+from .common import settle, sized, text_of, written
 from .graph import components
 from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
@@ -228,13 +227,6 @@ def _compared(percent: int):
     return run
 
 
-def _written(df: DataFrame) -> DataFrame:
-    """Rows by way of a file in the shared folder: smaller than a checkpoint for many rows of numbers."""
-    folder = f"{shared_dir(df.sparkSession)}/join-{uuid.uuid4().hex}"
-    df.write.parquet(folder)
-    return df.sparkSession.read.schema(df.schema).parquet(folder)
-
-
 class JaccardJoin:
     """The join of one table; percent is the threshold in hundredths. A node is a document, named by its id."""
 
@@ -242,7 +234,7 @@ class JaccardJoin:
         self.spark: SparkSession = docs.sparkSession
         self.percent, self.width = percent, width
         self.texts = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
-        self.documents = _written(self.texts.mapInArrow(_documents(width, percent), "doc_id long, n long, key long, check long, prefix array<long>"))
+        self.documents = written(self.texts.mapInArrow(_documents(width, percent), "doc_id long, n long, key long, check long, prefix array<long>"))
         sets = self.documents.where("n > 0 and doc_id is not null").select("doc_id", "key", "check")
         classes = sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"))
         #: Documents of equal sets, tied to the first of them.
@@ -277,7 +269,7 @@ class JaccardJoin:
             again = self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "token long, doc_id long, tag long, pos int")
             rows = rows.join(sized(changed), "doc_id", "left_anti").select("token", "doc_id", "tag", "pos").unionByName(again)
         dealt = rows.repartition("token").sortWithinPartitions("token", "doc_id")
-        return _written(dealt.mapInArrow(_buckets, "token long, doc_id long, tag long, pos int, head long, head_tag long, head_pos int"))
+        return written(dealt.mapInArrow(_buckets, "token long, doc_id long, tag long, pos int, head long, head_tag long, head_pos int"))
 
     def _size(self, tag: str):
         return F.shiftright(tag, 16)
@@ -322,7 +314,7 @@ class JaccardJoin:
         open_ = known.groupBy("token").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("token")
         ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
         open_rows = known.join(open_, "token", "left_semi").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id")).groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component"))
-        open_rows = _written(open_rows)
+        open_rows = written(open_rows)
         x, y = open_rows.alias("x"), open_rows.alias("y")
         fits = 100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")
         met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("x.component") != F.col("y.component")) & fits)

@@ -25,12 +25,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import Anchored
 from .bwt import Transform, classes, common_prefixes, merge_all
-from .common import BROADCAST_ROWS, settle, sized, text_of
+from .common import BROADCAST_ROWS, settle, sized, text_of, written
 from .hashing import Powers, chunks, signed
 
 LENGTH, ANCHOR = 400, 256
@@ -212,17 +212,31 @@ def _cut(spans_at: int):
     return run
 
 
+def _united(runs: Column) -> Column:
+    """Runs in order, with those that overlap or touch as one."""
+    kind = "struct<start:int,end:int>"
+    start = F.struct(F.lit(None).cast(kind).alias("last"), F.array().cast(f"array<{kind}>").alias("out"))
+
+    def step(a: Column, x: Column) -> Column:
+        joins = F.coalesce(x["start"] <= a["last"]["end"], F.lit(False))
+        last = F.struct(F.when(joins, a["last"]["start"]).otherwise(x["start"]).alias("start"), F.greatest(x["end"], F.when(joins, a["last"]["end"])).alias("end"))
+        done = F.when(joins | a["last"].isNull(), a["out"]).otherwise(F.concat(a["out"], F.array(a["last"])))
+        return F.struct(last.alias("last"), done.alias("out"))
+
+    return F.aggregate(runs, start, step, lambda a: F.concat(a["out"], F.filter(F.array(a["last"]), lambda x: x.isNotNull())))
+
+
 def repeated_runs(docs: DataFrame) -> DataFrame:
     """Of rows (doc_id, name, text): doc_id, name, start, end (bytes) of strings of LENGTH bytes that start elsewhere too; runs may overlap."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     found = docs.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchors, f"f long, doc_id {kind}, name long, pos int, after int, l long, r long")
     sorted_ = found.repartition("f").sortWithinPartitions("f", "l", "r")
-    judged = settle(sorted_.mapInArrow(_judged, f"f long, doc_id {kind}, name long, pos int, state int, start int, end int"))
-    wanted = settle(judged.where("state > 0").groupBy("doc_id", "name").agg(F.collect_list(F.struct("f", "pos", "state")).alias("wanted")))
-    total = wanted.agg(F.coalesce(F.sum(F.size("wanted")), F.lit(0)).alias("n")).first()["n"]
+    judged = written(sorted_.mapInArrow(_judged, f"f long, doc_id {kind}, name long, pos int, state int, start int, end int"))
+    wanted = written(judged.where("state > 0").groupBy("doc_id", "name").agg(F.collect_list(F.struct("f", "pos", "state")).alias("wanted")))
     side = wanted.select(F.col("doc_id").alias("_i"), F.col("name").alias("_n"), "wanted")
-    side = F.broadcast(side) if total <= BROADCAST_ROWS else side
-    texts = docs.join(side, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n"))).select("doc_id", "name", "text", "wanted")
+    on = F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n"))
+    # only texts with open contexts are shuffled to their lists
+    texts = docs.join(sized(side.select("_i", "_n")), on, "left_semi").join(side, on).select("doc_id", "name", "text", "wanted")
     contexts = texts.mapInArrow(_contexts, f"f long, doc_id {kind}, name long, pos int, state int, before binary, after binary")
     edges = contexts.repartition("f").sortWithinPartitions("f").mapInArrow(_merged, f"doc_id {kind}, name long, start int, end int")
     return judged.where("state = 0").select("doc_id", "name", "start", "end").unionByName(edges)
@@ -232,10 +246,11 @@ def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """A row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256; with `full`, the bytes that are kept."""
     t = text_of(docs, text_col)
     rows = docs.select(docs[id_col].alias("doc_id"), F.xxhash64(t).alias("name"), t.alias("text"))
-    runs = settle(repeated_runs(rows))
-    grouped = runs.groupBy("doc_id", "name").agg(F.collect_set(F.struct("start", "end")).alias("runs")).select(F.col("doc_id").alias("_i"), F.col("name").alias("_n"), "runs")
-    grouped = F.broadcast(grouped) if runs.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else grouped
-    joined = rows.join(grouped, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n")), "left").select("doc_id", "text", "runs")
+    grouped = settle(repeated_runs(rows).groupBy("doc_id", "name").agg(_united(F.array_sort(F.collect_set(F.struct("start", "end")))).alias("runs")))
+    side = grouped.select(F.col("doc_id").alias("_i"), F.col("name").alias("_n"), "runs")
+    total = grouped.agg(F.coalesce(F.sum(F.size("runs")), F.lit(0)).alias("n")).first()["n"]
+    side = F.broadcast(side) if total <= BROADCAST_ROWS else side
+    joined = rows.join(side, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n")), "left").select("doc_id", "text", "runs")
     kind = docs.schema[id_col].dataType.simpleString()
     out = joined.mapInArrow(_cut(2), f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     return out if full else out.drop("kept")
