@@ -10,9 +10,10 @@ are expanded and verified as members.
 2. The order is by hash; shingles that many classes hold in their prefixes go to its end (and with them all shingles that
    their holders share), so that a passage in a third of all documents makes no candidates. Any order is exact: this list
    (at most `FREQUENT` entries, broadcast) only saves work.
-3. Every class is verified against two heads of its buckets, and linked classes are joined to components. Then pairs of a
-   bucket whose components still differ are counted, bounded by what their prefixes share, and verified. Thousands of
-   near copies of one text thus cost a few comparisons each instead of all pairs, and no link between components is lost.
+3. Every class is verified against two heads of its buckets, and linked classes are joined to components. Documents of a
+   bucket whose components still differ are bounded by what their prefixes share and compared with the other component's
+   documents, part by part. Thousands of near copies of one text thus cost a few comparisons each instead of all pairs,
+   and no link between components is lost.
 
 Sets are fetched for candidates alone. Defined results: words are runs of anything but ASCII white space after A-Z became
 a-z; fewer than 5 words make one shingle of all; a null or empty text has an empty set and links with nothing; rows of a null id
@@ -26,7 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import settle, sized, text_of, written
@@ -35,6 +36,8 @@ from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
 #: Classes that may hold a shingle in their prefixes before it counts as frequent; entries of the list of frequent ones at most.
 HOT, FREQUENT = 48, 500_000
+#: Shingles that a part of a component holds about when others are compared with it.
+PART = 400_000
 #: How far around a frequent shingle of a text others are counted, too.
 NEAR = 24
 
@@ -200,33 +203,40 @@ def _sent(width: int):
 
 
 def _compared(percent: int):
-    """Rows of _sent() in order of (node, part, role) to verified pairs (a: the node, b)."""
+    """Rows of _sent() in order of (node, part, role) to verified pairs: each text of role 1 with those of role 0 of its node's part."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, own = None, []
+        now, own, ids = None, [], []
+        flat = first = sizes = None
         for batch in batches:
             a, b = [], []
             for node, part, role, doc, members in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if (node, part) != now:
-                    now, own = (node, part), []
+                    now, own, ids, flat = (node, part), [], [], None
                 x = np.frombuffer(members, np.uint64)
                 if role == 0:
-                    own.append(x)
+                    if len(x):
+                        own.append(x)
+                        ids.append(doc)
                     continue
-                for y in own:
-                    small, large = min(len(x), len(y)), max(len(x), len(y))
-                    if 100 * small < percent * large:
-                        continue
-                    shared = len(np.intersect1d(x, y, assume_unique=True))
-                    if small and 100 * shared >= percent * (small + large - shared):
-                        a.append(node)
-                        b.append(doc)
-                        break
+                if not own or not len(x):
+                    continue
+                if flat is None:
+                    flat, sizes = np.concatenate(own), np.array([len(y) for y in own])
+                    first = np.cumsum(sizes) - sizes
+                shared = np.add.reduceat(x[np.minimum(np.searchsorted(x, flat), len(x) - 1)] == flat, first, dtype=np.int64)
+                for i in np.flatnonzero(100 * shared >= percent * (sizes + len(x) - shared)).tolist():
+                    a.append(ids[i])
+                    b.append(doc)
             yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     return run
 
 
+def _to(node: Column, part: Column, role: int) -> Column:
+    return F.struct(node.cast("long").alias("node"), part.cast("int").alias("part"), F.lit(role).alias("role")).alias("to")
+
+
 class JaccardJoin:
     """The join of one table; percent is the threshold in hundredths. A node is a document, named by its id."""
 
@@ -286,18 +296,50 @@ class JaccardJoin:
             pairs = pairs.join(ties.select(F.col("doc_id").alias(c), F.col("rep").alias(f"r_{c}")), c, "left").withColumn(c, F.coalesce(f"r_{c}", c)).drop(f"r_{c}")
         return pairs.where("a <> b").select("a", "b").distinct()
 
+    def _verified(self, sends: DataFrame) -> DataFrame:
+        """Of what is sent (doc_id, to: struct of node, part, role), the pairs (a, b) of one part whose whole sets are similar enough."""
+        sends = settle(sends.groupBy("doc_id").agg(F.collect_list("to").alias("to")).withColumnRenamed("doc_id", "_id"))
+        sent = self.texts.join(sized(sends, 300_000), F.col("doc_id") == F.col("_id")).select("doc_id", "_t", "to")
+        rows = sent.mapInArrow(_sent(self.width), "node long, part int, role int, doc_id long, members binary")
+        found = rows.repartition("node", "part").sortWithinPartitions("node", "part", "role").mapInArrow(_compared(self.percent), "a long, b long")
+        return found.where("a <> b").distinct()
+
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """Of settled pairs (a, b) of documents, those similar enough, by their whole sets.
+        """Of settled pairs (a, b), those similar enough. b's set is sent to a's, in parts of a thousand or so where many go to one."""
+        parts = pairs.groupBy("a").agg(F.floor(F.count(F.lit(1)) / 1000).cast("int").alias("parts"))
+        of = pairs.join(parts, "a").select(F.col("b").alias("doc_id"), _to(F.col("a"), F.pmod(F.xxhash64("b"), F.col("parts") + 1), 1))
+        own = parts.select(F.col("a").alias("doc_id"), F.explode(F.sequence(F.lit(0), F.col("parts"))).alias("part")).select("doc_id", _to(F.col("doc_id"), F.col("part"), 0))
+        return self._verified(of.unionByName(own))
 
-        b's set is sent to a's, in parts of a thousand or so where many go to one; a's set is sent to each part.
+    def left_over(self, open_rows: DataFrame) -> DataFrame:
+        """Verified pairs among documents of one bucket in two components.
+
+        A document of the smaller component and the other's documents of one size are bounded by what the prefixes share;
+        what may be similar meets in parts of the larger component, each of a bounded number of shingles.
         """
-        parts = pairs.groupBy("a").agg(F.floor(F.count(F.lit(1)) / 1000).cast("int").alias("parts"))
-        of = pairs.join(parts, "a").select(F.col("b").alias("doc_id"), F.struct(F.col("a").alias("node"), F.pmod(F.xxhash64("b"), F.col("parts") + 1).cast("int").alias("part"), F.lit(1).alias("role")).alias("to"))
-        own = parts.select(F.col("a").alias("doc_id"), F.explode(F.sequence(F.lit(0), F.col("parts"))).alias("part")).select("doc_id", F.struct(F.col("doc_id").alias("node"), "part", F.lit(0).alias("role")).alias("to"))
-        sends = settle(of.unionByName(own).groupBy("doc_id").agg(F.collect_list("to").alias("to")).withColumnRenamed("doc_id", "_id"))
-        sent = self.texts.join(sized(sends, 300_000), F.col("doc_id") == F.col("_id")).select("doc_id", "_t", "to")
-        rows = sent.mapInArrow(_sent(self.width), "node long, part int, role int, doc_id long, members binary")
-        return rows.repartition("node", "part").sortWithinPartitions("node", "part", "role").mapInArrow(_compared(self.percent), "a long, b long").distinct()
+        members = written(open_rows.select("component", "doc_id", "n").distinct())
+        parts = members.groupBy("component").agg(F.sum("n").alias("weight")).withColumn("parts", F.ceil(F.col("weight") / PART).cast("int"))
+        groups = open_rows.groupBy("token", F.col("component").alias("other"), F.col("n").alias("other_n")).agg(F.count(F.lit(1)).alias("m"))
+        fits = (F.col("component") != F.col("other")) & (100 * F.least("n", "other_n") >= self.percent * F.greatest("n", "other_n"))
+        met = open_rows.join(groups, "token").where(fits).groupBy("doc_id", "n", "component", "other", "other_n").agg(F.count(F.lit(1)).alias("c"))
+        # what both prefixes share, and at most all that follows one of them
+        rest = lambda size: F.ceil(F.col(size) * self.percent / F.lit(100) - 1e-9) - 1
+        need = F.ceil((F.col("n") + F.col("other_n")) * self.percent / F.lit(100 + self.percent) - 1e-9)
+        met = met.where(F.col("c") + F.greatest(rest("n"), rest("other_n")) >= need).select("doc_id", "component", "other").distinct()
+        own, theirs = parts.select("component", "weight"), parts.select(F.col("component").alias("other"), F.col("weight").alias("other_weight"), "parts")
+        met = settle(met.join(own, "component").join(theirs, "other").where((F.col("weight") < F.col("other_weight")) | ((F.col("weight") == F.col("other_weight")) & (F.col("component") < F.col("other")))))
+        sent = met.select("doc_id", F.col("other").alias("node"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).select("doc_id", _to(F.col("node"), F.col("part"), 1))
+        wanted = met.select(F.col("other").alias("component"), "parts").distinct()
+        held = members.join(wanted, "component").select("doc_id", _to(F.col("component"), F.pmod(F.xxhash64("doc_id"), F.col("parts")), 0))
+        return self._verified(sent.unionByName(held))
+
+    def _open(self, rows: DataFrame, label: DataFrame) -> DataFrame:
+        """(token, doc_id, n, pos, component) of buckets with two components or more, an equal set once."""
+        known = rows.select("token", "doc_id", self._size("tag").alias("n"), "pos").join(label, F.col("doc_id") == F.col("node"), "left").select("token", "doc_id", "n", "pos", F.coalesce("component", "doc_id").alias("component"))
+        tokens = known.groupBy("token").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("token")
+        ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
+        own = known.join(tokens, "token", "left_semi").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id"))
+        return written(own.groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component")))
 
     def components(self) -> DataFrame:
         """(node, component) of all documents that a link or an equal set ties to others."""
@@ -306,28 +348,12 @@ class JaccardJoin:
         near = rows.where(F.col("doc_id") != F.col("head")).where(self._possible(n, head_n, F.col("pos"), F.col("head_pos")))
         heads = near.groupBy("doc_id").agg(F.min("head").alias("low"), F.max("head").alias("high"))
         pairs = settle(self._reps(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b"))))
-        ties = self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-        first = settle(self.verified(pairs).union(ties))
-        label = components(first)
-        # what is left: documents of one bucket in two components, an equal set once
-        known = rows.select("token", "doc_id", n.alias("n"), "pos").join(label, F.col("doc_id") == F.col("node"), "left").select("token", "doc_id", "n", "pos", F.coalesce("component", "doc_id").alias("component"))
-        open_ = known.groupBy("token").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("token")
-        ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
-        open_rows = known.join(open_, "token", "left_semi").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id")).groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component"))
-        open_rows = written(open_rows)
-        x, y = open_rows.alias("x"), open_rows.alias("y")
-        fits = 100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")
-        met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("x.component") != F.col("y.component")) & fits)
-        met = met.groupBy(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.col("x.n").alias("n_a"), F.col("y.n").alias("n_b")).agg(F.count(F.lit(1)).alias("c"))
-        # what both prefixes share, and at most all that follows one of them
-        rest = lambda size: F.ceil(F.col(size) * self.percent / F.lit(100) - 1e-9) - 1
-        need = F.ceil((F.col("n_a") + F.col("n_b")) * self.percent / F.lit(100 + self.percent) - 1e-9)
-        met = met.where(F.col("c") + F.greatest(rest("n_a"), rest("n_b")) >= need).select("a", "b").distinct()
-        done = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-        later = settle(met.join(done, ["a", "b"], "left_anti"))
-        if later.isEmpty():
+        links = settle(self.verified(pairs).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
+        label = components(links)
+        open_rows = self._open(rows, label)
+        if open_rows.isEmpty():
             return label
-        return components(first.union(self.verified(later)))
+        return components(links.union(self.left_over(open_rows)))
 
     def result(self) -> DataFrame:
         """A row per row of the table: doc_id, n_shingles, component_id."""
