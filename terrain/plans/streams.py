@@ -1 +1,66 @@
-"""Stub."""
+"""Queries of the streaming operators. Windows in complete mode equal the batch; appended ones are compared below the watermark."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..streaming import months as st
+from .registry import add, rounded
+
+_DAY = "date_trunc('day', ts)"
+
+
+def day(c: str = "start"):
+    return F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c)
+
+
+
+
+def _ev(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return st.event_stream(spark, sf_dir)
+
+
+add(
+    "stream_tumbling",
+    lambda s, d: st.run(st.tumbling(_ev(s, d))).select(day(), "event_type", "n", rounded("total").alias("total")),
+    f"SELECT strftime({_DAY}, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2",
+)
+add(
+    "stream_sliding",
+    lambda s, d: st.run(st.sliding(_ev(s, d))).select(day(), rounded("mean").alias("mean"), "n"),
+    f"SELECT strftime({_DAY} - to_days(k::INT), '%Y-%m-%d %H:%M:%S') AS start, round(avg(value), 4) AS mean, count(*) AS n FROM events CROSS JOIN (SELECT unnest(range(0, 7)) AS k) GROUP BY 1",
+)
+add(
+    "stream_session",
+    lambda s, d: st.run(st.sessions(_ev(s, d))).select("user_id", day(), day("end"), "n"),
+    """SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, strftime(max(ts) + INTERVAL 12 HOUR, '%Y-%m-%d %H:%M:%S') AS "end", count(*) AS n FROM (
+  SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nth FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 12 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, nth""",
+)
+add(
+    "stream_append",
+    lambda s, d: st.run(st.tumbling(_ev(s, d)), "append").select(day(), "event_type", "n"),
+    f"SELECT strftime({_DAY}, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY {_DAY}, event_type HAVING {_DAY} + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)",
+)
+add("stream_dedup", lambda s, d: st.run(st.deduplicated(_ev(s, d).union(_ev(s, d))), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY 1")
+add("stream_state", lambda s, d: st.run(st.running_state(_ev(s, d)), "update").select("user_id", "n", rounded("total").alias("total")), "SELECT user_id, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1")
+
+
+def _static(spark: SparkSession, sf_dir: str) -> DataFrame:
+    few = spark.range(0, 10).withColumnRenamed("id", "user_id")
+    return st.run(st.with_static(_ev(spark, sf_dir), few).groupBy("user_id").agg(F.count(F.lit(1)).alias("n")))
+
+
+add("stream_static_join", _static, "SELECT user_id, count(*) AS n FROM events WHERE user_id BETWEEN 0 AND 9 GROUP BY 1")
+
+
+def _pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ev = _ev(spark, sf_dir)
+    return st.run(st.pairs_within(ev.where("event_type = 'view'"), ev.where("event_type = 'click'")), "append").select(F.col("k").alias("user_id"), "left_id", "right_id")
+
+
+add(
+    "stream_stream_join",
+    _pairs,
+    "SELECT a.user_id, a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 60 MINUTE WHERE a.event_type = 'view' AND b.event_type = 'click'",
+)
