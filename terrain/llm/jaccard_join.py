@@ -314,20 +314,18 @@ class JaccardJoin:
     def left_over(self, open_rows: DataFrame) -> DataFrame:
         """Verified pairs among documents of one bucket in two components.
 
-        A document of the smaller component and the other's documents of one size are bounded by what the prefixes share;
-        what may be similar meets in parts of the larger component, each of a bounded number of shingles.
+        A document of the smaller component and the other's documents of one size are bounded by where the first shingle that
+        they share stands; what may be similar meets in parts of the larger component, each of a bounded number of shingles.
         """
         members = written(open_rows.select("component", "doc_id", "n").distinct())
         parts = members.groupBy("component").agg(F.sum("n").alias("weight")).withColumn("parts", F.ceil(F.col("weight") / PART).cast("int"))
-        groups = open_rows.groupBy("token", F.col("component").alias("other"), F.col("n").alias("other_n")).agg(F.count(F.lit(1)).alias("m"))
-        fits = (F.col("component") != F.col("other")) & (100 * F.least("n", "other_n") >= self.percent * F.greatest("n", "other_n"))
-        met = open_rows.join(groups, "token").where(fits).groupBy("doc_id", "n", "component", "other", "other_n").agg(F.count(F.lit(1)).alias("c"))
-        # what both prefixes share, and at most all that follows one of them
-        rest = lambda size: F.ceil(F.col(size) * self.percent / F.lit(100) - 1e-9) - 1
-        need = F.ceil((F.col("n") + F.col("other_n")) * self.percent / F.lit(100 + self.percent) - 1e-9)
-        met = met.where(F.col("c") + F.greatest(rest("n"), rest("other_n")) >= need).select("doc_id", "component", "other").distinct()
-        own, theirs = parts.select("component", "weight"), parts.select(F.col("component").alias("other"), F.col("weight").alias("other_weight"), "parts")
-        met = settle(met.join(own, "component").join(theirs, "other").where((F.col("weight") < F.col("other_weight")) | ((F.col("weight") == F.col("other_weight")) & (F.col("component") < F.col("other")))))
+        groups = open_rows.groupBy("token", F.col("component").alias("other"), F.col("n").alias("other_n")).agg(F.min("pos").alias("other_pos"))
+        small, large = sized(parts.select("component", "weight")), sized(parts.select(F.col("component").alias("other"), F.col("weight").alias("other_weight"), "parts"))
+        # the first shingle that two documents share stands early enough in both
+        fits = (F.col("component") != F.col("other")) & self._possible(F.col("n"), F.col("other_n"), F.col("pos"), F.col("other_pos"))
+        less = (F.col("weight") < F.col("other_weight")) | ((F.col("weight") == F.col("other_weight")) & (F.col("component") < F.col("other")))
+        met = open_rows.join(small, "component").join(groups.join(large, "other"), "token").where(fits & less)
+        met = settle(met.select("doc_id", "other", "parts").distinct())
         sent = met.select("doc_id", F.col("other").alias("node"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).select("doc_id", _to(F.col("node"), F.col("part"), 1))
         wanted = met.select(F.col("other").alias("component"), "parts").distinct()
         held = members.join(wanted, "component").select("doc_id", _to(F.col("component"), F.pmod(F.xxhash64("doc_id"), F.col("parts")), 0))
