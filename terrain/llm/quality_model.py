@@ -113,12 +113,15 @@ def site_rates(scored: DataFrame) -> DataFrame:
         extra = F.greatest(between - chance, F.lit(1e-6))
         return F.least(F.lit(10_000.0), F.greatest(F.lit(5.0), F.avg(rate * (1 - rate)) / extra))
 
-    total = hosts.agg((F.sum("host_good") / F.sum("host_n")).alias("global_rate"))
-    one = hosts.join(F.broadcast(total), F.lit(True)).agg(F.max("global_rate").alias("global_rate"), weight("host_n", "host_good", F.col("global_rate")).alias("host_weight"))
-    hosts = hosts.join(F.broadcast(one), F.lit(True)).withColumn("host_rate", (F.col("host_good") + F.col("host_weight") * F.col("global_rate")) / (F.col("host_n") + F.col("host_weight")))
-    rated = paths.withColumnRenamed("host", "_host").join(hosts.select("host", "host_rate", "global_rate"), F.col("_host").eqNullSafe(F.col("host"))).drop("_host")
-    two = rated.agg(weight("n", "good", F.col("host_rate")).alias("path_weight"))
-    return rated.join(F.broadcast(two), F.lit(True)).select("host", "path", "n", "host_rate", "global_rate", ((F.col("good") + F.col("path_weight") * F.col("host_rate")) / (F.col("n") + F.col("path_weight"))).alias("path_rate"))
+    hosts = settle(hosts)
+    one = hosts.agg((F.sum("host_good") / F.sum("host_n")).alias("rate")).first()["rate"]
+    global_rate = F.lit(min(max(one if one is not None else 0.5, 1e-6), 1 - 1e-6))
+    host_weight = F.lit(hosts.agg(weight("host_n", "host_good", global_rate).alias("w")).first()["w"])
+    rate = (F.col("host_good") + host_weight * global_rate) / (F.col("host_n") + host_weight)
+    rated = settle(paths.withColumnRenamed("host", "_host").join(hosts.select("host", rate.alias("host_rate")), F.col("_host").eqNullSafe(F.col("host"))).drop("_host"))
+    path_weight = F.lit(rated.agg(weight("n", "good", F.col("host_rate")).alias("w")).first()["w"])
+    path_rate = (F.col("good") + path_weight * F.col("host_rate")) / (F.col("n") + path_weight)
+    return rated.select("host", "path", "n", "host_rate", global_rate.alias("global_rate"), path_rate.alias("path_rate"))
 
 
 def join_sites(rows: DataFrame, sites: DataFrame) -> DataFrame:
