@@ -36,8 +36,8 @@ from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
 #: Classes that may hold a shingle in their prefixes before it counts as frequent; entries of the list of frequent ones at most.
 HOT, FREQUENT = 48, 500_000
-#: Shingles that a part of a component holds about when others are compared with it.
-PART = 400_000
+#: Prefix shingles that a part of a component holds about when others are compared with it.
+PART = 200_000
 #: How far around a frequent shingle of a text others are counted, too.
 NEAR = 24
 
@@ -233,6 +233,39 @@ def _compared(percent: int):
     return run
 
 
+def _bounded(percent: int):
+    """Rows (node, part, role, doc_id, n, tokens) in order of node, part and role to pairs (a of role 0, b of role 1) of one
+    part that share enough of their prefixes: at most what follows one of the prefixes comes to it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, own = None, []
+        flat = first = ids = sizes = None
+        for batch in batches:
+            a, b = [], []
+            for node, part, role, doc, n, tokens in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (node, part) != now:
+                    now, own, flat = (node, part), [], None
+                if role == 0:
+                    own.append((doc, n, np.array(tokens, np.int64)))
+                    continue
+                if not own:
+                    continue
+                if flat is None:
+                    flat, ids, sizes = np.concatenate([t for _, _, t in own]), np.array([d for d, _, _ in own]), np.array([m for _, m, _ in own])
+                    first = np.cumsum([len(t) for _, _, t in own]) - [len(t) for _, _, t in own]
+                x = np.array(tokens, np.int64)
+                shared = np.add.reduceat(x[np.minimum(np.searchsorted(x, flat), len(x) - 1)] == flat, first, dtype=np.int64)
+                need = -(-(sizes + n) * percent // (100 + percent))
+                rest = np.maximum(_least(sizes, percent), -(-n * percent // 100)) - 1
+                fits = (shared > 0) & (100 * np.minimum(sizes, n) >= percent * np.maximum(sizes, n)) & (shared + rest >= need)
+                found = ids[fits].tolist()
+                a += found
+                b += [doc] * len(found)
+            yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return run
+
+
 def _to(node: Column, part: Column, role: int) -> Column:
     return F.struct(node.cast("long").alias("node"), part.cast("int").alias("part"), F.lit(role).alias("role")).alias("to")
 
@@ -315,10 +348,11 @@ class JaccardJoin:
         """Verified pairs among documents of one bucket in two components.
 
         A document of the smaller component and the other's documents of one size are bounded by where the first shingle that
-        they share stands; what may be similar meets in parts of the larger component, each of a bounded number of shingles.
+        they share stands. What may be similar meets in parts of the larger component, each of a bounded number of prefix
+        shingles; pairs whose prefixes share enough are verified by their whole sets.
         """
-        members = written(open_rows.select("component", "doc_id", "n").distinct())
-        parts = members.groupBy("component").agg(F.sum("n").alias("weight")).withColumn("parts", F.ceil(F.col("weight") / PART).cast("int"))
+        members = written(open_rows.groupBy("component", "doc_id", "n").agg(F.array_sort(F.collect_set("token")).alias("tokens")))
+        parts = members.groupBy("component").agg(F.sum(F.size("tokens")).alias("weight")).withColumn("parts", F.ceil(F.col("weight") / PART).cast("int"))
         groups = open_rows.groupBy("token", F.col("component").alias("other"), F.col("n").alias("other_n")).agg(F.min("pos").alias("other_pos"))
         small, large = sized(parts.select("component", "weight")), sized(parts.select(F.col("component").alias("other"), F.col("weight").alias("other_weight"), "parts"))
         # the first shingle that two documents share stands early enough in both
@@ -326,10 +360,11 @@ class JaccardJoin:
         less = (F.col("weight") < F.col("other_weight")) | ((F.col("weight") == F.col("other_weight")) & (F.col("component") < F.col("other")))
         met = open_rows.join(small, "component").join(groups.join(large, "other"), "token").where(fits & less)
         met = settle(met.select("doc_id", "other", "parts").distinct())
-        sent = met.select("doc_id", F.col("other").alias("node"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).select("doc_id", _to(F.col("node"), F.col("part"), 1))
+        sent = met.join(members.select("doc_id", "n", "tokens"), "doc_id").select(F.col("other").alias("node"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(1).alias("role"), "doc_id", "n", "tokens")
         wanted = met.select(F.col("other").alias("component"), "parts").distinct()
-        held = members.join(wanted, "component").select("doc_id", _to(F.col("component"), F.pmod(F.xxhash64("doc_id"), F.col("parts")), 0))
-        return self._verified(sent.unionByName(held))
+        held = members.join(wanted, "component").select(F.col("component").alias("node"), F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int").alias("part"), F.lit(0).alias("role"), "doc_id", "n", "tokens")
+        rows = sent.unionByName(held).repartition("node", "part").sortWithinPartitions("node", "part", "role")
+        return self.verified(settle(rows.mapInArrow(_bounded(self.percent), "a long, b long").where("a <> b").distinct()))
 
     def _open(self, rows: DataFrame, label: DataFrame) -> DataFrame:
         """(token, doc_id, n, pos, component) of buckets with two components or more, an equal set once."""
