@@ -77,7 +77,9 @@ def _nearest(point: Column, mu: list[list[float]]) -> Column:
 
 
 def global_lloyd(points: DataFrame, id_cols: list[str], k: int, max_iter: int = 5, x: str = "p") -> DataFrame:
-    """points with cluster and dist. Each round is one aggregation with partial sums; what moves is k centroids."""
+    """points with cluster and dist. Each round is one aggregation with partial sums; what moves is k centroids. The points, one
+    for each event, are kept between rounds, so what they were made of is read once."""
+    points = points.persist()
     mu = [list(map(float, r[x])) for r in points.orderBy(*id_cols).limit(k).select(x).collect()]
     if not mu:
         return points.withColumn("cluster", F.lit(0)).withColumn("dist", F.lit(0.0))

@@ -74,8 +74,9 @@ def timing_error(found: DataFrame, truth: DataFrame) -> DataFrame:
     return found.join(truth.where("kind <> 'clean'"), "loc").groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.avg(gap).alias("mean_offset"), F.min(gap).alias("min_offset"), F.max(gap).alias("max_offset"))
 
 
-def verify_catalog(points: DataFrame, catalog: DataFrame, radius: int = 2, months: int = 3) -> DataFrame:
-    """(name, found, offset, cells) of known events (name, row, col, t); points: (row, col, t). Points meet events in coarse
+def verify_catalog(points: DataFrame, catalog: DataFrame, radius: int = 2, months: int = 3, least: int = 4) -> DataFrame:
+    """(name, found, offset, cells) of known events (name, row, col, t); points: (row, col, t). An event counts as found from
+    `least` pixels on, as a lowest month always exists and falls near a given one by chance in a few. Points meet events in coarse
     cells as wide as the radius, so no pair farther than two cells is formed."""
     size = 2 * radius + 1
     cell = lambda r, c: (F.floor(r / size).cast("int"), F.floor(c / size).cast("int"))
@@ -85,4 +86,4 @@ def verify_catalog(points: DataFrame, catalog: DataFrame, radius: int = 2, month
     seen = points.select("row", "col", "t", r.alias("cr"), c.alias("cc"))
     met = seen.join(F.broadcast(known), ["cr", "cc"]).where((F.abs(F.col("row") - F.col("r0")) <= radius) & (F.abs(F.col("col") - F.col("c0")) <= radius) & (F.abs(F.col("t") - F.col("t0")) <= months))
     hits = met.groupBy("name").agg(F.min(F.abs(F.col("t") - F.col("t0"))).alias("offset"), F.count_distinct("row", "col").alias("cells"))
-    return catalog.join(hits, "name", "left").select("name", F.coalesce(F.col("cells") > 0, F.lit(False)).alias("found"), "offset", F.coalesce("cells", F.lit(0)).alias("cells"))
+    return catalog.join(hits, "name", "left").select("name", F.coalesce(F.col("cells") >= least, F.lit(False)).alias("found"), "offset", F.coalesce("cells", F.lit(0)).alias("cells"))

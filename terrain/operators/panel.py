@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 #: Months since this one; the last month of the tables, t = 82, ends after four days and is left out.
 FIRST_YEAR, N_MONTHS = 1995, 82
-#: Up to so many steps a series is packed by one aggregate a step, which combines on the map side.
-WIDE = 128
+#: Up to so many steps a series is packed by one aggregate a step (one shuffle); more are beyond what Spark compiles, and take a
+#: second shuffle, of a row per location and step.
+WIDE = 24
 
 
 def month_index(ts: Column, first_year: int = FIRST_YEAR) -> Column:
@@ -20,7 +21,7 @@ def week_index(ts: Column, first_day: str = "1995-01-02") -> Column:
 
 
 def packed_panel(fact: DataFrame, key: str, value: Column, step: Column, n: int = N_MONTHS) -> DataFrame:
-    """(loc, xs): sums a step, 0 where there are no rows. One shuffle, of a row per key and map task where n is small."""
+    """(loc, xs): sums a step, 0 where there are no rows. Facts are summed on the map side before anything is shuffled."""
     rows = fact.select(F.col(key).cast("bigint").alias("loc"), step.alias("t"), value.cast("double").alias("x")).where(F.col("loc").isNotNull() & F.col("t").between(0, n - 1))
     if n <= WIDE:
         sums = rows.groupBy("loc").agg(*[F.sum(F.when(F.col("t") == i, F.col("x"))).alias(f"s{i}") for i in range(n)])

@@ -246,5 +246,5 @@ def _verified(spark: SparkSession, sf_dir: str) -> DataFrame:
 add(
     "catalog_verification",
     _verified,
-    sql("p_m p blk cat", 'SELECT name, coalesce(cells, 0) > 0 AS found, "offset", coalesce(cells, 0) AS cells FROM cat LEFT JOIN (SELECT name, min(abs(t - t0)) AS "offset", count(DISTINCT loc) AS cells FROM low JOIN cat ON abs(loc // 64 - r0) <= 2 AND abs(loc % 64 - c0) <= 2 AND abs(t - t0) <= 3 GROUP BY name) USING (name)', **walk_steps("blk"), low=LOW),
+    sql("p_m p blk cat", 'SELECT name, coalesce(cells, 0) >= 4 AS found, "offset", coalesce(cells, 0) AS cells FROM cat LEFT JOIN (SELECT name, min(abs(t - t0)) AS "offset", count(DISTINCT loc) AS cells FROM low JOIN cat ON abs(loc // 64 - r0) <= 2 AND abs(loc % 64 - c0) <= 2 AND abs(t - t0) <= 3 GROUP BY name) USING (name)', **walk_steps("blk"), low=LOW),
 )
