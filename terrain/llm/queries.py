@@ -11,6 +11,7 @@ from .byte_bpe import byte_bpe
 from .common import read
 from .jaccard_join import jaccard_join
 from .license_scan import license_scan
+from .oracles import oracle_sql  # noqa: F401
 from .pii import pii_spans
 from .quality_model import quality_classifier
 from .quality_rules import quality_rules
@@ -67,7 +68,3 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_decontaminate, op2_license_scan, op3_secret_scan, op4_quality_classifier, op5_toxicity, op6_byte_bpe, op7_jaccard_join, op8_quality_rules, op9_suffix_dedup, op10_pii)}
-
-
-def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": _decontaminate.ORACLE}
