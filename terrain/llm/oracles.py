@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, license_scan
+from . import decontaminate, license_scan, quality_rules
 
 LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -46,5 +46,46 @@ FROM d LEFT JOIN found USING (k) GROUP BY k, doc_id, w
 """
 
 
+def quality_sql(rounds: int = quality_rules.ROUNDS) -> str:
+    """Counts, votes and every round of the fit, over the table of patterns."""
+    vote = lambda bad, good: f"CASE WHEN {bad} THEN 0 WHEN {good} THEN 2 ELSE 1 END"
+    n, c = "greatest(n_words, 1)", "greatest(word_chars, 1)"
+    rules = [
+        vote("n_words < 10", "n_words >= 40"),
+        vote(f"word_chars / {n} < 2 OR word_chars / {n} > 15", f"word_chars / {n} BETWEEN 3 AND 10"),
+        vote(f"n_symbols / {n} > 0.1", f"n_symbols / {n} < 0.03"),
+        vote("n_symbols > 0.03::DOUBLE * word_chars", "n_symbols < 0.01::DOUBLE * word_chars"),
+        vote(f"n_ends / {n} > 0.1", f"n_ends / {n} < 0.03"),
+        vote("n_lines > 2 AND n_dup_lines > 0.3::DOUBLE * n_lines", "n_lines > 2 AND n_dup_lines < 0.1::DOUBLE * n_lines"),
+        vote(f"n_repeat_words / {n} > 0.2", f"n_repeat_words / {n} < 0.05"),
+        vote(f"n_capitals / {c} > 0.3", f"n_capitals / {c} < 0.1"),
+        vote(f"n_shouts / {n} > 0.2", f"n_shouts / {n} < 0.05"),
+        vote("n_words >= 50 AND n_distinct < 0.2::DOUBLE * n_words", "n_distinct > 0.4::DOUBLE * n_words"),
+    ]
+    kinds = 3 * len(rules)
+    start = ", ".join(f"ln({x}::DOUBLE)" for x in ("0.01 / 0.15", "0.04 / 0.05", "0.95 / 0.8") * len(rules))
+    steps = [f"f0 AS MATERIALIZED (SELECT 0.85::DOUBLE AS share, [{start}] AS ratios)"]
+    for i in range(rounds + 1):
+        steps.append(f"e{i} AS MATERIALIZED (SELECT v, p.n, 1 / (1 + exp(-(ln(share / (1 - share)) + list_sum(list_transform(v, lambda k: ratios[k + 1]))))) AS q FROM p CROSS JOIN f{i})")
+        if i < rounds:
+            ratio = ", ".join(f"ln((sum(CASE WHEN list_contains(v, {k}) THEN n * q ELSE 0 END) + 0.5) / (sum(n * q) + 1.5)) - ln((sum(CASE WHEN list_contains(v, {k}) THEN n * (1 - q) ELSE 0 END) + 0.5) / (sum(n) - sum(n * q) + 1.5))" for k in range(kinds))
+            steps.append(f"f{i + 1} AS MATERIALIZED (SELECT greatest(0.5::DOUBLE, least(0.98::DOUBLE, sum(n * q) / greatest(sum(n), 1.0::DOUBLE))) AS share, [{ratio}] AS ratios FROM e{i})")
+    return rf"""
+WITH d AS MATERIALIZED (SELECT row_number() OVER () AS id, doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+l AS MATERIALIZED (SELECT id, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS l FROM d),
+g AS MATERIALIZED (SELECT id, unnest(range(1, len(w) - 3)) AS pos, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS g FROM d WHERE len(w) >= 5),
+r AS (SELECT id, count(DISTINCT pos + o) AS n FROM (SELECT id, pos FROM g QUALIFY count(*) OVER (PARTITION BY id, g) > 1) CROSS JOIN (SELECT unnest(range(0, 5)) AS o) GROUP BY id),
+m AS MATERIALIZED (
+  SELECT d.id, doc_id, len(w) AS n_words, length(array_to_string(w, '')) AS word_chars, len(regexp_extract_all(t, '[#*$%&|<>]')) AS n_symbols, len(list_filter(w, lambda x: regexp_matches(x, '[#*$%&|<>]$'))) AS n_ends,
+    len(regexp_extract_all(t, '\p{{Lu}}')) AS n_capitals, len(regexp_extract_all(t, '!')) AS n_shouts, len(list_distinct(w)) AS n_distinct, len(l) AS n_lines, len(l) - len(list_distinct(l)) AS n_dup_lines, coalesce(r.n, 0) AS n_repeat_words
+  FROM d JOIN l USING (id) LEFT JOIN r USING (id)
+),
+x AS MATERIALIZED (SELECT *, [{", ".join(f"{3 * j} + ({rule})" for j, rule in enumerate(rules))}] AS v, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m),
+p AS MATERIALIZED (SELECT v, count(*)::DOUBLE AS n FROM x GROUP BY v),
+{", ".join(steps)}
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND q >= 0.5 AS kept, round(q, 6) AS posterior FROM x JOIN e{rounds} USING (v)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": decontaminate.ORACLE, "op2_license_scan": license_sql(), "op7_jaccard_join": JACCARD}
+    return {"op1_decontaminate": decontaminate.ORACLE, "op2_license_scan": license_sql(), "op7_jaccard_join": JACCARD, "op8_quality_rules": quality_sql()}
