@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -20,15 +22,19 @@ def squared(points: np.ndarray, mu: np.ndarray) -> np.ndarray:
     return out.round(6)
 
 
-def lloyd(points: np.ndarray, k: int, max_iter: int = 5, init: str = "first_k") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def lloyd(points: np.ndarray, k: int, max_iter: int = 5, init: str = "first_k", ids: np.ndarray | None = None, seed: int = 42) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Clusters, distances and centroids. Points come in order of their ids; k is at most their number; an empty cluster
-    keeps its centroid; of equal distances the lowest cluster wins. Stops when nothing moves."""
+    keeps its centroid; of equal distances the lowest cluster wins. Stops when nothing moves. init: first_k (lowest ids),
+    hash_k (lowest md5 of seed and id), farthest_first (each as far as can be from those before)."""
     k = min(k, len(points))
     if init == "farthest_first":
         chosen = [0]
         while len(chosen) < k:
             chosen.append(int(squared(points, points[chosen]).min(1).argmax()))
         mu = points[chosen].copy()
+    elif init == "hash_k":
+        names = ids if ids is not None else np.arange(len(points))
+        mu = points[np.argsort([hashlib.md5(f"{seed}:{i}".encode()).hexdigest() for i in names], kind="stable")[:k]].copy()
     else:
         mu = points[:k].copy()
     own = None
@@ -59,7 +65,7 @@ def box_lloyd(series: DataFrame, profile: Profile = SMALL, max_iter: int = 5, in
         out = []
         for level in levels:
             for box, rows in pdf.groupby(f"b{level}").indices.items():
-                own, dist, _ = lloyd(x[rows], profile.clusters[level - 1], max_iter, init)
+                own, dist, _ = lloyd(x[rows], profile.clusters[level - 1], max_iter, init, pdf["loc"].to_numpy()[rows])
                 out.append(pd.DataFrame({"level": level, "box_id": box, "loc": pdf["loc"].to_numpy()[rows], "cluster": own, "dist": dist}))
         return pd.concat(out)
 

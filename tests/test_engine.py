@@ -179,6 +179,14 @@ def test_lloyd_by_hand():
     assert np.allclose(dist, np.abs(x - mu[own]).ravel())
 
 
+@pytest.mark.parametrize("init", ["first_k", "hash_k", "farthest_first"])
+def test_starts(init):
+    x = np.concatenate([np.random.default_rng(3).normal(m, 0.1, (20, 2)) for m in (0, 5, 10)])
+    own, _, _ = cluster.lloyd(x, 3, 10, init)
+    assert len(np.unique(own)) == 3 or init != "farthest_first"
+    assert len(cluster.lloyd(x[:2], 9, 5, init)[2]) == 2
+
+
 def test_sse_never_rises():
     x = np.random.default_rng(2).normal(size=(200, 5))
     sse = [(cluster.lloyd(x, 6, n)[1] ** 2).sum() for n in range(1, 8)]
