@@ -53,7 +53,7 @@ def lloyd(points: np.ndarray, k: int, max_iter: int = 5, init: str = "first_k",
 def box_lloyd(series: DataFrame, profile: Profile = SMALL, max_iter: int = 5, init: str = "first_k", levels: tuple[int, ...] = (1, 2, 3), points: str = "raw") -> DataFrame:
     """(level, box_id, loc, cluster, dist) of packed series in all boxes of all levels.
 
-    One shuffle, by top box, which bounds a group (a top box has side ** 2 series); levels below are worked on inside it.
+    points: raw series, zscore, or smoothed (12-month means). One shuffle, by top box, which bounds a group (a top box has side ** 2 series); levels below are worked on inside it.
     """
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -62,6 +62,9 @@ def box_lloyd(series: DataFrame, profile: Profile = SMALL, max_iter: int = 5, in
         if points == "zscore":
             sd = x.std(1, ddof=1, keepdims=True)
             x = (x - x.mean(1, keepdims=True)) / np.where(sd > 1e-9, sd, 1)
+        elif points == "smoothed":
+            total = np.cumsum(np.pad(x, ((0, 0), (1, 0))), 1)
+            x = (total[:, 12:] - total[:, :-12]) / 12
         out = []
         for level in levels:
             for box, rows in pdf.groupby(f"b{level}").indices.items():
@@ -107,6 +110,15 @@ def sse(assigned: DataFrame) -> DataFrame:
     return assigned.agg(F.sum(F.col("dist") * F.col("dist")).alias("sse"))
 
 
+def silhouette(assigned: DataFrame, x: str = "p") -> float:
+    """Mean silhouette (squared distances) by the library's evaluator, which is linear in the rows."""
+    from pyspark.ml.evaluation import ClusteringEvaluator
+    from pyspark.ml.functions import array_to_vector
+
+    rows = assigned.select(array_to_vector(x).alias("features"), F.col("cluster").alias("prediction"))
+    return ClusteringEvaluator().evaluate(rows)
+
+
 def purity_and_rand(assigned: DataFrame, label: str = "label") -> DataFrame:
     """One row: the share of rows in their cluster's commonest label, and the adjusted Rand index."""
     cell = assigned.groupBy("cluster", label).agg(F.count(F.lit(1)).cast("double").alias("n"))

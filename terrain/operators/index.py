@@ -32,6 +32,11 @@ def build_index(series: DataFrame, strategy: str = "farthest", profile: Profile
     return picked.join(critical(series, detector), "loc", "left").select(F.lit(strategy).alias("strategy"), "level", "box_id", "loc", "cluster", "dist", "pick", "theta_star")
 
 
+def level0(series: DataFrame) -> DataFrame:
+    """(level, box_id, loc): every pixel by itself, for what the index is compared with."""
+    return series.select(F.lit(0).alias("level"), F.col("loc").alias("box_id"), "loc")
+
+
 def refresh_boxes(index: DataFrame, series: DataFrame, top_boxes: list[int], strategy: str = "farthest", profile: Profile = SMALL) -> DataFrame:
     """The index with all levels of some top boxes built anew: only their series are read."""
     top = box_of(F.col("loc"), 3, profile)

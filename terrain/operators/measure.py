@@ -10,17 +10,26 @@ from .grid import SMALL, Profile
 
 def box_counts(crit: DataFrame, boxes: DataFrame, samples: DataFrame, theta: float) -> DataFrame:
     """(level, box_id, n_all, n_sampled): locations with an event, of all and of the sampled ones."""
-    hits = crit.where(F.col("theta_star") > theta).select("loc")
-    all_ = boxes.join(hits, "loc", "left_semi").groupBy("level", "box_id").agg(F.count(F.lit(1)).alias("n_all"))
-    own = samples.select("level", "box_id", "loc").join(hits, "loc", "left_semi").groupBy("level", "box_id").agg(F.count(F.lit(1)).alias("n_sampled"))
-    return all_.join(own, ["level", "box_id"], "left").withColumn("n_sampled", F.coalesce("n_sampled", F.lit(0)))
+    return event_counts(crit.where(F.col("theta_star") > theta).select("loc", F.lit(1).alias("n")), boxes, samples)
 
 
-def sampling_loss(counts: DataFrame) -> DataFrame:
-    """(level, boxes, loss_mean, loss_sum, loss_micro): the share of events missed, as mean and sum over boxes that have
-    any, and over all events together."""
-    lost = (F.col("n_all") - F.col("n_sampled")) / F.col("n_all")
-    return counts.groupBy("level").agg(F.count(F.lit(1)).alias("boxes"), F.avg(lost).alias("loss_mean"), F.sum(lost).alias("loss_sum"), (F.sum(F.col("n_all") - F.col("n_sampled")) / F.sum("n_all")).alias("loss_micro"))
+def event_counts(found: DataFrame, boxes: DataFrame, samples: DataFrame) -> DataFrame:
+    """The same for found (loc, n): n events at a location, or 1 to count locations. Boxes without any have n_all 0."""
+    total = lambda rows, name: rows.select("level", "box_id", "loc").join(found, "loc", "left").groupBy("level", "box_id").agg(F.coalesce(F.sum("n"), F.lit(0)).alias(name))
+    return total(boxes, "n_all").join(total(samples, "n_sampled"), ["level", "box_id"], "left").withColumn("n_sampled", F.coalesce("n_sampled", F.lit(0)))
+
+
+def sampling_loss(counts: DataFrame, zero: str = "skip") -> DataFrame:
+    """(level, boxes, loss_mean, loss_sum, loss_micro): the share of events missed, as mean and sum over boxes, and over all
+    events together. Boxes without an event are skipped, or count as a loss of 0."""
+    counts = counts.where("n_all > 0") if zero == "skip" else counts
+    lost = F.when(F.col("n_all") > 0, (F.col("n_all") - F.col("n_sampled")) / F.col("n_all")).otherwise(0.0)
+    return counts.groupBy("level").agg(F.count(F.lit(1)).alias("boxes"), F.avg(lost).alias("loss_mean"), F.sum(lost).alias("loss_sum"), (F.sum(F.col("n_all") - F.col("n_sampled")) / F.nullif(F.sum("n_all"), F.lit(0))).alias("loss_micro"))
+
+
+def overall_loss(losses: DataFrame, levels: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
+    """One number: the mean of the sampled levels (level 0 loses nothing and isn't counted)."""
+    return losses.where(F.col("level").isin(*levels)).agg(F.avg("loss_mean").alias("loss"))
 
 
 def loss_table(losses: dict[str, DataFrame]) -> DataFrame:

@@ -13,6 +13,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .panel import pack, unpack
+from .smooth import deseasonalize_climatology, detrend
+
 #: Numbers that a block of kernels may hold, which sets how many series are worked on at once.
 BLOCK = 4_000_000
 
@@ -103,9 +106,18 @@ def scores(conn: DataFrame) -> DataFrame:
     return conn.select("loc", F.posexplode(F.arrays_zip("cs", "zs")).alias("t", "p")).select("loc", "t", F.col("p.cs").alias("c"), F.col("p.zs").alias("z"))
 
 
-def detect_random_walk(series: DataFrame, theta: float, **how) -> DataFrame:
+def prepared(series: DataFrame, prep: str = "raw") -> DataFrame:
+    """What the walk runs over: raw series, without their straight line, or without their monthly means."""
+    if prep == "raw":
+        return series
+    panel = unpack(series)
+    residual = detrend(panel) if prep == "detrended" else deseasonalize_climatology(panel)
+    return pack(residual.select("loc", "t", F.col("e").alias("x")))
+
+
+def detect_random_walk(series: DataFrame, theta: float, prep: str = "raw", **how) -> DataFrame:
     """(loc, t, z) of time points whose connectivity lies more than theta deviations below the mean."""
-    return scores(connectivity(series, **how)).where(F.col("z") < -theta).select("loc", "t", "z")
+    return scores(connectivity(prepared(series, prep), **how)).where(F.col("z") < -theta).select("loc", "t", "z")
 
 
 def lowest_points(scored: DataFrame, k: int = 1) -> DataFrame:

@@ -141,6 +141,14 @@ for _name, _damping in (("05", 0.05), ("50", 0.5)):
     add(f"rw_damping_{_name}", lambda s, d, x=_damping: zs(walked(s, d, damping=x)), sql("s_m s", CZ, **walk_steps("s", damping=_damping)))
 
 
+for _prep, _source in (("detrended", "SELECT loc, t, e AS x FROM s_e"), ("climatology", "SELECT loc, t, x - avg(x) OVER (PARTITION BY loc, t % 12) AS x FROM s")):
+    add(
+        f"rw_prep_{_prep}",
+        lambda s, d, k=_prep: zs(rw_detect.scores(rw_detect.connectivity(rw_detect.prepared(series(s, d, "s"), k), iterations=20))),
+        sql("s_m s s_e", CZ, own=_source, **walk_steps("own")),
+    )
+
+
 def _two_channels(spark: SparkSession, sf_dir: str) -> DataFrame:
     other = series(spark, sf_dir, "s", "l_discount").withColumnRenamed("xs", "ys")
     joined = series(spark, sf_dir, "s").join(other, "loc").select("loc", "xs", "ys")

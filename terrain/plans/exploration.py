@@ -79,6 +79,26 @@ for _s in PICKS:
     add(f"sampling_loss_{_s}", lambda s, d, x=_s: shown_loss(losses(s, d, x)), sql(f"{KM} kmd pick_{_s} {CRIT}", LOSS, counts=loss(f"pick_{_s}")))
 
 
+def _event_losses(spark: SparkSession, sf_dir: str, zero: str) -> DataFrame:
+    found = ma_detect.detect_moving_average(months(spark, sf_dir), 0.75, 6).groupBy("loc").agg(F.count(F.lit(1)).alias("n"))
+    return shown_loss(measure.sampling_loss(measure.event_counts(found, boxes(spark, sf_dir), samples(spark, sf_dir)), zero))
+
+
+_EV = "SELECT level, box_id, coalesce(sum(n), 0)::BIGINT AS {name} FROM {rows} LEFT JOIN (SELECT loc, count(*) AS n FROM ev GROUP BY loc) USING (loc) GROUP BY 1, 2"
+for _zero, _where in (("skip", "WHERE n_all > 0"), ("zero", "")):
+    add(
+        f"sampling_loss_events_{_zero}",
+        lambda s, d, z=_zero: _event_losses(s, d, z),
+        sql(
+            f"{KM} kmd pick_farthest p_e p_ma p_z",
+            LOSS.replace("avg((n_all - n_sampled) / n_all::DOUBLE)", "avg(CASE WHEN n_all > 0 THEN (n_all - n_sampled) / n_all::DOUBLE ELSE 0.0 END)").replace("sum((n_all - n_sampled) / n_all::DOUBLE)", "sum(CASE WHEN n_all > 0 THEN (n_all - n_sampled) / n_all::DOUBLE ELSE 0.0 END)"),
+            ev=runs("p_z", 0.75, 6), c_all=_EV.format(name="n_all", rows="boxes"), c_own=_EV.format(name="n_sampled", rows="pick_farthest"),
+            counts=f"SELECT level, box_id, n_all, coalesce(n_sampled, 0) AS n_sampled FROM c_all LEFT JOIN c_own USING (level, box_id) {_where}",
+        ),
+    )
+add("overall_loss", lambda s, d: measure.overall_loss(losses(s, d, "farthest")).select(rounded("loss", 6).alias("loss")), sql(f"{KM} kmd pick_farthest {CRIT}", "SELECT round(avg(l), 6) AS loss FROM (SELECT avg((n_all - n_sampled) / n_all::DOUBLE) AS l FROM counts GROUP BY level)", counts=loss("pick_farthest")))
+
+
 def _table(rows: dict[str, DataFrame]) -> DataFrame:
     return measure.loss_table(rows).select("strategy", *[rounded(c, 6).alias(c) for c in ("l1", "l2", "l3", "avg")])
 

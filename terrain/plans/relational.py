@@ -90,6 +90,14 @@ def _approx(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("op_approx_distinct", _approx, "SELECT true AS within")
+
+
+def _approx_percentile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    near, exact = F.percentile_approx("l_extendedprice", 0.5, 1000), F.percentile("l_extendedprice", 0.5)
+    return lineitem(spark, sf_dir).groupBy("l_returnflag").agg((F.abs(near - exact) <= 0.02 * exact).alias("within"))
+
+
+add("op_approx_percentile", _approx_percentile, "SELECT DISTINCT l_returnflag, true AS within FROM lineitem")
 add(
     "op_regression",
     lambda s, d: lineitem(s, d).groupBy("l_linestatus").agg(rounded(F.regr_slope("l_extendedprice", "l_quantity")).alias("slope"), rounded(F.regr_intercept("l_extendedprice", "l_quantity")).alias("intercept"), rounded(F.corr("l_extendedprice", "l_quantity")).alias("r"), rounded(F.stddev_samp("l_quantity")).alias("sd")),

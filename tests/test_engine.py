@@ -256,6 +256,17 @@ def test_categories(spark):
     assert features.where("loc = 1").first()["f0"] == 100.0
 
 
+def test_silhouette_of_a_clear_grouping(spark):
+    df = spark.createDataFrame([([10.0 * (i % 2), 0.01 * i], i % 2) for i in range(20)], "p array<double>, cluster int")
+    assert cluster.silhouette(df) > 0.99
+
+
+@pytest.mark.parametrize("points", ["raw", "zscore", "smoothed"])
+def test_points_of_clusters(packed, points):
+    got = cluster.box_lloyd(packed, points=points)
+    assert got.where("level = 1").count() == packed.count() == index.level0(packed).count()
+
+
 def test_purity_of_a_perfect_grouping(spark):
     df = spark.createDataFrame([(i % 4, i % 4) for i in range(40)], "cluster int, label int")
     r = cluster.purity_and_rand(df).first()
