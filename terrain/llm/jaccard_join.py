@@ -279,7 +279,8 @@ class JaccardJoin:
         self.texts = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
         self.documents = written(self.texts.mapInArrow(_documents(width, percent), "doc_id long, n long, key long, check long, prefix array<long>"))
         sets = self.documents.where("n > 0 and doc_id is not null").select("doc_id", "key", "check")
-        classes = sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"))
+        # settled, so that a class of very many copies is joined as a skewed key and not kept in one task
+        classes = settle(sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("m")).where("m > 1").drop("m"))
         #: Documents of equal sets, tied to the first of them.
         self.ties = settle(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
         self.prefixes = self.documents.where("n > 0 and doc_id is not null")
