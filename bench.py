@@ -48,7 +48,7 @@ def timed(run) -> float:
 def levels(spark: SparkSession, sf_dir: str, factor: int) -> dict[str, float]:
     """Both detectors over all series, the samples of each level, and what one click reads (the tables of the paper's timings)."""
     from terrain.operators import ma_detect, panel, rw_detect
-    from terrain.operators.grid import box_of, parent
+    from terrain.operators.grid import parent, pixels_of
     from terrain.plans import detection, exploration
 
     series = detection.series(spark, sf_dir)
@@ -61,13 +61,13 @@ def levels(spark: SparkSession, sf_dir: str, factor: int) -> dict[str, float]:
     samples.count()
     top = F.col("level") == 3
     clicks = {
-        "1-0": series.where(box_of(F.col("loc"), 1) == 0).select("loc"),
+        "1-0": series.where(F.col("loc").isin(pixels_of(0, 1))).select("loc"),
         "2-1": samples.where((F.col("level") == 1) & (parent(F.col("box_id")) == 0)).select("loc").distinct(),
         "3-2": samples.where((F.col("level") == 2) & (parent(F.col("box_id")) == 0)).select("loc").distinct(),
         "top": samples.where(top).select("loc").distinct(),
     }
     parts = {"level0": series} | {f"level{i}": series.join(F.broadcast(samples.where(F.col("level") == i).select("loc").distinct()), "loc") for i in (1, 2, 3)}
-    parts |= {f"drill_{k}": series.join(F.broadcast(v), "loc") for k, v in clicks.items()}
+    parts |= {f"drill_{k}": series.where(F.col("loc").isin(pixels_of(0, 1))) if k == "1-0" else series.join(F.broadcast(v), "loc") for k, v in clicks.items()}
     out = {}
     for name, own in parts.items():
         out[f"ma_{name}"] = timed(lambda own=own: ma_detect.detect_moving_average(panel.unpack(own), 1.0))

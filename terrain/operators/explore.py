@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import ma_detect
-from .grid import SMALL, Profile, assign_boxes, row_col
+from .grid import SMALL, Profile, assign_boxes, pixels_of, row_col
 
 
 def frequency(crit: DataFrame, theta: float, profile: Profile = SMALL, levels: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
@@ -34,8 +34,8 @@ def drill_down(index: DataFrame, level: int, box_id: int, theta: float) -> DataF
 
 
 def leaf_view(panel: DataFrame, box_id: int, theta: float, profile: Profile = SMALL, **how) -> DataFrame:
-    """(loc, row, col, t_start): the events of the pixels of a level-1 box."""
-    inside = panel.join(assign_boxes(panel.select("loc").distinct(), profile, (1,)).where(F.col("box_id") == box_id).select("loc"), "loc", "left_semi")
+    """(loc, row, col, t_start): the events of the pixels of a level-1 box, whose list reaches the scan as a filter."""
+    inside = panel.where(F.col("loc").isin(pixels_of(box_id, 1, profile)))
     r, c = row_col(F.col("loc"), profile.width)
     return ma_detect.detect_moving_average(inside, theta, **how).select("loc", r.alias("row"), c.alias("col"), "t_start")
 

@@ -64,6 +64,14 @@ def children(box_id: Column) -> Column:
     return F.sequence(first, first + 15)
 
 
+def pixels_of(box_id: int, level: int, profile: Profile = SMALL) -> list[int]:
+    """The locations of a box, side ** 2 of them: a list that a scan can be filtered with."""
+    row = sum(((box_id >> (2 * b + 1)) & 1) << b for b in range(BITS))
+    col = sum(((box_id >> (2 * b)) & 1) << b for b in range(BITS))
+    side = profile.sides[level - 1]
+    return [r * profile.width + c for r in range(row * side, (row + 1) * side) for c in range(col * side, (col + 1) * side) if c < profile.width]
+
+
 def latitude_longitude(row: Column, col: Column, north: float = 49.0, west: float = -125.0, step: float = 4 / 111.0) -> Column:
     """Coordinates of a pixel by an affine map (4 km pixels)."""
     return F.struct((F.lit(north) - row * step).alias("lat"), (F.lit(west) + col * step).alias("lon"))

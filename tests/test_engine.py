@@ -172,6 +172,12 @@ def test_children_are_inside(spark, packed):
     assert boxes.where("level = 1").groupBy("box_id").count().agg(F.max("count")).first()[0] <= 16
 
 
+def test_pixels_of_boxes(packed):
+    for level in (1, 2, 3):
+        for r in grid.assign_boxes(packed.select("loc"), levels=(level,)).groupBy("box_id").agg(F.collect_set("loc").alias("l")).collect():
+            assert set(r["l"]) <= set(grid.pixels_of(r["box_id"], level))
+
+
 def test_lloyd_by_hand():
     x = np.array([[0.0], [10.0], [1.0], [11.0], [5.4]])
     own, dist, mu = cluster.lloyd(x, 2)
