@@ -66,8 +66,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, threshold: float = 0.8, **n
 def without_items(docs: DataFrame, items: DataFrame, threshold: float = 0.8, id_col: str = "doc_id", text_col: str = "text", **names: str) -> DataFrame:
     """The rows of docs that hold no item, with all their columns."""
     keys = settle(contained(docs, items, threshold, id_col, text_col, **names).select(F.col("key").alias("_hit")).distinct())
-    kept = docs.withColumn("_row", row_key(docs[id_col], text_of(docs, text_col)))
-    return kept.join(sized(keys), F.col("_row") == F.col("_hit"), "left_anti").drop("_row")
+    return docs.join(sized(keys), row_key(docs[id_col], text_of(docs, text_col)) == keys["_hit"], "left_anti")
 
 
 #: The same pairs by plain SQL over whole shingles, without sketches.

@@ -403,4 +403,4 @@ def jaccard_join(docs: DataFrame, percent: int = 80, width: int = 5, **names: st
 def one_of_each(docs: DataFrame, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs whose id is their component's smallest, with all their columns; rows without an id stay."""
     gone = settle(jaccard_join(docs, percent, id_col=id_col, text_col=text_col).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
-    return docs.join(sized(gone), docs[id_col] == F.col("_gone"), "left_anti")
+    return docs.join(sized(gone), docs[id_col] == gone["_gone"], "left_anti")

@@ -30,7 +30,7 @@ def odd(spark):
         (6, "    ﻿", "fr", "b", 9),
     ]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
-    return df.selectExpr("*", "1 AS _t", "'x' AS key", "2 AS n", "3 AS h", "4 AS name", "array(1) AS _w", "5 AS pos", "6 AS label", "7 AS token", "8 AS _row", "9 AS host", "10 AS path")
+    return df.selectExpr("*", "1 AS _t", "'x' AS key", "2 AS n", "3 AS h", "4 AS name", "array(1) AS _w", "5 AS pos", "6 AS label", "7 AS token", "8 AS _row", "9 AS host", "10 AS path", "11 AS _hit", "12 AS _gone", "13 AS _id", "14 AS evidence", "15 AS a", "16 AS b", "17 AS to")
 
 
 @pytest.fixture(scope="session")

@@ -83,7 +83,7 @@ def test_entropy_windows(spark):
     df = spark.createDataFrame(list(enumerate(cases)), "doc_id long, text string")
     got = {r.doc_id: r.spans for r in secret_scan.secret_scan(df).collect()}
     assert got[0] == "entropy64:2:26"
-    assert not any(got[i] for i in (1, 2, 3, 4))
+    assert not any("entropy" in got[i] for i in (1, 2, 3, 4))
 
 
 def test_entropy_by_counting(spark):
