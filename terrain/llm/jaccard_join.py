@@ -1,9 +1,9 @@
 """Similarity join of documents by the Jaccard similarity of their 5-word shingles, exact at the threshold.
 
 Grouped prefix join. All orders of shingles agree on one global order: sets of a similarity of t or more share a
-shingle among the first n - ceil(t n) + 1 of each. Documents of equal sets are one class and join as one; in a bucket (the
-classes that hold one shingle in their prefixes) classes of equal prefixes and size stand together under one head, and
-are expanded and verified as members.
+shingle among the first n - ceil(t n) + 1 of each. Documents that would fall into one group are those of equal sets (and so of
+equal prefixes and size): a class joins as its first document. Groups of equal prefixes but different sets are not
+formed; such documents meet in their buckets (the documents that hold one shingle in their prefixes) like any others.
 
 1. One pass over the texts names each document's set; a second one deals prefixes out by shingle. Classes that meet in a
    bucket are streamed in order: the first is the bucket's head, and only buckets of two or more are kept.
