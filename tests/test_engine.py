@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from terrain import register
 from terrain.operators import categorize, cluster, explore, grid, index, ma_detect, measure, panel, plant, rw_detect, sampling, smooth
 from terrain.plans import detection, exploration
 from terrain.sources import tables
@@ -143,6 +144,16 @@ def test_packed_and_edge_tables_agree(spark, months):
     assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-12
 
 
+def test_edge_queries_hold_every_location(spark):
+    """On a table of more than ten locations: all of them, and the walk of as many rounds as the packed form's."""
+    folder = "/root/testdata/sf0.01"
+    every = {r[0] for r in spark.read.parquet(f"{folder}/lineitem.parquet").select("l_suppkey").distinct().collect()}
+    assert {r["loc"] for r in register.queries()["rw_edges"](spark, folder).select("loc").distinct().collect()} == every
+    a = {(r["loc"], r["t"]): r["c"] for r in register.queries()["rw_connectivity"](spark, folder).collect()}
+    b = {(r["loc"], r["t"]): r["c"] for r in register.queries()["rw_connectivity_edges"](spark, folder).collect()}
+    assert {k for k, _ in b} == every and a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 2e-8
+
+
 def test_short_fire_only_the_walk_finds(spark):
     """The contrast of the two detectors on planted series: a three-month drop, a long one, a step."""
     folder = "/root/testdata/sf0.01"
