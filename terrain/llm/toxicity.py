@@ -31,7 +31,7 @@ from .common import text_of
 
 BUCKETS, DIM, PASSAGE, STEP = 1 << 15, 8, 8, 4
 #: Labelled rows that training uses at most.
-SAMPLE = 6_000
+SAMPLE = 8_000
 _WORD = re.compile(r"[^\W_]+")
 MEMO = 400_000
 

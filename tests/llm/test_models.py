@@ -73,6 +73,19 @@ def test_toxicity_accuracy(spark):
     assert np.searchsorted(np.sort(clean), toxic).mean() / len(clean) > 0.93
 
 
+def test_toxicity_learns_from_all_labels_of_the_sample(spark, monkeypatch):
+    """More than 6 000 labelled rows that aren't held out: none of them is dropped below 8 000, and no more than 8 000 are used."""
+    got = []
+    monkeypatch.setattr(toxicity, "train", lambda texts, y: got.append((len(texts), len(y))))
+    for n in (9_000, 12_000):
+        docs = spark.range(n).selectExpr("id AS doc_id", "concat('text ', id) AS text")
+        own = docs.selectExpr("doc_id", "cast(doc_id % 3 = 0 AS int) AS toxic")
+        known = own.where(~toxicity.held_out(F.col("doc_id"))).count()
+        assert known > 6_000
+        toxicity.learn(docs, own)
+        assert got.pop() == (min(known, 8_000),) * 2
+
+
 def test_toxicity_shares_ngrams():
     texts = ["a plain and calm sentence about trees"] * 60 + ["you are such an horribleword for real"] * 60
     model = toxicity.train(texts, np.array([0.0] * 60 + [1.0] * 60))
