@@ -1,8 +1,8 @@
 """Personal data in texts: four fixed patterns, and a character-level bidirectional LSTM with a CRF on top.
 
 The model is trained in numpy, when first needed, from labelled spans: texts made up from invented words, with addresses,
-numbers and look-alikes put in by rule (`examples`), of which the places are known. It reads windows of `WINDOW` characters around every
-character that such data needs (digits and @), every `WINDOW // 2`, so that each place is read in two windows. Windows
+numbers and look-alikes put in by rule (`examples`), of which the places are known. It reads windows of `WINDOW` characters around all
+that such data needs (digits, @, and an `at` in its place, see `spelled`), every `WINDOW // 2`, so that each place is read in two windows. Windows
 are decoded by Viterbi and reconciled over the whole text: a character takes the tag of the window where it stands most
 central, runs of one tag are spans, and a span must have what its kind can't do without. Where a pattern found a span,
 the model adds none.
@@ -37,6 +37,9 @@ _IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _NOT_DIGIT = re.compile(r"[^0-9]")
+_AT = re.compile(r"(?<![^\W_])[aA][tT](?![^\W_])")
+_DOT = re.compile(r"(?<=\S)\.(?=\w)")
+_SPACE = re.compile(r"\s")
 
 
 def luhn(digits: str) -> bool:
@@ -241,9 +244,52 @@ def train(n: int = 4000, rounds: int = 6, batch: int = 64, rate: float = 0.01, s
     return model
 
 
-def zones(text_codes: np.ndarray, reach: int = 24) -> list[tuple[int, int]]:
-    """Stretches within `reach` characters of a digit or an @, merged."""
-    hit = np.flatnonzero(((text_codes >= 48) & (text_codes <= 57)) | (text_codes == 64))
+def spelled(text: str) -> list[tuple[int, int]]:
+    """Where an address without @ or digit may stand, as `_holds` wants it: every `at` that is no part of a word, with what is written on both
+    sides of it up to white space, and every stretch without white space that holds `at` and a dot inside."""
+    out, last = [], 0
+    for m in _AT.finditer(text):
+        if m.start() >= last:
+            last = _end(text, m.end())
+            out.append((_back(text, m.start()), _ahead(text, last)))
+    last = 0
+    for m in _DOT.finditer(text):
+        if m.start() >= last:
+            a, last = m.start(), _end(text, m.end())
+            while a and not text[a - 1].isspace():
+                a -= 1
+            if "at" in text[a:last].lower():
+                out.append((a, last))
+    return out
+
+
+def _end(text: str, at: int) -> int:
+    """The next white space, or the end."""
+    m = _SPACE.search(text, at)
+    return m.start() if m else len(text)
+
+
+def _ahead(text: str, at: int) -> int:
+    """The end of the stretch without white space that follows the one that ends here."""
+    while at < len(text) and text[at].isspace():
+        at += 1
+    return _end(text, at)
+
+
+def _back(text: str, at: int) -> int:
+    """The start of the stretch before the one that holds this place."""
+    for space in (False, True, False):
+        while at and text[at - 1].isspace() == space:
+            at -= 1
+    return at
+
+
+def zones(text_codes: np.ndarray, more: list[tuple[int, int]], reach: int = 24) -> list[tuple[int, int]]:
+    """Stretches within `reach` characters of a digit, an @ or one of `more`, merged."""
+    needed = ((text_codes >= 48) & (text_codes <= 57)) | (text_codes == 64)
+    for a, b in more:
+        needed[a:b] = True
+    hit = np.flatnonzero(needed)
     if not len(hit):
         return []
     cut = np.flatnonzero(np.diff(hit) > 2 * reach)
@@ -269,7 +315,7 @@ def tag_texts(model: Tagger, texts: list[str]) -> list[list[tuple[int, int, int]
     all_codes = [codes(t) for t in texts]
     where, windows = [], []
     for k, c in enumerate(all_codes):
-        for a, b in zones(c):
+        for a, b in zones(c, spelled(texts[k])):
             start = a
             while True:
                 piece = c[start : start + WINDOW]

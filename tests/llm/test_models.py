@@ -131,6 +131,26 @@ def test_pii_model():
     assert (tags[y > 0] == y[y > 0]).mean() > 0.9
 
 
+def test_pii_reads_addresses_without_digit_or_at_sign(spark, monkeypatch):
+    """Spelled addresses in plain prose, far from any digit or @, get a span and are redacted, as by reading whole texts."""
+    lead, tail = "plain words in a long line of prose that no number interrupts and a note to ", " when there is time for it, and an answer comes soon after. That is all."
+    own = ["abcde[at]hostname.com", "maria.lopez[at]example.com", "abcdefghijklmnopqrstuvwxyzabcdefgh[at]hostname.com"]
+    docs = spark.createDataFrame([(i, lead + x + tail) for i, x in enumerate(own)] + [(9, lead + tail)], "doc_id long, text string")
+    for r in pii.pii_spans(docs).collect():
+        found = [(int(s), int(e)) for k, s, e in (x.split(":") for x in r.spans.split(",") if x) if k == "email"]
+        at = len(lead)
+        assert found == [] if r.doc_id == 9 else any(s <= at and at + len(own[r.doc_id]) <= e for s, e in found)
+    texts = [r.text for r in pii.redact_texts(docs).orderBy("doc_id").collect()]
+    assert all("[EMAIL]" in t and "host" not in t and "example" not in t for t in texts[:-1]) and texts[-1] == lead + tail
+    # other spellings, which the model was not trained on, get what all windows of the text give
+    other = [lead + x + tail for x in (*own, "abcde(at)hostname.com", "abcde at hostname.com")]
+    found = pii.tag_texts(pii.train(), other)
+    monkeypatch.setattr(pii, "zones", lambda c, more: [(0, len(c))])
+    assert found == pii.tag_texts(pii.train(), other) and all(found)
+    assert pii.spelled("x at-at-at.b c d") == [(0, 14), (2, 12)] and pii.spelled("that is late. what") == []
+    assert pii.spelled("-at" * 200_000) == [(0, 600_000)]
+
+
 def test_pii_gradients():
     """Against differences of the loss."""
     rng = np.random.default_rng(1)
