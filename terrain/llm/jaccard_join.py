@@ -57,7 +57,8 @@ def _names(h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _documents(width: int, percent: int):
-    """Texts to doc_id, n, key and check (names of the set) and the prefix by hash; copies within a stretch have it once."""
+    """Rows (doc_id, text, row) to doc_id, row, n, key and check (names of the set) and the prefix by hash; of the copies within a
+    stretch that have an id, one has it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         powers = Powers()
@@ -66,14 +67,15 @@ def _documents(width: int, percent: int):
                 h, first = distinct_sorted(*shingles(data, offsets, powers, width))
                 key, check = _names(h, first)
                 n = np.diff(first)
+                ids = batch.column(0).slice(at, len(n))
+                named = np.flatnonzero(ids.is_valid().to_numpy(zero_copy_only=False))
                 size = np.zeros(len(n), np.int64)
-                _, one = np.unique(key, return_index=True)
+                one = named[np.unique(key[named], return_index=True)[1]]
                 size[one] = _prefix(n[one], percent)
                 places = np.concatenate([[0], np.cumsum(size)])
                 flat = h[np.repeat(first[:-1], size) + np.arange(places[-1]) - np.repeat(places[:-1], size)]
                 prefix = pa.ListArray.from_arrays(pa.array(places.astype(np.int32)), pa.array(signed(flat)))
-                ids = batch.column(0).slice(at, len(n))
-                yield pa.record_batch([ids, pa.array(n), pa.array(signed(key)), pa.array(signed(check)), prefix], names=["doc_id", "n", "key", "check", "prefix"])
+                yield pa.record_batch([ids, batch.column(2).slice(at, len(n)), pa.array(n), pa.array(signed(key)), pa.array(signed(check)), prefix], names=["doc_id", "row", "n", "key", "check", "prefix"])
 
     return run
 
@@ -271,19 +273,29 @@ def _to(node: Column, part: Column, role: int) -> Column:
 
 
 class JaccardJoin:
-    """The join of one table; percent is the threshold in hundredths. A node is a document, named by its id."""
+    """The join of one table; percent is the threshold in hundredths.
+
+    A node is a document, named by its id. Where rows of one id hold different sets, that name stands for more than one set, so
+    the whole join names rows by a hash of id and text instead, and `components` gives links their ids once all are found.
+    """
 
     def __init__(self, docs: DataFrame, percent: int = 80, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> None:
         self.spark: SparkSession = docs.sparkSession
         self.percent, self.width = percent, width
-        self.texts = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
-        self.documents = written(self.texts.mapInArrow(_documents(width, percent), "doc_id long, n long, key long, check long, prefix array<long>"))
-        sets = self.documents.where("n > 0 and doc_id is not null").select("doc_id", "key", "check")
+        given = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
+        given = given.withColumn("row", F.when(F.col("doc_id").isNotNull(), F.xxhash64("doc_id", "_t")))
+        self.documents = written(given.mapInArrow(_documents(width, percent), "doc_id long, row long, n long, key long, check long, prefix array<long>"))
+        own = self.documents.where("n > 0 and doc_id is not null")
+        #: Whether rows of one id hold different sets.
+        self.by_row = not own.groupBy("doc_id").agg(F.min("key").alias("k0"), F.max("key").alias("k1")).where("k0 <> k1").isEmpty()
+        node = F.col("row" if self.by_row else "doc_id").alias("doc_id")
+        self.texts = given.select(node, "_t")
+        self.prefixes = own.select(node, "n", "key", "check", "prefix")
+        sets = self.prefixes.select("doc_id", "key", "check")
         # settled, so that a class of very many copies is joined as a skewed key and not kept in one task
         classes = settle(sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("m")).where("m > 1").drop("m"))
         #: Documents of equal sets, tied to the first of them.
         self.ties = settle(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
-        self.prefixes = self.documents.where("n > 0 and doc_id is not null")
 
     def _common(self, tokens: DataFrame) -> np.ndarray:
         """Tokens that many rows hold; the most frequent ones if they are too many to broadcast."""
@@ -385,9 +397,19 @@ class JaccardJoin:
         links = settle(self.verified(pairs).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
         label = components(links)
         open_rows = self._open(rows, label)
-        if open_rows.isEmpty():
-            return label
-        return components(links.union(self.left_over(open_rows)))
+        more = not open_rows.isEmpty()
+        if more:
+            links = links.union(self.left_over(open_rows))
+        if self.by_row:
+            return components(settle(self._named(links)))
+        return components(links) if more else label
+
+    def _named(self, links: DataFrame) -> DataFrame:
+        """Links of rows as links of their ids; a row's own id may come to both ends."""
+        ids = self.documents.where("n > 0 and doc_id is not null").select("row", F.col("doc_id").alias("id")).distinct()
+        for c in ("a", "b"):
+            links = links.join(ids, F.col(c) == F.col("row")).withColumn(c, F.col("id")).select("a", "b")
+        return links.distinct()
 
     def result(self) -> DataFrame:
         """A row per row of the table: doc_id, n_shingles, component_id."""

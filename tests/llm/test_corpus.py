@@ -112,6 +112,30 @@ def test_join_near_the_threshold(spark, monkeypatch, hot):
     check_join(spark.createDataFrame(near_copies(), "doc_id long, text string").repartition(7))
 
 
+def test_join_keeps_links_of_null_and_repeated_ids(spark):
+    """A copy without an id takes no prefix from the one with an id; an id with two texts is compared by both."""
+    random.seed(5)
+    x, y = (" ".join("".join(random.choice("abcdefgh") for _ in range(6)) for _ in range(60)) for _ in range(2))
+    near = lambda t: t.rsplit(" ", 2)[0]
+    for rows, want in (
+        ([(None, x), (7, x), (9, near(x))], {7: 7, 9: 7, None: None}),
+        ([(3, x), (5, x), (5, y), (9, near(y))], {3: 3, 5: 3, 9: 3}),
+        ([(None, y), (3, x), (5, near(x)), (5, y), (9, near(y)), (11, y)], {None: None, 3: 3, 5: 3, 9: 3, 11: 3}),
+    ):
+        df = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+        check_join(df)
+        assert {r.doc_id: r.component_id for r in jaccard_join.jaccard_join(df).collect()} == want
+
+
+@pytest.mark.parametrize("hot", [4, 48])
+def test_join_of_repeated_ids_near_the_threshold(spark, monkeypatch, hot):
+    """The families under ids that each stand for several of their texts, some without an id."""
+    monkeypatch.setattr(jaccard_join, "HOT", hot)
+    monkeypatch.setattr(jaccard_join, "PART", 500)
+    rows = [(None if i % 9 == 0 else i if i % 4 else i // 40, t) for i, t in near_copies(3)]
+    check_join(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
+
+
 def test_one_of_each(odd):
     left = jaccard_join.one_of_each(odd)
     assert left.columns == odd.columns
