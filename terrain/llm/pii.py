@@ -1,11 +1,14 @@
 """Personal data in texts: four fixed patterns, and a character-level bidirectional LSTM with a CRF on top.
 
 The model is trained in numpy, when first needed, from labelled spans: texts made up from invented words, with addresses,
-numbers and look-alikes put in by rule (`examples`), of which the places are known. It reads windows of `WINDOW` characters around all
-that such data needs (digits, @, and an `at` in its place, see `spelled`), every `WINDOW // 2`, so that each place is read in two windows. Windows
-are decoded by Viterbi and reconciled over the whole text: a character takes the tag of the window where it stands most
-central, runs of one tag are spans, and a span must have what its kind can't do without. Where a pattern found a span,
-the model adds none.
+numbers and look-alikes put in by rule (`made_texts`), of which the places are known. A text is covered by windows of `WINDOW`
+characters every `CELL`, so that each place is read in two windows. Windows are decoded by Viterbi and reconciled over the whole
+text: a character takes the tag of the window where it stands most central (its own `CELL` in the middle), runs of one tag
+are spans, and a span must have what its kind can't do without (`holds`). Where a pattern found a span, the model adds none.
+
+Windows are decoded only where a span that is added could stand (`needed`): around what `holds` asks for, unless a pattern's span
+has it already, and further as long as a run of one tag goes on. The spans are those of reading every window, which a test
+holds against `every=True`.
 
 A worker holds one batch of texts and a few thousand windows at a time; nothing is shuffled. Places are code points, end exclusive.
 
@@ -29,7 +32,8 @@ from .common import text_of
 
 #: Fixed order of kinds; the tags are 0 for none, then these.
 KINDS = ("email", "ip", "card", "phone")
-WINDOW, HIDDEN, EMBED, CHUNK = 64, 16, 12, 2048
+WINDOW, CELL, HIDDEN, EMBED, CHUNK = 64, 32, 16, 12, 2048
+EDGE = (WINDOW - CELL) // 2  # what a window reads on either side of its cell
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -37,9 +41,16 @@ _IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _NOT_DIGIT = re.compile(r"[^0-9]")
-_AT = re.compile(r"(?<![^\W_])[aA][tT](?![^\W_])")
-_DOT = re.compile(r"(?<=\S)\.(?=\w)")
-_SPACE = re.compile(r"\s")
+#: An @ or an `at` that is no part of a word, and after it a host with a dot inside; a host has 253 characters at most, a name 64.
+_AT, _HOST = r"(?:@|(?<![^\W_])[aA][tT](?![^\W_]))", r"[^\s@]{0,253}?[^\W_]\.[^\W_]{2}"
+_BEFORE_HOST = re.compile(rf"{_AT}(?=[\])]?\s?{_HOST})")
+_ADDRESS = re.compile(rf"[^\s@]{{1,64}}\s?[\[(]?{_AT}[\])]?\s?{_HOST}[^\s@]{{0,253}}")
+#: Numbers with what may part them; those of an address, a card or a telephone have 7 characters and 4 digits at least.
+_NUMBERS = re.compile(r"[0-9][0-9() .-]{5,}[0-9]")
+_IP_ALONE = re.compile(r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}")
+_CARD_ALONE = re.compile(r"[0-9]+(?:[ .-]?[0-9]+)*")
+_AROUND = " \t\n\r.,;:-)\"'#"
+_PHONE_ALONE = re.compile(r"\+?\(?[0-9][0-9() .-]*[0-9]")
 
 
 def luhn(digits: str) -> bool:
@@ -69,10 +80,21 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
+def _kinds_of_characters() -> np.ndarray:
+    """ASCII by itself, but digits, capitals and control characters (other than line ends) are alike."""
+    out = np.arange(128, dtype=np.uint8)
+    out[:32] = 3
+    out[10], out[48:58], out[65:91] = 10, 48, 65
+    return out
+
+
+_ASCII = _kinds_of_characters()
+
+
 def codes(text: str) -> np.ndarray:
-    """Characters as small numbers: ASCII by itself, other letters 1, everything else beyond ASCII 2."""
+    """Characters as small numbers: kinds of ASCII, other letters 1, everything else beyond ASCII 2."""
     points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
-    return np.where(points < 128, np.maximum(points, 3), np.where(points < 0x250, 1, 2)).astype(np.uint8)
+    return np.where(points < 128, _ASCII[np.minimum(points, 127)], np.where(points < 0x250, 1, 2)).astype(np.uint8)
 
 
 VOCABULARY = 128
@@ -160,21 +182,22 @@ def _gradients(model: Tagger, chars: np.ndarray, tags: np.ndarray) -> tuple[floa
         d_h = np.zeros((n, HIDDEN), np.float32)
         d_c = np.zeros((n, HIDDEN), np.float32)
         d_wh, d_table = np.zeros_like(w[f"{side}_h"]), np.zeros((VOCABULARY, 4 * HIDDEN), np.float32)
+        known = np.arange(VOCABULARY)[:, None]
         for k in range(steps - 1, -1, -1):
             h_before, before, i, f, o, g, tc = kept[k]
             d_h = d_h + d_out[k]
             d_c = d_c + d_h * o * (1 - tc * tc)
             d_z = np.concatenate([d_c * g * i * (1 - i), d_c * before * f * (1 - f), d_h * tc * o * (1 - o), d_c * i * (1 - g * g)], 1)
             d_wh += h_before.T @ d_z
-            np.add.at(d_table, read[k], d_z)
+            d_table += (known == read[k]).astype(np.float32) @ d_z
             d_h, d_c = d_z @ w[f"{side}_h"].T, d_c * f
         grads |= {f"{side}_h": d_wh, f"{side}_x": w["embed"].T @ d_table, f"{side}_b": d_table.sum(0)}
         grads["embed"] = grads["embed"] + d_table @ w[f"{side}_x"].T
     return float((total - gold).mean() / steps), grads
 
 
-def examples(n: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
-    """Windows of codes (n, WINDOW) and their tags: invented prose with personal data and look-alikes at known places."""
+def made_texts(n: int, seed: int) -> list[tuple[str, list[tuple[int, int, int]]]]:
+    """n texts of invented prose with personal data and look-alikes put in, and the (kind, start, end) of the data."""
     rng = np.random.default_rng(seed)
     pick = lambda options: options[rng.integers(len(options))]
     digits = lambda k: "".join(map(str, rng.integers(0, 10, k)))
@@ -195,35 +218,60 @@ def examples(n: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
         return pick((f"+{rng.integers(1, 99)} ({a}) {b}-{c}", f"+{rng.integers(1, 99)} {a} {b} {c}", f"+{rng.integers(1, 9)}-{a}-{b}-{c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"00{rng.integers(10, 99)} {a} {b}{c}", f"+{rng.integers(1, 99)}{a}{b}{c}", f"{a}.{b}.{c}"))
 
     def email() -> str:
-        host = f"{letters(rng.integers(3, 9))}{pick(('', digits(1)))}.{pick(('com', 'org', 'example.com', 'net', 'co.uk', 'de'))}"
-        return pick((f"{letters(rng.integers(2, 9))}{pick(('', '.', '_'))}{pick(('', digits(2)))}@{host}", f"{letters(4)}.{letters(6)}@{host}", f"{letters(5)} @ {host}", f"{letters(5)}[at]{host}"))
+        host = f"{letters(rng.integers(3, 10))}{pick(('', '', digits(1), '-' + letters(4)))}.{pick(('com', 'org', 'example.com', 'net', 'co.uk', 'de', 'fr'))}"
+        name = f"{letters(rng.integers(2, 11))}{pick(('', '', '.', '_'))}{pick(('', letters(rng.integers(3, 8)), digits(2)))}"
+        return name + pick(("@", "@", " @ ", "[at]", "(at)", " [at] ", " (at) ", " at ")) + host
 
     def ip() -> str:
         return ".".join(str(rng.integers(0, 256)) for _ in range(4))
 
     def other() -> str:
-        return pick((digits(rng.integers(1, 6)), f"{rng.integers(1900, 2030)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}", f"{digits(1)}.{digits(1)}.{digits(2)}", f"{digits(2)}.{digits(2)}", "".join(pick("0123456789abcdef") for _ in range(rng.integers(12, 40))), f"{rng.integers(0, 24)}:{rng.integers(10, 60)}", f"@{letters(6)}", f"$ {digits(3)}.{digits(2)}", f"### {digits(2)} $$$", f"{digits(rng.integers(6, 16))}", "AKIA" + "".join(pick("ABCDEFGH0123456789") for _ in range(16)), f"v{digits(1)}.{digits(1)}.{digits(1)}-{letters(3)}"))
+        return pick((digits(rng.integers(1, 6)), f"{rng.integers(1900, 2030)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}", f"{digits(1)}.{digits(1)}.{digits(2)}", f"{digits(2)}.{digits(2)}", "".join(pick("0123456789abcdef") for _ in range(rng.integers(12, 40))), f"{rng.integers(0, 24)}:{rng.integers(10, 60)}", f"@{letters(6)}", f"$ {digits(3)}.{digits(2)}", f"### {digits(2)} $$$", f"{digits(rng.integers(6, 16))}", "AKIA" + "".join(pick("ABCDEFGH0123456789") for _ in range(16)), f"v{digits(1)}.{digits(1)}.{digits(1)}-{letters(3)}", f"{word()} at {word()}{pick(('. ', '.'))}{word()}", f"{word()} at {word()}"))
 
     makers = (email, ip, card, phone)
-    x, y = np.zeros((n, WINDOW), np.uint8), np.zeros((n, WINDOW), np.int8)
-    for row in range(n):
-        text, tags = "", []
-        while len(text) < 2 * WINDOW:
+    out = []
+    for _ in range(n):
+        text, spans, share = pick(("", "", "\n")), [], pick((0.05, 0.2))
+        for _ in range(int(rng.integers(1, 40))):
             r = rng.random()
-            kind = int(rng.integers(0, 4)) if r < 0.18 else -1
-            piece = makers[kind]() if kind >= 0 else other() if r < 0.32 else word()
-            lead, tail = pick(("", "", "", '"', "(", "### ")), pick((" ", " ", " ", ", ", ". ", "\n", "### ", '" '))
+            kind = int(rng.integers(0, 4)) if r < share else -1
+            piece = makers[kind]() if kind >= 0 else other() if r < share + 0.1 else word()
+            lead, tail = pick(("", "", "", "", '"', "(", "### ")), pick((" ", " ", " ", " ", ", ", ". ", "\n", "### ", '" ', ") "))
+            if kind >= 0:
+                spans.append((kind, len(text) + len(lead), len(text) + len(lead) + len(piece)))
             text += lead + piece + tail
-            tags += [0] * len(lead) + [kind + 1] * len(piece) + [0] * len(tail)
-        start = int(rng.integers(0, len(text) - WINDOW))
-        x[row], y[row] = codes(text[start : start + WINDOW]), tags[start : start + WINDOW]
-    return x, y
+        out.append((text.rstrip() if rng.random() < 0.5 else text, spans))
+    return out
+
+
+def windows(text_codes: np.ndarray) -> np.ndarray:
+    """All windows of a text (cells, WINDOW), filled up with spaces beyond its ends."""
+    cells = -(-len(text_codes) // CELL)
+    padded = np.full(cells * CELL + 2 * EDGE, 32, np.uint8)
+    padded[EDGE : EDGE + len(text_codes)] = text_codes
+    return np.lib.stride_tricks.sliding_window_view(padded, WINDOW)[::CELL] if cells else np.empty((0, WINDOW), np.uint8)
+
+
+def examples(n: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
+    """Windows of the codes of n made-up texts and their tags."""
+    x, y = [], []
+    for text, spans in made_texts(n, seed):
+        tags = np.zeros(len(text), np.uint8)
+        for kind, a, b in spans:
+            tags[a:b] = kind + 1
+        x.append(windows(codes(text)))
+        beyond = windows(tags)
+        y.append(np.where(beyond == 32, 0, beyond).astype(np.int8))
+    return np.concatenate(x), np.concatenate(y)
 
 
 @functools.lru_cache(2)
-def train(n: int = 4000, rounds: int = 6, batch: int = 64, rate: float = 0.01, seed: int = 11) -> Tagger:
-    """The tagger, by Adam over labelled windows."""
-    x, y = examples(n, seed)
+def train(texts: int = 1500, rounds: int = 5, batch: int = 64, rate: float = 0.015, seed: int = 11) -> Tagger:
+    """The tagger, by Adam over windows of made-up texts: all that hold data, and each third one of the others."""
+    x, y = examples(texts, seed)
+    use = y.any(1) | (np.arange(len(x)) % 3 == 0)
+    x, y = x[use], y[use]
+    n = len(x)
     rng = np.random.default_rng(seed)
     tags = len(KINDS) + 1
     shape = {"embed": (VOCABULARY, EMBED), "out": (2 * HIDDEN, tags), "out_b": (tags,), "moves": (tags, tags)} | {f"{s}_{k}": v for s in "fr" for k, v in (("x", (EMBED, 4 * HIDDEN)), ("h", (HIDDEN, 4 * HIDDEN)), ("b", (4 * HIDDEN,)))}
@@ -244,121 +292,95 @@ def train(n: int = 4000, rounds: int = 6, batch: int = 64, rate: float = 0.01, s
     return model
 
 
-def spelled(text: str) -> list[tuple[int, int]]:
-    """Where an address without @ or digit may stand, as `_holds` wants it: every `at` that is no part of a word, with what is written on both
-    sides of it up to white space, and every stretch without white space that holds `at` and a dot inside."""
-    out, last = [], 0
-    for m in _AT.finditer(text):
-        if m.start() >= last:
-            last = _end(text, m.end())
-            out.append((_back(text, m.start()), _ahead(text, last)))
-    last = 0
-    for m in _DOT.finditer(text):
-        if m.start() >= last:
-            a, last = m.start(), _end(text, m.end())
-            while a and not text[a - 1].isspace():
-                a -= 1
-            if "at" in text[a:last].lower():
-                out.append((a, last))
-    return out
-
-
-def _end(text: str, at: int) -> int:
-    """The next white space, or the end."""
-    m = _SPACE.search(text, at)
-    return m.start() if m else len(text)
-
-
-def _ahead(text: str, at: int) -> int:
-    """The end of the stretch without white space that follows the one that ends here."""
-    while at < len(text) and text[at].isspace():
-        at += 1
-    return _end(text, at)
+def needed(text: str, taken: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Places (start, end) of every @ or `at` before a host, and every number of 4 digits or more: a span of `holds` has one of them in it, and if that one
+    is inside a span of `taken`, overlaps with it; those are left out."""
+    out = [(m.start(), m.end()) for m in _BEFORE_HOST.finditer(text)]
+    out += [(m.start(), m.end()) for m in _NUMBERS.finditer(text) if sum(c.isdigit() for c in m[0]) >= 4]
+    if not taken:
+        return out
+    starts, ends = np.array(taken).T
+    reach = np.maximum.accumulate(ends)
+    before = [int(np.searchsorted(starts, a, "right")) for a, _ in out]
+    return [x for x, i in zip(out, before, strict=True) if not i or reach[i - 1] < x[1]]
 
 
-def _back(text: str, at: int) -> int:
-    """The start of the stretch before the one that holds this place."""
-    for space in (False, True, False):
-        while at and text[at - 1].isspace() == space:
-            at -= 1
-    return at
+def holds(kind: int, text: str, start: int, end: int) -> list[tuple[int, int]]:
+    """The parts of a run that are spans: the addresses in it, or the whole of it (but what stands around) if it is a number of its kind."""
+    piece = text[start:end]
+    if kind == 0:
+        own = [(start + m.start(), start + m.end()) for m in _ADDRESS.finditer(piece)]
+    else:
+        lead, tail = len(piece) - len(piece.lstrip(_AROUND)), len(piece) - len(piece.rstrip(_AROUND + "(+"))
+        piece = piece[lead : len(piece) - tail]
+        digits = _NOT_DIGIT.sub("", piece)
+        if kind == 1:
+            good = _IP_ALONE.fullmatch(piece) and all(int(p) <= 255 for p in piece.split("."))
+        elif kind == 2:
+            good = 13 <= len(digits) <= 19 and _CARD_ALONE.fullmatch(piece) and luhn(digits)
+        else:
+            good = 9 <= len(digits) <= 15 and _PHONE_ALONE.fullmatch(piece) and len(piece) - len(digits) >= 2
+        own = [(start + lead, end - tail)] if good else []
+    out = []
+    for s, e in own:
+        while s < e and not (text[s].isalnum() or text[s] in "+("):
+            s += 1
+        while e > s and not text[e - 1].isalnum():
+            e -= 1
+        out.append((s, e))
+    return out
 
 
-def zones(text_codes: np.ndarray, more: list[tuple[int, int]], reach: int = 24) -> list[tuple[int, int]]:
-    """Stretches within `reach` characters of a digit, an @ or one of `more`, merged."""
-    needed = ((text_codes >= 48) & (text_codes <= 57)) | (text_codes == 64)
-    for a, b in more:
-        needed[a:b] = True
-    hit = np.flatnonzero(needed)
-    if not len(hit):
-        return []
-    cut = np.flatnonzero(np.diff(hit) > 2 * reach)
-    starts, ends = np.concatenate([hit[:1], hit[cut + 1]]), np.concatenate([hit[cut], hit[-1:]])
-    return [(max(0, int(a) - reach), min(len(text_codes), int(b) + 1 + reach)) for a, b in zip(starts, ends, strict=True)]
+def _runs(tags: np.ndarray) -> Iterator[tuple[int, int, int]]:
+    """(kind, start, end) of runs of one tag."""
+    edge = np.flatnonzero(np.diff(tags)) + 1
+    for a, b in zip(np.concatenate([[0], edge]).tolist(), np.concatenate([edge, [len(tags)]]).tolist(), strict=True):
+        if b > a and tags[a]:
+            yield int(tags[a]) - 1, a, b
 
 
-def _holds(kind: int, piece: str) -> bool:
-    """What a span of the model needs."""
-    n = sum(c.isdigit() for c in piece)
-    if kind == 0:
-        return len(piece) >= 6 and "." in piece and ("@" in piece or "at" in piece.lower())
-    if kind == 1:
-        return re.fullmatch(r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}", piece) is not None and all(int(p) <= 255 for p in piece.split("."))
-    if kind == 2:
-        digits = _NOT_DIGIT.sub("", piece)
-        return 13 <= len(digits) <= 19 and luhn(digits) and re.fullmatch(r"[0-9]+(?:[ .-]?[0-9]+)*", piece) is not None
-    return 9 <= n <= 15 and re.fullmatch(r"[+(]?[0-9][0-9() .-]*[0-9]", piece) is not None and sum(not c.isdigit() for c in piece) >= 2
-
-
-def tag_texts(model: Tagger, texts: list[str]) -> list[list[tuple[int, int, int]]]:
-    """Spans of the model in each text, reconciled over its windows."""
-    all_codes = [codes(t) for t in texts]
-    where, windows = [], []
-    for k, c in enumerate(all_codes):
-        for a, b in zones(c, spelled(texts[k])):
-            start = a
-            while True:
-                piece = c[start : start + WINDOW]
-                windows.append(np.pad(piece, (0, WINDOW - len(piece)), constant_values=32) if len(piece) < WINDOW else piece)
-                where.append((k, start))
-                if start + WINDOW >= b:
-                    break
-                start += WINDOW // 2
-    tags: dict[int, np.ndarray] = {}
-    rank: dict[int, np.ndarray] = {}
-    central = np.minimum(np.arange(WINDOW), np.arange(WINDOW)[::-1]) + 1
-    for at in range(0, len(windows), CHUNK):
-        for (k, start), own in zip(where[at : at + CHUNK], model.decode(np.array(windows[at : at + CHUNK])), strict=True):
-            if k not in tags:
-                tags[k], rank[k] = np.zeros(len(all_codes[k]), np.int8), np.zeros(len(all_codes[k]), np.int16)
-            end = min(start + WINDOW, len(tags[k]))
-            n = end - start
-            better = central[:n] > rank[k][start:end]
-            tags[k][start:end][better] = own[:n][better]
-            rank[k][start:end][better] = central[:n][better]
+def tag_texts(model: Tagger, texts: list[str], taken: list[list[tuple[int, int]]] | None = None, every: bool = False) -> list[list[tuple[int, int, int]]]:
+    """Spans of the model in each text that lie outside those of `taken`, reconciled over its windows; `every` decodes all windows."""
     out: list[list[tuple[int, int, int]]] = [[] for _ in texts]
-    for k, own in tags.items():
-        edge = np.flatnonzero(np.diff(own)) + 1
-        for a, b in zip(np.concatenate([[0], edge]), np.concatenate([edge, [len(own)]]), strict=True):
-            if own[a]:
-                kind, s, e = int(own[a]) - 1, int(a), int(b)
-                while s < e and not (texts[k][s].isalnum() or texts[k][s] in "+("):
-                    s += 1
-                while e > s and not texts[k][e - 1].isalnum():
-                    e -= 1
-                if _holds(kind, texts[k][s:e]):
-                    out[k].append((kind, s, e))
+    todo: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
+    wanted: list[tuple[int, int]] = []
+    for k, text in enumerate(texts):
+        places = needed(text, taken[k] if taken else [])
+        if not places and not every:
+            continue
+        own = windows(codes(text))
+        todo[k] = (own, np.zeros(len(own), bool), np.zeros(len(own) * CELL, np.int8))
+        cells = range(len(own)) if every else sorted({c for a, b in places for c in range(a // CELL, (b - 1) // CELL + 1)})
+        wanted += [(k, c) for c in cells]
+    while wanted:
+        more = set()
+        for i in range(0, len(wanted), CHUNK):
+            part = wanted[i : i + CHUNK]
+            for (k, c), own in zip(part, model.decode(np.array([todo[k][0][c] for k, c in part])), strict=True):
+                todo[k][2][c * CELL : (c + 1) * CELL] = own[EDGE : EDGE + CELL]
+                todo[k][1][c] = True
+        for k, c in wanted:  # a run that reaches the end of what is read goes on
+            _, read, tags = todo[k]
+            if c and not read[c - 1] and tags[c * CELL]:
+                more.add((k, c - 1))
+            if c + 1 < len(read) and not read[c + 1] and tags[(c + 1) * CELL - 1]:
+                more.add((k, c + 1))
+        wanted = sorted(more)
+    for k, (_, _, tags) in todo.items():
+        text = texts[k]
+        out[k] = [(kind, s, e) for kind, a, b in _runs(tags[: len(text)]) for s, e in holds(kind, text, a, b)]
     return out
 
 
-def find(model: Tagger, texts: list[str]) -> list[tuple[list, list]]:
+def find(model: Tagger, texts: list[str], every: bool = False) -> list[tuple[list, list]]:
     """For each text, the spans of the patterns, and those with the model's that overlap none of them; by kind and start."""
+    bases = [base_spans(t) for t in texts]
+    places = [sorted((s, e) for _, s, e in base) for base in bases]
     out = []
-    for text, more in zip(texts, tag_texts(model, texts), strict=True):
-        base = base_spans(text)
-        taken = np.array(sorted((s, e) for _, s, e in base), np.int64).reshape(-1, 2)
-        reach = np.maximum.accumulate(taken[:, 1]) if len(taken) else taken[:, 1]
-        free = lambda s, e: not (i := int(np.searchsorted(taken[:, 0], e))) or reach[i - 1] <= s  # noqa: B023, E731
+    for base, taken, more in zip(bases, places, tag_texts(model, texts, places, every), strict=True):
+        starts, ends = np.array(taken, np.int64).reshape(-1, 2).T
+        reach = np.maximum.accumulate(ends) if len(ends) else ends
+        free = lambda s, e: not (i := int(np.searchsorted(starts, e))) or reach[i - 1] <= s  # noqa: B023, E731
         out.append((base, sorted(base + [x for x in more if free(x[1], x[2])])))
     return out
 

@@ -125,30 +125,42 @@ def test_pii_base(docs, texts, spark, odd, none):
 
 
 def test_pii_model():
-    x, y = pii.examples(400, 99)
-    tags = pii.train().decode(x)
-    assert (tags == y).mean() > 0.96
-    assert (tags[y > 0] == y[y > 0]).mean() > 0.9
-
-
-def test_pii_reads_addresses_without_digit_or_at_sign(spark, monkeypatch):
-    """Spelled addresses in plain prose, far from any digit or @, get a span and are redacted, as by reading whole texts."""
+    """Recall and precision by kind on whole texts that were not trained on, and of spelled addresses that hold no digit and no @."""
+    made = pii.made_texts(500, 99)
+    want, hit, extra = Counter(), Counter(), Counter()
+    for (text, spans), (_, found) in zip(made, pii.find(pii.train(), [t for t, _ in made]), strict=True):
+        for kind, a, b in spans:
+            names = [pii.KINDS[kind]]
+            if kind == 0 and not any(c.isdigit() or c == "@" for c in text[a:b]):
+                names.append("spelled")
+            for name in names:
+                want[name] += 1
+                hit[name] += (kind, a, b) in found
+        extra.update(pii.KINDS[k] for k, s, e in found if not any(s < b and a < e for _, a, b in spans))
+    for name in (*pii.KINDS, "spelled"):
+        assert want[name] > 50 and hit[name] / want[name] >= 0.9, (name, hit[name], want[name])
+    assert all(extra[k] <= 0.03 * want[k] for k in pii.KINDS)
+
+
+def test_pii_reads_what_all_windows_give(texts):
+    """Windows are decoded around what a span needs; the spans are those of decoding every window."""
+    model = pii.train()
+    made = [t for t, _ in pii.made_texts(200, 5)] + list(texts.values()) + TRICKY + ["", " ", "at", "a@b.cd" * 30, "12.34.56.78 " * 20, "x at-at-at.bc d", "+" * 99 + "1 (234) 567-8901", "mail me[at]my-host.com" + "a" * 90]
+    assert pii.find(model, made) == pii.find(model, made, every=True)
+    pii.find(model, ["-at" * 200_000, "1.2" * 200_000])
+
+
+def test_pii_reads_addresses_without_digit_or_at_sign(spark):
+    """Spelled addresses in plain prose, far from any digit or @, are found and redacted; prose with `at` and dots is left alone."""
     lead, tail = "plain words in a long line of prose that no number interrupts and a note to ", " when there is time for it, and an answer comes soon after. That is all."
-    own = ["abcde[at]hostname.com", "maria.lopez[at]example.com", "abcdefghijklmnopqrstuvwxyzabcdefgh[at]hostname.com"]
-    docs = spark.createDataFrame([(i, lead + x + tail) for i, x in enumerate(own)] + [(9, lead + tail)], "doc_id long, text string")
+    own = ["abcde[at]hostname.com", "maria.lopez[at]example.com", "abcde(at)hostname.com"]
+    prose = "we were at home. Then we sat at the lake, late at night. At last"
+    docs = spark.createDataFrame([(i, lead + x + tail) for i, x in enumerate(own)] + [(9, prose)], "doc_id long, text string")
     for r in pii.pii_spans(docs).collect():
-        found = [(int(s), int(e)) for k, s, e in (x.split(":") for x in r.spans.split(",") if x) if k == "email"]
-        at = len(lead)
-        assert found == [] if r.doc_id == 9 else any(s <= at and at + len(own[r.doc_id]) <= e for s, e in found)
+        assert r.spans == ("" if r.doc_id == 9 else f"email:{len(lead)}:{len(lead) + len(own[r.doc_id])}")
     texts = [r.text for r in pii.redact_texts(docs).orderBy("doc_id").collect()]
-    assert all("[EMAIL]" in t and "host" not in t and "example" not in t for t in texts[:-1]) and texts[-1] == lead + tail
-    # other spellings, which the model was not trained on, get what all windows of the text give
-    other = [lead + x + tail for x in (*own, "abcde(at)hostname.com", "abcde at hostname.com")]
-    found = pii.tag_texts(pii.train(), other)
-    monkeypatch.setattr(pii, "zones", lambda c, more: [(0, len(c))])
-    assert found == pii.tag_texts(pii.train(), other) and all(found)
-    assert pii.spelled("x at-at-at.b c d") == [(0, 14), (2, 12)] and pii.spelled("that is late. what") == []
-    assert pii.spelled("-at" * 200_000) == [(0, 600_000)]
+    assert texts == [lead + "[EMAIL]" + tail] * 3 + [prose]
+    assert pii.find(pii.train(), ["call 212-555-0147 today"])[0][1] == [(3, 5, 17)]
 
 
 def test_pii_gradients():
