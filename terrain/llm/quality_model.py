@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, settle
+from .common import BROADCAST_ROWS, settle, written
 from .quality_rules import measures
 
 FEATURES = ("log_words", "word_size", "symbols", "symbol_chars", "dup_lines", "repeats", "capitals", "shouts", "variety")
@@ -144,25 +144,21 @@ def _probability(c: Column) -> Column:
     return 1 / (1 + F.exp(-c))
 
 
-def _scored(docs: DataFrame, labels: DataFrame, host: Column, path: Column, id_col: str, text_col: str, sample: int) -> tuple[DataFrame, Evidence]:
-    measured = settle(measures(docs, id_col, text_col, host=host, path=path))
-    model = train(measured, labels, sample)
-    return measured.select("doc_id", "host", "path", model.column().alias("evidence")), model
-
-
 def quality_classifier(docs: DataFrame, labels: DataFrame, host: Column, path: Column, threshold: float = 0.5, trust: float = 0.5, id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE) -> DataFrame:
     """A row per document: doc_id, host, path, evidence, host_rate, path_rate, score and kept."""
-    rows, _ = _scored(docs, labels, host, path, id_col, text_col, sample)
-    sites = settle(site_rates(rows.withColumn("p", _probability(F.col("evidence")))))
-    rated = join_sites(rows, sites).withColumn("score", _probability(combined(trust)))
+    measured = settle(measures(docs, id_col, text_col, host=host, path=path))
+    rows = measured.select("doc_id", "host", "path", train(measured, labels, sample).column().alias("evidence"))
+    rates = settle(site_rates(rows.withColumn("p", _probability(F.col("evidence")))))
+    rated = join_sites(rows, rates).withColumn("score", _probability(combined(trust)))
     return rated.select("doc_id", "host", "path", "evidence", "host_rate", "path_rate", "score", (F.col("score") >= threshold).alias("kept"))
 
 
 def good_documents(docs: DataFrame, labels: DataFrame, host: Column, path: Column, threshold: float = 0.5, trust: float = 0.5, id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE) -> DataFrame:
-    """The rows of docs that the classifier keeps, with all their columns. Texts stay where they are: they are measured again instead of shuffled."""
-    rows, model = _scored(docs, labels, host, path, id_col, text_col, sample)
-    sites = settle(site_rates(rows.withColumn("p", _probability(F.col("evidence")))))
+    """The rows of docs that the classifier keeps, with all their columns. Rows are written once beside their counts, so texts are
+    measured once and never shuffled; what trains and rates reads the counts alone."""
     held = {f"_c{i}": docs[c] for i, c in enumerate(docs.columns)}
-    again = measures(docs, id_col, text_col, host=host, path=path, **held).withColumn("evidence", model.column())
-    kept = join_sites(again, sites).where(_probability(combined(trust)) >= threshold)
+    measured = written(measures(docs, id_col, text_col, host=host, path=path, **held))
+    evidence = train(measured, labels, sample).column()
+    rates = settle(site_rates(measured.select("host", "path", _probability(evidence).alias("p"))))
+    kept = join_sites(measured.withColumn("evidence", evidence), rates).where(_probability(combined(trust)) >= threshold)
     return kept.select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(docs.columns)])
