@@ -60,7 +60,8 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_dedup(read(spark, sf_dir, "documents"))
+    """With what is left of each text."""
+    return suffix_dedup(read(spark, sf_dir, "documents"), full=True).drop("kept")
 
 
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,18 +1,21 @@
 """Removal of bytes in strings of `LENGTH` bytes that also start anywhere else in the corpus.
 
 1. Anchors: of every string of LENGTH bytes, one place inside it is named by its content alone (`anchors`), so repeats meet at
-   anchors of one hash. Anchors found once are done with; so are those whose whole context (as far as a string of LENGTH
-   bytes around them can reach) occurs twice, which is repeated as a whole. That settles copies and the inside of passages.
-2. What is left are contexts at edges of repeats and in near copies. The contexts of a hash meet in one task, in shards; of
-   each shard the Burrows-Wheeler transforms of what follows the anchors and, read backwards, of what precedes them are
-   built, and the shards' transforms are merged by refining their interleave (`bwt`), without sorting suffixes again.
-   Common prefixes of neighbours give the repeated intervals at every depth; a string that starts l bytes before its
-   anchor is repeated if another context shares both the interval of depth l before the anchor and the one of the rest after it.
-3. Strings are united to runs a document, and texts are cut.
+   anchors of one hash. Anchors whose hash is found once are done with.
+2. Occurrences of a hash with the same context (as far as a string of LENGTH bytes around the anchor can reach) are one
+   context with a count, summed before they are shuffled; so copies and the insides of passages cost one row, however many they are.
+3. The contexts of a hash meet in one task, in shards. Of each shard the Burrows-Wheeler transforms of what follows the
+   anchors and, read backwards, of what precedes them are built, and the shards' transforms are merged by refining their
+   interleave (`bwt`), without sorting suffixes again. The refinement also gives what neighbours share, and with it the
+   repeated intervals of every depth: a string that starts l bytes before its anchor is repeated if contexts that share both the
+   interval of depth l before the anchor and the one of the rest after it count two occurrences or more.
+   A hash of more than `HOT` contexts isn't taken in one task: its contexts' strings are named and counted by partial sums.
+4. What is found goes back to all occurrences of its context by a join whose hot keys Spark can split; strings are united to runs a
+   document, and texts are cut.
 
 Strings are judged on the input; hash equality of 64 bits stands for equality of an anchor's 256 bytes and of whole
 contexts. Texts are shuffled only where the list of documents in question is too long to broadcast. Memory of a task:
-the contexts of its hashes, each one once.
+some shards and `HOT` contexts of 288 bytes at most.
 
 Defined results: a null or empty text loses nothing; ids may be null or repeated (rows alike in id and text are
 occurrences each, and get equal results); other columns are ignored; an empty table gives an empty result.
@@ -29,17 +32,21 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import Anchored
-from .bwt import Transform, classes, common_prefixes, merge_all
-from .common import BROADCAST_ROWS, settle, sized, text_of, written
-from .hashing import Powers, chunks, signed
+from .bwt import Transform, merge_all
+from .common import BROADCAST_ROWS, discard, settle, sized, text_of, written
+from .hashing import Powers, chunks, mix, running, signed
 
 LENGTH, ANCHOR = 400, 256
 REACH = LENGTH - ANCHOR  # how far a string can stand out of its anchor on either side
 SHARD = 8_192
+#: Contexts of one hash that are taken in one task.
+HOT = 4 * SHARD
+#: What fills a context up beyond its text: a byte that no text has.
+FILL = 255
 
 
 def _anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Texts (doc_id, name, text) to their anchors with names of what is before and after."""
+    """Texts (doc_id, name, text) to their anchors (hash f, place) with names l and r of what is before and after."""
     powers = Powers()
     for batch in batches:
         for row, data, offsets in chunks(batch.column(2)):
@@ -50,106 +57,57 @@ def _anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             low, high = np.maximum(begin, a.at - REACH), np.minimum(end, a.at + LENGTH)
             rows = pa.array(a.doc + row)
             yield pa.record_batch(
-                [pa.array(signed(a.hash)), batch.column(0).take(rows), batch.column(1).take(rows), pa.array(a.pos.astype(np.int32)), pa.array((high - a.at - ANCHOR).astype(np.int32)), pa.array(signed(a.name(low, a.at))), pa.array(signed(a.name(a.at + ANCHOR, high)))],
-                names=["f", "doc_id", "name", "pos", "after", "l", "r"],
+                [pa.array(signed(a.hash)), pa.array(signed(a.name(low, a.at))), pa.array(signed(a.name(a.at + ANCHOR, high))), batch.column(0).take(rows), batch.column(1).take(rows), pa.array(a.pos.astype(np.int32))],
+                names=["f", "l", "r", "doc_id", "name", "pos"],
             )
 
 
-def _judged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Anchors in order of (f, l, r) to: state 0, repeated with its context (start, end of what is); 1, an open context; 2, a
-    context that is repeated and stands for its kind among open ones. Anchors found once are dropped."""
-    held: pa.Table | None = None
-
-    def judge(table: pa.Table, last: bool) -> tuple[pa.RecordBatch, pa.Table]:
-        f, l, r = (table.column(c).to_numpy() for c in ("f", "l", "r"))
-        n = len(f)
-        same_f = f[1:] == f[:-1]
-        same = same_f & (l[1:] == l[:-1]) & (r[1:] == r[:-1])
-        edge = np.zeros(1, bool)
-        f_before, f_after = np.concatenate([edge, same_f]), np.concatenate([same_f, edge])
-        c_before, c_after = np.concatenate([edge, same]), np.concatenate([same, edge])
-        twice = c_before | c_after
-        # the first of a kind after another kind, and the last before another kind
-        stands = twice & ((f_before & ~c_before) | (f_after & ~c_after))
-        # the first row was judged with the batch before, the last one will be with the next
-        use = np.ones(n, bool)
-        use[0], use[-1] = judge.first, last
-        pos, after = table.column("pos").to_numpy(), table.column("after").to_numpy()
-        before = np.minimum(pos, REACH)
-        whole = twice & (before + after >= REACH)
-        pick0 = np.flatnonzero(use & whole)
-        pick1 = np.flatnonzero(use & ~twice & (f_before | f_after))
-        pick2 = np.flatnonzero(use & stands)
-        pick = np.concatenate([pick0, pick1, pick2])
-        state = np.repeat([0, 1, 2], [len(pick0), len(pick1), len(pick2)])
-        judge.first = False
-        index = pa.array(pick)
-        out = pa.record_batch(
-            [table.column("f").take(index).combine_chunks(), table.column("doc_id").take(index).combine_chunks(), table.column("name").take(index).combine_chunks(), pa.array(pos[pick]), pa.array(state.astype(np.int32)), pa.array((pos - before)[pick].astype(np.int32)), pa.array((pos + ANCHOR + after)[pick].astype(np.int32))],
-            names=["f", "doc_id", "name", "pos", "state", "start", "end"],
-        )
-        return out, table.slice(max(0, n - 2))
-
-    judge.first = True
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        table = pa.Table.from_batches([batch])
-        table = pa.concat_tables([held, table]) if held is not None else table
-        if table.num_rows < 2:
-            held = table
-            continue
-        out, held = judge(table, False)
-        yield out
-    if held is not None:
-        yield judge(held, True)[0]
+def _binary(rows: np.ndarray) -> pa.Array:
+    n, width = rows.shape
+    return pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(np.arange(n + 1, dtype=np.int32) * np.int32(width)), pa.py_buffer(np.ascontiguousarray(rows))])
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (doc_id, name, text, wanted list of f, pos, state) to (f, doc_id, name, pos, state, before, after): bytes around
-    each anchor, read away from it and filled up with a byte that no text has."""
-    fill = b"\xff" * REACH
-    for whole in batches:
-        for at in range(0, whole.num_rows, 200):
-            batch = whole.slice(at, 200)
-            rows, number = [], []
-            for i, (text, wanted) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
-                data = text.encode("utf-8", "surrogatepass")
-                for w in wanted:
-                    p = w["pos"]
-                    rows.append((w["f"], p, w["state"], (data[max(0, p - REACH) : p][::-1] + fill)[:REACH], (data[p + ANCHOR : p + LENGTH] + fill)[:REACH]))
-                    number.append(i)
-            index = pa.array(number, pa.int64())
-            f, pos, state, before, after = zip(*rows, strict=True) if rows else ([],) * 5
-            yield pa.record_batch([pa.array(f, pa.int64()), batch.column(0).take(index), batch.column(1).take(index), pa.array(pos, pa.int32()), pa.array(state, pa.int32()), pa.array(before, pa.binary()), pa.array(after, pa.binary())], names=["f", "doc_id", "name", "pos", "state", "before", "after"])
-
-
-def _bytes(column: pa.Array, width: int) -> np.ndarray:
+    """Texts (text, wanted list of f, l, r, n, pos) to rows (f, l, r, n, before, after): bytes around each anchor, read away from it."""
+    away = np.arange(REACH)
+    for batch in batches:
+        for row, data, offsets in chunks(batch.column(0)):
+            lists = batch.column(1).slice(row, len(offsets) - 1)
+            doc = np.repeat(np.arange(len(lists)), lists.value_lengths().to_numpy(zero_copy_only=False))
+            f, left, right, n, pos = lists.flatten().flatten()
+            at = offsets[doc] + pos.to_numpy(zero_copy_only=False)
+            for i in range(0, len(at), 10_000):
+                here, own = at[i : i + 10_000, None], doc[i : i + 10_000]
+                back, on = here - 1 - away, here + ANCHOR + away
+                before = np.where(back >= offsets[own, None], data[np.maximum(back, 0)], FILL).astype(np.uint8)
+                after = np.where(on < offsets[own + 1, None], data[np.minimum(on, len(data) - 1)], FILL).astype(np.uint8)
+                yield pa.record_batch([*(c.slice(i, len(own)) for c in (f, left, right, n)), _binary(before), _binary(after)], names=["f", "l", "r", "n", "before", "after"])
+
+
+def _bytes(column: pa.ChunkedArray, width: int) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, width)
 
 
-def repeated_reach(f: np.ndarray, before: np.ndarray, after: np.ndarray, shard: int = SHARD) -> tuple[np.ndarray, np.ndarray]:
-    """Of contexts (hash; bytes before, read backwards; bytes after), the largest and smallest l such that the string that
-    starts l bytes before the anchor is that of another context as well; -1 where there is none."""
+def repeated_reach(f: np.ndarray, count: np.ndarray, before: np.ndarray, after: np.ndarray, shard: int = SHARD) -> tuple[np.ndarray, np.ndarray]:
+    """Of contexts (hash; occurrences; bytes before, read backwards; bytes after), the largest and smallest l such that the string
+    that starts l bytes before the anchor occurs twice or more; -1 where there is none."""
     n = len(f)
     top, low = np.full(n, -1), np.full(n, -1)
     if not n:
         return top, low
     name = f.astype(">u8").view(np.uint8).reshape(n, 8)
-    depth_of = []
+    sides = []
     for side in (before, after):
         strings = np.concatenate([name, side], 1)
-        parts = [Transform.of(strings[i : i + shard], np.arange(i, min(n, i + shard))) for i in range(0, n, shard)]
-        merged = merge_all(parts)
-        depth_of.append((merged.order, common_prefixes(strings, merged.order)))
-    has_before, has_after = (before != 255).sum(1), (after != 255).sum(1)
+        sides.append(merge_all([Transform.of(strings[i : i + shard], np.arange(i, min(n, i + shard))) for i in range(0, n, shard)]))
+    has_before, has_after = (before != FILL).sum(1), (after != FILL).sum(1)
     for k in range(REACH + 1):
-        key = classes(*depth_of[0], 8 + k) * np.int64(n + 1) + classes(*depth_of[1], 8 + REACH - k)
+        key = sides[0].classes(8 + k) * np.int64(n + 1) + sides[1].classes(8 + REACH - k)
         order = np.argsort(key, kind="stable")
-        same = np.zeros(n, bool)
-        alike = key[order[1:]] == key[order[:-1]]
-        same[order[1:][alike]] = True
-        same[order[:-1][alike]] = True
+        fresh = np.concatenate([[True], key[order[1:]] != key[order[:-1]]])
+        many = np.add.reduceat(count[order], np.flatnonzero(fresh)) > 1
+        same = np.empty(n, bool)
+        same[order] = many[np.cumsum(fresh) - 1]
         same &= (has_before >= k) & (has_after >= REACH - k)
         top[same] = k
         low[same & (low < 0)] = k
@@ -157,16 +115,16 @@ def repeated_reach(f: np.ndarray, before: np.ndarray, after: np.ndarray, shard:
 
 
 def _merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Contexts in order of f to the runs (doc_id, name, start, end) of open ones; hashes are taken together up to some shards."""
+    """Contexts in order of f to (f, l, r, top, low) of those with a repeated string; hashes are taken together up to some shards."""
     waiting: list[pa.Table] = []
     size = 0
 
     def flush(table: pa.Table) -> pa.RecordBatch:
         f = table.column("f").to_numpy().view(np.uint64)
-        top, low = repeated_reach(f, _bytes(table.column("before").combine_chunks(), REACH), _bytes(table.column("after").combine_chunks(), REACH))
-        found = np.flatnonzero((top >= 0) & (table.column("state").to_numpy() == 1))
-        pos, index = table.column("pos").to_numpy()[found], pa.array(found)
-        return pa.record_batch([table.column("doc_id").take(index).combine_chunks(), table.column("name").take(index).combine_chunks(), pa.array((pos - top[found]).astype(np.int32)), pa.array((pos - low[found] + LENGTH).astype(np.int32))], names=["doc_id", "name", "start", "end"])
+        top, low = repeated_reach(f, table.column("n").to_numpy(), _bytes(table.column("before"), REACH), _bytes(table.column("after"), REACH), SHARD)
+        found = np.flatnonzero(top >= 0)
+        index = pa.array(found)
+        return pa.record_batch([*(table.column(c).take(index).combine_chunks() for c in ("f", "l", "r")), pa.array(top[found].astype(np.int32)), pa.array(low[found].astype(np.int32))], names=["f", "l", "r", "top", "low"])
 
     for batch in batches:
         if not batch.num_rows:
@@ -184,13 +142,36 @@ def _merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield flush(pa.concat_tables(waiting))
 
 
-def _cut(spans_at: int):
+def _strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Contexts to a row (f, l, r, n, k, string) for each string of theirs: how far before the anchor it starts, and its name."""
+    powers, ks = Powers(), np.arange(REACH + 1)
+    for whole in batches:
+        for i in range(0, whole.num_rows, 1_000):
+            batch = whole.slice(i, 1_000)
+            n = batch.num_rows
+            before, after = (_bytes(batch.column(c), REACH) for c in (4, 5))
+            f = batch.column(0).to_numpy().view(np.uint64)
+            # a string's name: its anchor's hash and the names of what it has on either side
+            parts = []
+            for side in (before, after):
+                sums, (_, down) = running(side.ravel(), powers), powers.get(side.size + 1)
+                start = np.arange(n)[:, None] * REACH
+                parts.append(mix((sums[start + ks] - sums[start]) * down[start] + ks.astype(np.uint64)))
+            name = mix(mix(parts[0] + f[:, None]) ^ parts[1][:, ::-1])
+            good = ((before != FILL).sum(1)[:, None] >= ks) & ((after != FILL).sum(1)[:, None] >= REACH - ks)
+            row, k = np.nonzero(good)
+            index = pa.array(row)
+            yield pa.record_batch([*(batch.column(c).take(index) for c in range(4)), pa.array(k.astype(np.int32)), pa.array(signed(name[good]))], names=["f", "l", "r", "n", "k", "string"])
+
+
+def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows (doc_id, text, runs) to what is left of each text."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "text"]
+    for whole in batches:
+        for i in range(0, whole.num_rows, 1_000):
+            batch = whole.slice(i, 1_000)
             n_bytes, n_removed, n_spans, digest, kept = [], [], [], [], []
-            for text, spans in zip(batch.column(1).to_pylist(), batch.column(spans_at).to_pylist(), strict=True):
+            for text, spans in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 data, parts, at, removed, count = text.encode("utf-8", "surrogatepass"), [], 0, 0, 0
                 end = -1
                 for s, e in sorted((x["start"], x["end"]) for x in spans or ()):
@@ -207,9 +188,9 @@ def _cut(spans_at: int):
                 n_spans.append(count)
                 digest.append(hashlib.sha256(left).hexdigest())
                 kept.append(left)
-            yield pa.record_batch([batch.column(0), pa.array(n_bytes, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(digest, pa.string()), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
-
-    return run
+            counts = [pa.array(x, pa.int64()) for x in (n_bytes, n_removed, n_spans)]
+            own = pa.array([x.decode("utf-8", "replace") for x in kept], pa.string())
+            yield pa.record_batch([batch.column(0), *counts, pa.array(digest, pa.string()), pa.array(kept, pa.binary()), own], names=names)
 
 
 def _united(runs: Column) -> Column:
@@ -226,24 +207,40 @@ def _united(runs: Column) -> Column:
     return F.aggregate(runs, start, step, lambda a: F.concat(a["out"], F.filter(F.array(a["last"]), lambda x: x.isNotNull())))
 
 
+def _reach_of_hot(contexts: DataFrame) -> DataFrame:
+    """(f, l, r, top, low) by counting every string of the contexts by its name; no task gathers a hash or a string."""
+    rows = written(contexts.mapInArrow(_strings, "f long, l long, r long, n long, k int, string long"))
+    often = settle(rows.groupBy("string").agg(F.sum("n").alias("many")).where("many > 1").select("string"))
+    return rows.join(sized(often), "string", "left_semi").groupBy("f", "l", "r").agg(F.max("k").alias("top"), F.min("k").alias("low"))
+
+
 def repeated_runs(docs: DataFrame) -> DataFrame:
     """Of rows (doc_id, name, text): doc_id, name, start, end (bytes) of strings of LENGTH bytes that start elsewhere too; runs may overlap."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    found = docs.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchors, f"f long, doc_id {kind}, name long, pos int, after int, l long, r long")
-    sorted_ = found.repartition("f").sortWithinPartitions("f", "l", "r")
-    judged = written(sorted_.mapInArrow(_judged, f"f long, doc_id {kind}, name long, pos int, state int, start int, end int"))
-    wanted = written(judged.where("state > 0").groupBy("doc_id", "name").agg(F.collect_list(F.struct("f", "pos", "state")).alias("wanted")))
+    found = written(docs.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchors, f"f long, l long, r long, doc_id {kind}, name long, pos int"))
+    often = settle(found.groupBy("f").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("f"))
+    places = written(found.join(sized(often), "f", "left_semi"))
+    discard(found)
+    kinds = written(places.groupBy("f", "l", "r").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "name", "pos")).alias("one")).select("f", "l", "r", "n", "one.*"))
+    # each context is read in one of its documents; only texts that are read are shuffled to their lists
+    wanted = written(kinds.groupBy("doc_id", "name").agg(F.collect_list(F.struct("f", "l", "r", "n", "pos")).alias("wanted")))
     side = wanted.select(F.col("doc_id").alias("_i"), F.col("name").alias("_n"), "wanted")
     on = F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n"))
-    # only texts with open contexts are shuffled to their lists
-    texts = docs.join(sized(side.select("_i", "_n")), on, "left_semi").join(side, on).select("doc_id", "name", "text", "wanted")
-    contexts = texts.mapInArrow(_contexts, f"f long, doc_id {kind}, name long, pos int, state int, before binary, after binary")
-    edges = contexts.repartition("f").sortWithinPartitions("f").mapInArrow(_merged, f"doc_id {kind}, name long, start int, end int")
-    return judged.where("state = 0").select("doc_id", "name", "start", "end").unionByName(edges)
+    texts = docs.join(sized(side.select("_i", "_n")), on, "left_semi").join(side, on).select("text", "wanted")
+    contexts = texts.mapInArrow(_contexts, "f long, l long, r long, n long, before binary, after binary")
+    hot = settle(kinds.groupBy("f").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > HOT).select("f"))
+    few = contexts if hot.isEmpty() else contexts.join(sized(hot), "f", "left_anti")
+    reach = few.repartition("f").sortWithinPartitions("f").mapInArrow(_merged, "f long, l long, r long, top int, low int")
+    if few is not contexts:
+        reach = reach.unionByName(_reach_of_hot(contexts.join(sized(hot), "f", "left_semi")))
+    # rows alike in id and text are read alike
+    reach = written(reach.distinct())
+    return places.join(reach, ["f", "l", "r"]).select("doc_id", "name", (F.col("pos") - F.col("top")).alias("start"), (F.col("pos") - F.col("low") + LENGTH).alias("end"))
 
 
 def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", full: bool = False) -> DataFrame:
-    """A row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256; with `full`, the bytes that are kept."""
+    """A row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256; with `full`, what is kept as bytes and as text (in which
+    U+FFFD stands for a character that a cut has parted)."""
     t = text_of(docs, text_col)
     rows = docs.select(docs[id_col].alias("doc_id"), F.xxhash64(t).alias("name"), t.alias("text"))
     grouped = settle(repeated_runs(rows).groupBy("doc_id", "name").agg(_united(F.array_sort(F.collect_set(F.struct("start", "end")))).alias("runs")))
@@ -252,5 +249,5 @@ def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     side = F.broadcast(side) if total <= BROADCAST_ROWS else side
     joined = rows.join(side, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("name") == F.col("_n")), "left").select("doc_id", "text", "runs")
     kind = docs.schema[id_col].dataType.simpleString()
-    out = joined.mapInArrow(_cut(2), f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
-    return out if full else out.drop("kept")
+    out = joined.mapInArrow(_cut, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, text string")
+    return out if full else out.drop("kept", "text")
