@@ -1,19 +1,20 @@
 """Similarity join of documents by the Jaccard similarity of their 5-word shingles, exact at the threshold.
 
 Grouped prefix join. All orders of shingles agree on one global order: sets of a similarity of t or more share a
-shingle among the first n - ceil(t n) + 1 of each. Documents that would fall into one group are those of equal sets (and so of
-equal prefixes and size): a class joins as its first document. Groups of equal prefixes but different sets are not
-formed; such documents meet in their buckets (the documents that hold one shingle in their prefixes) like any others.
-
-1. One pass over the texts names each document's set; a second one deals prefixes out by shingle. Classes that meet in a
-   bucket are streamed in order: the first is the bucket's head, and only buckets of two or more are kept.
-2. The order is by hash; shingles that many classes hold in their prefixes go to its end (and with them all shingles that
-   their holders share), so that a passage in a third of all documents makes no candidates. Any order is exact: this list
-   (at most `FREQUENT` entries, broadcast) only saves work.
-3. Every class is verified against two heads of its buckets, and linked classes are joined to components. Documents of a
-   bucket whose components still differ are bounded by what their prefixes share and compared with the other component's
-   documents, part by part. Thousands of near copies of one text thus cost a few comparisons each instead of all pairs,
-   and no link between components is lost.
+shingle among the first n - ceil(t n) + 1 of each. Documents of identical prefixes and size are one group, which is dealt out
+and filtered as one.
+
+1. One pass over the texts names each document's set and its prefix. The order is by hash; shingles that many documents hold in
+   their prefixes go to its end (and with them all shingles that their holders share), so that a passage in a third of all
+   documents makes no candidates. Any order is exact: this list (at most `FREQUENT` entries, broadcast) only saves work.
+2. Documents are collapsed to groups, by the size and the names of the final prefixes. Groups' prefixes are dealt out by shingle;
+   groups that meet in a bucket are streamed in order: the first is the bucket's head, and only buckets of two or more are kept.
+   Pairs of a group and its buckets' heads are filtered by their sizes and the places of the shared shingles.
+3. Pairs are expanded: every member of a group is verified against the first member of two heads of its buckets, and against the
+   first of its own group (members of equal sets once); linked documents are joined to components. Members of buckets whose
+   components still differ are bounded by what their prefixes share and compared with the other component's documents, part by
+   part. Thousands of near copies of one text thus cost a few comparisons each instead of all pairs, and no link between
+   components is lost.
 
 Sets are fetched for candidates alone. Defined results: words are runs of anything but ASCII white space after A-Z became
 a-z; fewer than 5 words make one shingle of all; a null or empty text has an empty set and links with nothing; rows of a null id
@@ -38,6 +39,8 @@ from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 HOT, FREQUENT = 48, 500_000
 #: Prefix shingles that a part of a component holds about when others are compared with it.
 PART = 200_000
+#: Sets that are sent to one part of a head, and parts that one list of a set's receivers names, about.
+SENT, LISTED = 250, 250
 #: How far around a frequent shingle of a text others are counted, too.
 NEAR = 24
 
@@ -114,33 +117,29 @@ def _around(width: int, frequent):
 
 
 def _reordered(width: int, percent: int, frequent):
-    """Texts to rows (token, doc_id, tag, pos) of their prefixes with frequent shingles last."""
+    """Texts to rows (doc_id, n, prefix) with frequent shingles last."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         powers, late = Powers(), frequent.value
         for batch in batches:
             for at, data, offsets in chunks(batch.column(1)):
                 h, first = distinct_sorted(*shingles(data, offsets, powers, width))
-                key, _ = _names(h, first)
                 n = np.diff(first)
                 size = _prefix(n, percent)
                 is_late = _in(late, h)
-                tokens = []
+                tokens = [np.zeros(0, np.uint64)]
                 for d in range(len(n)):
-                    a, b = first[d], first[d + 1]
-                    own, flag = h[a:b], is_late[a:b]
+                    own, flag = h[first[d] : first[d + 1]], is_late[first[d] : first[d + 1]]
                     tokens.append(np.concatenate([own[~flag], own[flag]])[: size[d]] if flag.any() else own[: size[d]])
-                owner = np.repeat(np.arange(len(n)), size)
-                pos = np.arange(len(owner)) - np.repeat(np.cumsum(size) - size, size)
-                tag = signed(((n.astype(np.uint64) << np.uint64(16)) | (key & np.uint64(0xFFFF))))
-                flat = np.concatenate(tokens) if tokens else np.zeros(0, np.uint64)
-                yield pa.record_batch([pa.array(signed(flat)), batch.column(0).slice(at, len(n)).take(pa.array(owner)), pa.array(tag[owner]), pa.array(pos.astype(np.int32))], names=["token", "doc_id", "tag", "pos"])
+                places = np.concatenate([[0], np.cumsum(size)]).astype(np.int32)
+                prefix = pa.ListArray.from_arrays(pa.array(places), pa.array(signed(np.concatenate(tokens))))
+                yield pa.record_batch([batch.column(0).slice(at, len(n)), pa.array(n), prefix], names=["doc_id", "n", "prefix"])
 
     return run
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (token, doc_id, tag, pos) in order of token and doc_id to those of buckets of two or more, each with the bucket's head."""
+    """Rows (token, doc_id, n, pos) in order of token and doc_id to those of buckets of two or more, each with the bucket's head."""
     token = key = head = None
     unwritten = False  # the head of the bucket that earlier batches end in has no second member so far
     for batch in batches:
@@ -175,7 +174,7 @@ def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if len(pick):
             yield pa.record_batch(
                 [pa.array(t[pick]), pa.array(own[0]), pa.array(own[1]), pa.array(own[2].astype(np.int32)), pa.array(heads[0][pick]), pa.array(heads[1][pick]), pa.array(heads[2][pick].astype(np.int32))],
-                names=["token", "doc_id", "tag", "pos", "head", "head_tag", "head_pos"],
+                names=["token", "doc_id", "n", "pos", "head", "head_n", "head_pos"],
             )
         last = begin[-1]
         if last >= 0:
@@ -312,23 +311,31 @@ class JaccardJoin:
         own = sized(ids.withColumnRenamed("doc_id", "_id"))
         return self.texts.join(own, F.col("doc_id") == F.col("_id"), "left_semi")
 
-    def buckets(self) -> DataFrame:
-        """Rows (token, doc_id, tag, pos) of prefixes in buckets of two or more, with the bucket's head."""
-        tag = (F.shiftleft("n", 16).bitwiseOR(F.col("key").bitwiseAND(F.lit(0xFFFF)))).alias("tag")
-        rows = self.prefixes.select(F.posexplode("prefix").alias("pos", "token"), "doc_id", tag).select("token", "doc_id", "tag", "pos")
-        hot = self._common(rows.select("token"))
-        if len(hot):
-            send = self.spark.sparkContext.broadcast
-            touched = settle(self._holders(hot))
-            hot = np.union1d(hot, self._common(self._texts(touched).mapInArrow(_around(self.width, send(hot)), "token long")))[:FREQUENT]
-            changed = settle(self._holders(hot))
-            again = self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "token long, doc_id long, tag long, pos int")
-            rows = rows.join(sized(changed), "doc_id", "left_anti").select("token", "doc_id", "tag", "pos").unionByName(again)
-        dealt = rows.repartition("token").sortWithinPartitions("token", "doc_id")
-        return written(dealt.mapInArrow(_buckets, "token long, doc_id long, tag long, pos int, head long, head_tag long, head_pos int"))
-
-    def _size(self, tag: str):
-        return F.shiftright(tag, 16)
+    def ranked(self) -> DataFrame:
+        """(doc_id, n, prefix) in the order that has frequent shingles last; of the copies of a set, one or some."""
+        own = self.prefixes.select("doc_id", "n", "prefix").where(F.size("prefix") > 0)
+        hot = self._common(own.select(F.explode("prefix").alias("token")))
+        if not len(hot):
+            return own
+        send = self.spark.sparkContext.broadcast
+        touched = settle(self._holders(hot))
+        hot = np.union1d(hot, self._common(self._texts(touched).mapInArrow(_around(self.width, send(hot)), "token long")))[:FREQUENT]
+        changed = settle(self._holders(hot))
+        again = written(self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "doc_id long, n long, prefix array<long>"))
+        return own.join(sized(changed), "doc_id", "left_anti").unionByName(again)
+
+    def grouped(self, ranked: DataFrame) -> DataFrame:
+        """(doc_id, head) of documents whose group (same size, same prefix) has a smaller first document."""
+        own = ranked.select("doc_id", "n", F.xxhash64("prefix").alias("p"), F.hash("prefix").alias("q"))
+        # settled, so that a large group is joined as a skewed key and not kept in one task
+        heads = settle(own.groupBy("n", "p", "q").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last")).where("head < last").drop("last"))
+        return settle(own.join(heads, ["n", "p", "q"]).where("doc_id <> head").select("doc_id", "head").distinct())
+
+    def buckets(self, ranked: DataFrame, members: DataFrame) -> DataFrame:
+        """Rows (token, doc_id, n, pos) of the prefixes of groups (by their first documents) in buckets of two or more, with the bucket's head."""
+        rows = ranked.join(sized(members.select("doc_id")), "doc_id", "left_anti").select("doc_id", "n", F.posexplode("prefix").alias("pos", "token"))
+        dealt = rows.select("token", "doc_id", "n", "pos").repartition("token").sortWithinPartitions("token", "doc_id")
+        return written(dealt.mapInArrow(_buckets, "token long, doc_id long, n long, pos int, head long, head_n long, head_pos int"))
 
     def _possible(self, a, b, pos_a, pos_b):
         """Sizes that allow the similarity, and places that leave enough after the first shingle shared."""
@@ -344,15 +351,18 @@ class JaccardJoin:
 
     def _verified(self, sends: DataFrame) -> DataFrame:
         """Of what is sent (doc_id, to: struct of node, part, role), the pairs (a, b) of one part whose whole sets are similar enough."""
-        sends = settle(sends.groupBy("doc_id").agg(F.collect_list("to").alias("to")).withColumnRenamed("doc_id", "_id"))
+        lists = settle(sends.groupBy("doc_id").agg(F.floor(F.count(F.lit(1)) / LISTED).cast("int").alias("lists")).where("lists > 0"))
+        part = F.pmod(F.xxhash64("to"), F.coalesce("lists", F.lit(0)) + 1).alias("list")
+        sends = sends.join(sized(lists), "doc_id", "left").groupBy("doc_id", part).agg(F.collect_list("to").alias("to"))
+        sends = settle(sends.select(F.col("doc_id").alias("_id"), "to"))
         sent = self.texts.join(sized(sends, 300_000), F.col("doc_id") == F.col("_id")).select("doc_id", "_t", "to")
         rows = sent.mapInArrow(_sent(self.width), "node long, part int, role int, doc_id long, members binary")
         found = rows.repartition("node", "part").sortWithinPartitions("node", "part", "role").mapInArrow(_compared(self.percent), "a long, b long")
         return found.where("a <> b").distinct()
 
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """Of settled pairs (a, b), those similar enough. b's set is sent to a's, in parts of a thousand or so where many go to one."""
-        parts = pairs.groupBy("a").agg(F.floor(F.count(F.lit(1)) / 1000).cast("int").alias("parts"))
+        """Of settled pairs (a, b), those similar enough. b's set is sent to a's, in parts where many go to one."""
+        parts = pairs.groupBy("a").agg(F.floor(F.count(F.lit(1)) / SENT).cast("int").alias("parts"))
         of = pairs.join(parts, "a").select(F.col("b").alias("doc_id"), _to(F.col("a"), F.pmod(F.xxhash64("b"), F.col("parts") + 1), 1))
         own = parts.select(F.col("a").alias("doc_id"), F.explode(F.sequence(F.lit(0), F.col("parts"))).alias("part")).select("doc_id", _to(F.col("doc_id"), F.col("part"), 0))
         return self._verified(of.unionByName(own))
@@ -379,24 +389,40 @@ class JaccardJoin:
         rows = sent.unionByName(held).repartition("node", "part").sortWithinPartitions("node", "part", "role")
         return self.verified(settle(rows.mapInArrow(_bounded(self.percent), "a long, b long").where("a <> b").distinct()))
 
-    def _open(self, rows: DataFrame, label: DataFrame) -> DataFrame:
-        """(token, doc_id, n, pos, component) of buckets with two components or more, an equal set once."""
-        known = rows.select("token", "doc_id", self._size("tag").alias("n"), "pos").join(label, F.col("doc_id") == F.col("node"), "left").select("token", "doc_id", "n", "pos", F.coalesce("component", "doc_id").alias("component"))
-        tokens = known.groupBy("token").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("token")
+    def _labelled(self, rows: DataFrame, label: DataFrame, of: str) -> DataFrame:
+        """rows with the component of the document in column `of`, itself where it has none."""
+        return rows.join(label, F.col(of) == F.col("node"), "left").select(*rows.columns, F.coalesce("component", of).alias("component"))
+
+    def _open(self, ranked: DataFrame, rows: DataFrame, members: DataFrame, label: DataFrame) -> DataFrame:
+        """(token, doc_id, n, pos, component) of members of the groups in buckets with two components or more, and of the members of
+        groups that themselves have two or more; an equal set once."""
+        everyone = settle(members.unionByName(members.select(F.col("head").alias("doc_id"), "head").distinct()))
+        spread = settle(self._labelled(everyone, label, "doc_id").groupBy("head").agg(F.min("component").alias("c0"), F.max("component").alias("c1")))
+        known = rows.select("token", F.col("doc_id").alias("head"), "n", "pos")
+        spans = self._labelled(known, label, "head").join(sized(spread), "head", "left").groupBy("token")
+        tokens = spans.agg(F.min(F.least("component", "c0")).alias("c0"), F.max(F.greatest("component", "c1")).alias("c1")).where("c0 <> c1").select("token")
+        torn = settle(spread.where("c0 <> c1").select(F.col("head").alias("doc_id")))
+        inside = ranked.join(sized(torn), "doc_id", "left_semi").select(F.col("doc_id").alias("head"), "n", F.posexplode("prefix").alias("pos", "token"))
+        heads = known.join(tokens, "token", "left_semi").unionByName(inside.select("token", "head", "n", "pos"))
+        each = heads.join(everyone, "head", "left").select("token", F.coalesce("doc_id", "head").alias("doc_id"), "n", "pos")
         ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
-        own = known.join(tokens, "token", "left_semi").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id"))
-        return written(own.groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component")))
+        each = self._labelled(each, label, "doc_id").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id"))
+        return written(each.groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component")))
 
     def components(self) -> DataFrame:
         """(node, component) of all documents that a link or an equal set ties to others."""
-        rows = self.buckets()
-        n, head_n = self._size("tag"), self._size("head_tag")
-        near = rows.where(F.col("doc_id") != F.col("head")).where(self._possible(n, head_n, F.col("pos"), F.col("head_pos")))
+        ranked = self.ranked()
+        members = self.grouped(ranked)
+        rows = self.buckets(ranked, members)
+        near = rows.where(F.col("doc_id") != F.col("head")).where(self._possible(F.col("n"), F.col("head_n"), F.col("pos"), F.col("head_pos")))
         heads = near.groupBy("doc_id").agg(F.min("head").alias("low"), F.max("head").alias("high"))
-        pairs = settle(self._reps(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b"))))
-        links = settle(self.verified(pairs).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
+        groups = settle(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b")))
+        own = members.select(F.col("head").alias("b"), F.col("doc_id").alias("member"))
+        expanded = groups.join(own, "b").select("a", F.col("member").alias("b"))
+        pairs = groups.unionByName(expanded).unionByName(own.select(F.col("b").alias("a"), F.col("member").alias("b")))
+        links = settle(self.verified(settle(self._reps(pairs))).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
         label = components(links)
-        open_rows = self._open(rows, label)
+        open_rows = self._open(ranked, rows, members, label)
         more = not open_rows.isEmpty()
         if more:
             links = links.union(self.left_over(open_rows))

@@ -57,7 +57,7 @@ def word_sets(rows):
     return out
 
 
-def brute_components(rows):
+def brute_components(rows, percent=80):
     sets = [(i, s) for i, many in word_sets(rows).items() for s in many if i is not None]
     parent = {i: i for i, _ in sets}
 
@@ -69,7 +69,7 @@ def brute_components(rows):
     for a, (i, x) in enumerate(sets):
         for j, y in sets[:a]:
             k = len(x & y)
-            if k and 100 * k >= 80 * (len(x) + len(y) - k):
+            if k and 100 * k >= percent * (len(x) + len(y) - k):
                 low, high = sorted((find(i), find(j)))
                 parent[high] = low
     return {i: find(i) for i in parent}
@@ -136,6 +136,34 @@ def test_join_of_repeated_ids_near_the_threshold(spark, monkeypatch, hot):
     check_join(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
 
 
+def test_join_inside_of_groups(spark, monkeypatch):
+    """Documents of equal prefixes and size, some linked with others of their group but not with its first."""
+    width = jaccard_join.Powers()
+    names = lambda t: jaccard_join.distinct_sorted(*jaccard_join.shingles(np.frombuffer(t.encode(), np.uint8), np.array([0, len(t)]), width))[0]
+    random.seed(4)
+    word = lambda: "".join(random.choice("abcdefgh") for _ in range(6))
+    groups = []
+    while len(groups) < 6:  # texts whose last words change nothing in the prefix, by trial
+        base = [word() for _ in range(14)]
+        size = 10
+        kept = {}
+        for _ in range(3000):
+            own = base[:-3] + [word() for _ in range(3)]
+            h = names(" ".join(own))
+            if len(h) == size:
+                kept.setdefault(tuple(h[:3]), []).append(" ".join(own))
+        groups += [v[:8] for v in kept.values() if len(v) > 5][:1]
+    rows = [t for g in groups for t in g] + [g[0] + " " + word() for g in groups] + [groups[0][2]] * 4 + [g[2].rsplit(" ", 1)[0] + " " + word() for g in groups for _ in range(3)]
+    df = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string").repartition(3)
+    join = jaccard_join.JaccardJoin(df)
+    assert join.grouped(join.ranked()).count() >= 6
+    for percent in (80, 60, 50):
+        sets = word_sets(enumerate(rows))
+        label = brute_components(list(enumerate(rows)), percent)
+        want = Counter((i, len(s), label[i]) for i, (s,) in sets.items())
+        assert Counter(map(tuple, jaccard_join.jaccard_join(df, percent).collect())) == want
+
+
 def test_one_of_each(odd):
     left = jaccard_join.one_of_each(odd)
     assert left.columns == odd.columns
@@ -172,9 +200,8 @@ def test_merged_transforms(n, length, shard, rnd):
     merged = bwt.merge_all([bwt.Transform.of(x[i : i + shard], np.arange(i, min(n, i + shard))) for i in range(0, n, shard)])
     assert [bytes(x[i]) for i in merged.order] == sorted(map(bytes, x))
     assert np.array_equal(merged.columns, bwt.Transform.of(x, np.arange(n)).columns)
-    shared = bwt.common_prefixes(x, merged.order)
     for depth in range(length + 1):
-        of = bwt.classes(merged.order, shared, depth)
+        of = merged.classes(depth)
         assert all((of[i] == of[j]) == (bytes(x[i][:depth]) == bytes(x[j][:depth])) for i in range(n) for j in range(i))
 
 
@@ -197,10 +224,10 @@ def brute_removed(texts):
     return out
 
 
-@pytest.mark.parametrize("shard", [6, 8192])
-def test_repeats(spark, monkeypatch, shard):
+@pytest.mark.parametrize(("shard", "hot"), [(6, 1000), (8192, 1000), (8192, 3), (8192, 0)])
+def test_repeats(spark, monkeypatch, shard, hot):
     monkeypatch.setattr(suffix_dedup, "SHARD", shard)
-    monkeypatch.setattr(suffix_dedup.repeated_reach, "__defaults__", (shard,))
+    monkeypatch.setattr(suffix_dedup, "HOT", hot)
     random.seed(3)
     base = "".join(random.choice("abcdé \n🙂") for _ in range(2500))
     texts = [base, base, base[:1500], base[700:1101], "x" * 900, "x" * 401, "ab" * 700, base[:399], "", None, "y" + base[100:499] + "z", base[100:500], "q" + base[200:620] + "r" + base[300:900], "x" * 400, "no repeat here"]
@@ -210,6 +237,18 @@ def test_repeats(spark, monkeypatch, shard):
             own[random.randrange(len(own))] = random.choice("XYZ")
         texts.append("".join(own))
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(5)
+    got = {r.doc_id: r for r in suffix_dedup.suffix_dedup(df, full=True).collect()}
+    assert {i: tuple(r)[1:5] for i, r in got.items()} == dict(enumerate(brute_removed(texts)))
+    assert all(sha(bytes(r.kept)) == r.kept_sha256 and bytes(r.kept).decode("utf-8", "replace") == r.text for r in got.values())
+
+
+def test_passages_around_the_length(spark):
+    """One passage just above and just below 400 bytes in many documents with other surroundings, some more than once, and near copies of it."""
+    random.seed(8)
+    noise = lambda n: "".join(random.choice("abcdefghijklmnop ") for _ in range(n))
+    passage, short = noise(460), noise(399)
+    texts = [noise(random.randint(0, 300)) + random.choice((passage, short, passage[: random.randint(380, 460)], passage[:200] + "#" + passage[201:], passage + passage)) + noise(random.randint(0, 300)) for _ in range(300)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(6)
     got = {r.doc_id: tuple(r)[1:] for r in suffix_dedup.suffix_dedup(df).collect()}
     assert got == dict(enumerate(brute_removed(texts)))
 
