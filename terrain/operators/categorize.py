@@ -64,8 +64,13 @@ def cluster_profile(assigned: DataFrame, panel: DataFrame) -> DataFrame:
 
 
 def associate(assigned: DataFrame, events: DataFrame, catalog: DataFrame, radius: int = 8, months: int = 12) -> DataFrame:
-    """(cluster, name, n): events of a cluster near a known event in place and time. The catalogue is a short given list, so it is broadcast."""
+    """(cluster, name, n): events of a cluster near a known event in place and time. Both meet in coarse cells as wide as the radius
+    reaches, by an equality join, so no pair farther than two cells is formed."""
     r, c = row_col(F.col("loc"))
-    own = assigned.join(events, ["loc", "event_no"]).select("cluster", r.alias("er"), c.alias("ec"), "t_start", "t_end")
+    size = 2 * radius + 1
+    cell = lambda x: F.floor(x / size).cast("int")
+    own = assigned.join(events, ["loc", "event_no"]).select("cluster", r.alias("er"), c.alias("ec"), "t_start", "t_end", cell(r).alias("cr"), cell(c).alias("cc"))
+    around = F.explode(F.array(*[F.struct((cell(F.col("row")) + i).alias("cr"), (cell(F.col("col")) + j).alias("cc")) for i in (-1, 0, 1) for j in (-1, 0, 1)])).alias("k")
+    known = catalog.select("name", "row", "col", "t", around).select("name", "row", "col", "t", "k.*")
     near = (F.abs(F.col("er") - F.col("row")) <= radius) & (F.abs(F.col("ec") - F.col("col")) <= radius) & (F.col("t") >= F.col("t_start") - months) & (F.col("t") <= F.col("t_end") + months)
-    return own.join(F.broadcast(catalog), near).groupBy("cluster", "name").agg(F.count(F.lit(1)).alias("n"))
+    return own.join(known, ["cr", "cc"]).where(near).groupBy("cluster", "name").agg(F.count(F.lit(1)).alias("n"))

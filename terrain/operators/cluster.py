@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.tables import settled
 from .grid import SMALL, Profile, box_of
 
 
@@ -53,8 +54,17 @@ def lloyd(points: np.ndarray, k: int, max_iter: int = 5, init: str = "first_k",
 def box_lloyd(series: DataFrame, profile: Profile = SMALL, max_iter: int = 5, init: str = "first_k", levels: tuple[int, ...] = (1, 2, 3), points: str = "raw") -> DataFrame:
     """(level, box_id, loc, cluster, dist) of packed series in all boxes of all levels.
 
-    points: raw series, zscore, or smoothed (12-month means). One shuffle, by top box, which bounds a group (a top box has side ** 2 series); levels below are worked on inside it.
+    points: raw series, zscore, or smoothed (12-month means). Levels 1 and 2 are worked on by boxes of level 2, level 3 by its own
+    boxes: two shuffles, so that a small part of the work alone is bound to the few top boxes. A box has side ** 2 series at most.
     """
+    parts = [(deal, own) for deal, own in ((2, tuple(lv for lv in levels if lv < 3)), (3, tuple(lv for lv in levels if lv == 3))) if own]
+    boxed = series.select("loc", "xs", *[box_of(F.col("loc"), lv, profile).alias(f"b{lv}") for lv in (1, 2, 3)])
+    out = [boxed.groupBy(f"b{deal}").applyInPandas(_clusterer(own, profile, max_iter, init, points), "level int, box_id long, loc long, cluster int, dist double") for deal, own in parts]
+    return out[0] if len(out) == 1 else out[0].unionByName(out[1])
+
+
+def _clusterer(levels: tuple[int, ...], profile: Profile, max_iter: int, init: str, points: str):
+    """The clusters of every box of some levels among a group of series."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("loc")
@@ -72,8 +82,7 @@ def box_lloyd(series: DataFrame, profile: Profile = SMALL, max_iter: int = 5, in
                 out.append(pd.DataFrame({"level": level, "box_id": box, "loc": pdf["loc"].to_numpy()[rows], "cluster": own, "dist": dist}))
         return pd.concat(out)
 
-    boxed = series.select("loc", "xs", *[box_of(F.col("loc"), lv, profile).alias(f"b{lv}") for lv in (1, 2, 3)])
-    return boxed.groupBy("b3").applyInPandas(run, "level int, box_id long, loc long, cluster int, dist double")
+    return run
 
 
 def _nearest(point: Column, mu: list[list[float]]) -> Column:
@@ -87,8 +96,8 @@ def _nearest(point: Column, mu: list[list[float]]) -> Column:
 
 def global_lloyd(points: DataFrame, id_cols: list[str], k: int, max_iter: int = 5, x: str = "p") -> DataFrame:
     """points with cluster and dist. Each round is one aggregation with partial sums; what moves is k centroids. The points, one
-    for each event, are kept between rounds, so what they were made of is read once."""
-    points = points.persist()
+    for each event, are settled in a table before the rounds, so what they were made of is read once."""
+    points = settled(points)
     mu = [list(map(float, r[x])) for r in points.orderBy(*id_cols).limit(k).select(x).collect()]
     if not mu:
         return points.withColumn("cluster", F.lit(0)).withColumn("dist", F.lit(0.0))

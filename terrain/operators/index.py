@@ -18,18 +18,19 @@ def critical(series: DataFrame, detector: str = "ma", **how) -> DataFrame:
     return rw_detect.critical_threshold(rw_detect.scores(rw_detect.connectivity(series, **how)))
 
 
-def build_index(series: DataFrame, strategy: str = "farthest", profile: Profile = SMALL, mode: str = "independent", detector: str = "ma") -> DataFrame:
+def build_index(series: DataFrame, strategy: str = "farthest", profile: Profile = SMALL, mode: str = "independent", detector: str = "ma", clustered: DataFrame | None = None, thresholds: DataFrame | None = None, **how) -> DataFrame:
     """(strategy, level, box_id, loc, cluster, dist, pick, theta_star). independent: every level clusters all its pixels;
-    nested: a level clusters the samples of the one below."""
+    nested: a level clusters the samples of the one below. A clustering or thresholds that are there already serve any strategy."""
     if mode == "independent":
-        picked = sample(box_lloyd(series, profile), strategy, profile)
+        picked = sample(box_lloyd(series, profile) if clustered is None else clustered, strategy, profile)
     else:
         picked, left = None, series
         for level in (1, 2, 3):
             one = sample(box_lloyd(left, profile, levels=(level,)), strategy, profile)
             picked = one if picked is None else picked.unionByName(one)
             left = left.join(one.select("loc"), "loc", "left_semi")
-    return picked.join(critical(series, detector), "loc", "left").select(F.lit(strategy).alias("strategy"), "level", "box_id", "loc", "cluster", "dist", "pick", "theta_star")
+    known = critical(series, detector, **how) if thresholds is None else thresholds
+    return picked.join(known, "loc", "left").select(F.lit(strategy).alias("strategy"), "level", "box_id", "loc", "cluster", "dist", "pick", "theta_star")
 
 
 def level0(series: DataFrame) -> DataFrame:

@@ -33,11 +33,26 @@ def scored(panel: DataFrame, scale: str = "z", width: int = 12, align: str = "tr
 
 def runs(scores: DataFrame, theta: float, min_months: int = 12) -> DataFrame:
     """(loc, event_no, t_start, t_end, months, depth): maximal runs of months with z < -theta of min_months or more."""
-    w = Window.partitionBy("loc").orderBy("t")
-    below = scores.where(F.col("z") < -theta).withColumn("island", F.col("t") - F.row_number().over(w))
-    found = below.groupBy("loc", "island").agg(F.min("t").alias("t_start"), F.max("t").alias("t_end"), F.count(F.lit(1)).cast("int").alias("months"), F.min("z").alias("depth"))
+    return _runs(scores.where(F.col("z") < -theta), min_months, ["loc"])
+
+
+def runs_at(scores: DataFrame, thetas: list[float], min_months: int = 12) -> DataFrame:
+    """The same at several thresholds of one scoring, with a column theta."""
+    return _runs(below_each(scores, thetas), min_months, ["theta", "loc"])
+
+
+def below_each(scores: DataFrame, thetas: list[float]) -> DataFrame:
+    """(theta, loc, t, z) of months with z < -theta, for each of the thresholds."""
+    each = scores.where(F.col("z") < -min(thetas)).select("loc", "t", "z", F.explode(F.array(*map(F.lit, thetas))).alias("theta"))
+    return each.where(F.col("z") < -F.col("theta"))
+
+
+def _runs(below: DataFrame, min_months: int, by: list[str]) -> DataFrame:
+    w = Window.partitionBy(*by).orderBy("t")
+    below = below.withColumn("island", F.col("t") - F.row_number().over(w))
+    found = below.groupBy(*by, "island").agg(F.min("t").alias("t_start"), F.max("t").alias("t_end"), F.count(F.lit(1)).cast("int").alias("months"), F.min("z").alias("depth"))
     found = found.where(F.col("months") >= min_months)
-    return found.withColumn("event_no", F.row_number().over(Window.partitionBy("loc").orderBy("t_start"))).select("loc", "event_no", "t_start", "t_end", "months", "depth")
+    return found.withColumn("event_no", F.row_number().over(Window.partitionBy(*by).orderBy("t_start"))).select(*by, "event_no", "t_start", "t_end", "months", "depth")
 
 
 def detect_moving_average(panel: DataFrame, theta: float, min_months: int = 12, width: int = 12, align: str = "trailing", scale: str = "z", trend: str = "linear") -> DataFrame:

@@ -65,22 +65,56 @@ def work_per_drill(boxes: DataFrame, samples: DataFrame) -> DataFrame:
     return leaf.unionByName(mid).unionByName(top)
 
 
-def detection_quality(found: DataFrame, truth: DataFrame) -> DataFrame:
-    """(kind, tp, fn, fp, precision, recall, f1). truth: (loc, kind), kind clean for none; found: loc."""
-    both = truth.join(found.select("loc").distinct().withColumn("hit", F.lit(1)), "loc", "left")
-    hit = F.col("hit").isNotNull()
-    per = both.groupBy("kind").agg(F.sum(F.when(hit, 1).otherwise(0)).cast("bigint").alias("hits"), F.count(F.lit(1)).alias("n"))
-    clean = per.where("kind = 'clean'").agg(F.coalesce(F.sum("hits"), F.lit(0)).alias("fp")).first()["fp"]
-    rows = per.where("kind <> 'clean'").select("kind", F.col("hits").alias("tp"), (F.col("n") - F.col("hits")).alias("fn"), F.lit(clean).cast("bigint").alias("fp"))
+def hits(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """Found events (loc, t_start, t_end and what names the detector's run) that count, with what is true of their location: any
+    of a clean location, which is a false alarm, and those of a disturbed one that overlap its months start .. stop."""
+    overlaps = (F.col("t_start") <= F.col("stop")) & (F.col("t_end") >= F.col("start"))
+    return found.join(truth, "loc").where((F.col("kind") == "clean") | overlaps)
+
+
+def detection_quality(found: DataFrame, truth: DataFrame, runs: list[tuple[str, float]]) -> DataFrame:
+    """(detector, theta, kind, tp, fn, fp, precision, recall, f1), a row for each of the runs and each kind of disturbance.
+
+    truth: (loc, kind, start, stop), kind clean for none; found: (detector, theta, loc, t_start, t_end). One rule holds for every
+    detector: a disturbed location is found if an event overlaps its disturbed months, and a clean one with an event is a false alarm.
+    """
+    by = ["detector", "theta"]
+    each = F.explode(F.array(*[F.struct(F.lit(d).alias("detector"), F.lit(t).alias("theta")) for d, t in runs])).alias("run")
+    sizes = truth.groupBy("kind").agg(F.count(F.lit(1)).alias("n")).select("kind", "n", each).select("run.*", "kind", "n")
+    counted = hits(found, truth).groupBy(*by, "kind").agg(F.count_distinct("loc").alias("hits"))
+    rows = sizes.join(counted, [*by, "kind"], "left").withColumn("hits", F.coalesce("hits", F.lit(0)))
+    false = counted.where("kind = 'clean'").select(*by, F.col("hits").alias("fp"))
+    rows = rows.where("kind <> 'clean'").join(false, by, "left")
+    rows = rows.select(*by, "kind", F.col("hits").alias("tp"), (F.col("n") - F.col("hits")).alias("fn"), F.coalesce("fp", F.lit(0)).alias("fp"))
     ratio = lambda a, b: F.when(b > 0, a / b).otherwise(0.0)
     rows = rows.withColumn("precision", ratio(F.col("tp"), F.col("tp") + F.col("fp"))).withColumn("recall", ratio(F.col("tp"), F.col("tp") + F.col("fn")))
     return rows.withColumn("f1", ratio(2 * F.col("tp"), 2 * F.col("tp") + F.col("fp") + F.col("fn")))
 
 
+def lowest_recall(lowest: DataFrame, truth: DataFrame) -> DataFrame:
+    """(kind, n, inside, recall): of the disturbed locations of a kind, how many have their lowest month (loc, t) inside the disturbed
+    ones. Every series has a lowest month, so this says nothing of false alarms."""
+    inside = F.col("t").between(F.col("start"), F.col("stop"))
+    rows = truth.where("kind <> 'clean'").join(lowest.select("loc", "t"), "loc", "left")
+    return rows.groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.count_if(inside).alias("inside")).withColumn("recall", F.col("inside") / F.col("n"))
+
+
+def loss_grid(crit: DataFrame, boxes: DataFrame, picks: DataFrame, thetas: list[float], names: list[tuple[str, int]]) -> DataFrame:
+    """(strategy, seed, theta, level, boxes, loss): the mean loss over boxes of each of many samplings (picks with strategy and seed, all
+    of them in names) at several thresholds, from one table of critical thresholds and one clustering."""
+    hit = crit.select("loc", "theta_star", F.explode(F.array(*map(F.lit, thetas))).alias("theta")).where("theta_star > theta").select("loc", "theta")
+    by = ["strategy", "seed", "theta", "level", "box_id"]
+    own = picks.join(hit, "loc").groupBy(*by).agg(F.count(F.lit(1)).alias("n_sampled"))
+    each = F.explode(F.array(*[F.struct(F.lit(n).alias("strategy"), F.lit(s).alias("seed")) for n, s in names])).alias("of")
+    total = boxes.join(hit, "loc").groupBy("theta", "level", "box_id").agg(F.count(F.lit(1)).alias("n_all")).select("*", each).select("of.*", "theta", "level", "box_id", "n_all")
+    lost = (F.col("n_all") - F.coalesce("n_sampled", F.lit(0))) / F.col("n_all")
+    return total.join(own, by, "left").groupBy("strategy", "seed", "theta", "level").agg(F.count(F.lit(1)).alias("boxes"), F.avg(lost).alias("loss"))
+
+
 def timing_error(found: DataFrame, truth: DataFrame) -> DataFrame:
     """(kind, n, mean_offset, min_offset, max_offset) of detected months against the true start; found: loc, t."""
     gap = F.col("t") - F.col("start")
-    return found.join(truth.where("kind <> 'clean'"), "loc").groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.avg(gap).alias("mean_offset"), F.min(gap).alias("min_offset"), F.max(gap).alias("max_offset"))
+    return found.select("loc", "t").join(truth.where("kind <> 'clean'"), "loc").groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.avg(gap).alias("mean_offset"), F.min(gap).alias("min_offset"), F.max(gap).alias("max_offset"))
 
 
 def verify_catalog(points: DataFrame, catalog: DataFrame, radius: int = 2, months: int = 3, least: int = 4) -> DataFrame:
@@ -93,6 +127,6 @@ def verify_catalog(points: DataFrame, catalog: DataFrame, radius: int = 2, month
     near = F.array(*[F.struct((r + i).alias("cr"), (c + j).alias("cc")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
     known = catalog.select("name", F.col("row").alias("r0"), F.col("col").alias("c0"), F.col("t").alias("t0"), F.explode(near).alias("k")).select("name", "r0", "c0", "t0", "k.*")
     seen = points.select("row", "col", "t", r.alias("cr"), c.alias("cc"))
-    met = seen.join(F.broadcast(known), ["cr", "cc"]).where((F.abs(F.col("row") - F.col("r0")) <= radius) & (F.abs(F.col("col") - F.col("c0")) <= radius) & (F.abs(F.col("t") - F.col("t0")) <= months))
+    met = seen.join(known, ["cr", "cc"]).where((F.abs(F.col("row") - F.col("r0")) <= radius) & (F.abs(F.col("col") - F.col("c0")) <= radius) & (F.abs(F.col("t") - F.col("t0")) <= months))
     hits = met.groupBy("name").agg(F.min(F.abs(F.col("t") - F.col("t0"))).alias("offset"), F.count_distinct("row", "col").alias("cells"))
     return catalog.join(hits, "name", "left").select("name", F.coalesce(F.col("cells") >= least, F.lit(False)).alias("found"), "offset", F.coalesce("cells", F.lit(0)).alias("cells"))

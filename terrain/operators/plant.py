@@ -7,6 +7,8 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .panel import N_MONTHS
+
 #: Kinds by loc % 3: name, months (None: to the end), factor.
 KINDS = (("long", 18, 0.4), ("short", 3, 0.2), ("step", None, 0.5))
 #: A 4 x 4 block of pixels that burn in one month: rows, columns, start.
@@ -20,12 +22,16 @@ def base(loc: Column, t: Column, x: Column) -> Column:
     return 100 + 20 * F.sin(2 * math.pi * t / 12 + phase) + 0.1 * x
 
 
-def truth(locs: DataFrame, r: int = 10) -> DataFrame:
-    """(loc, kind, start): which location is disturbed, how, and from when."""
+def truth(locs: DataFrame, r: int = 10, n: int = N_MONTHS) -> DataFrame:
+    """(loc, kind, start, stop): which location is disturbed, how, and its first and last disturbed month."""
     loc = F.col("loc")
     kind = F.element_at(F.array(*[F.lit(k) for k, _, _ in KINDS]), (F.pmod(loc, F.lit(3)) + 1).cast("int"))
     planted = F.pmod(loc * 7919, F.lit(97)) < r
-    return locs.select("loc", F.when(planted, kind).otherwise("clean").alias("kind"), (30 + F.pmod(loc, F.lit(24))).cast("int").alias("start"))
+    rows = locs.select("loc", F.when(planted, kind).otherwise("clean").alias("kind"), (30 + F.pmod(loc, F.lit(24))).cast("int").alias("start"))
+    stop = F.lit(n - 1)
+    for name, months, _ in KINDS:
+        stop = F.when(F.col("kind") == name, F.col("start") + months - 1).otherwise(stop) if months else stop
+    return rows.withColumn("stop", stop)
 
 
 def _factor(kind: Column, start: Column, t: Column) -> Column:

@@ -73,7 +73,7 @@ def standardized(c: np.ndarray) -> np.ndarray:
     return np.where(sd > 1e-12, (c - c.mean(1, keepdims=True)) / np.where(sd > 1e-12, sd, 1), np.nan)
 
 
-def connectivity(series: DataFrame, kind: str = "rbf", bandwidth: str | float = "std", embed: int = 1, channels: tuple[str, ...] = ("xs",), damping: float = 0.15, iterations: int | None = None, solve: str = "iterate", tol: float = 1e-8) -> DataFrame:
+def connectivity(series: DataFrame, kind: str = "rbf", bandwidth: str | float = "std", embed: int = 1, channels: tuple[str, ...] = ("xs",), damping: float = 0.15, iterations: int | None = None, solve: str = "iterate", tol: float = 1e-8, self_loops: bool = False) -> DataFrame:
     """(loc, cs, zs) of packed series: connectivities and their standardised values (null where all are alike). Several
     channels multiply their kernels."""
 
@@ -91,7 +91,7 @@ def connectivity(series: DataFrame, kind: str = "rbf", bandwidth: str | float =
                     k = None
                     for column in columns:
                         flat = column.take(pa.array(own)).flatten().to_numpy(zero_copy_only=False).astype(float)
-                        one = kernel(flat.reshape(len(own), n), kind, bandwidth, embed)
+                        one = kernel(flat.reshape(len(own), n), kind, bandwidth, embed, self_loops)
                         k = one if k is None else k * one
                     c = walk(transition(k), damping, tol, 100, iterations, solve)
                     z = standardized(c)
@@ -126,12 +126,13 @@ def lowest_points(scored: DataFrame, k: int = 1) -> DataFrame:
     return scored.where("z is not null").withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("loc", "t", "z")
 
 
-def merge_points(points: DataFrame, max_gap: int = 0) -> DataFrame:
-    """(loc, event_no, t_start, t_end, months, depth): neighbouring anomalous months, up to max_gap apart, as one event."""
-    w = Window.partitionBy("loc").orderBy("t")
+def merge_points(points: DataFrame, max_gap: int = 0, by: tuple[str, ...] = ("loc",)) -> DataFrame:
+    """(loc, event_no, t_start, t_end, months, depth): neighbouring anomalous months, up to max_gap apart, as one event; `by` may
+    name more than the location, such as a threshold."""
+    w = Window.partitionBy(*by).orderBy("t")
     new = F.coalesce(F.col("t") - F.lag("t").over(w) > max_gap + 1, F.lit(True)).cast("int")
     numbered = points.withColumn("new", new).withColumn("event_no", F.sum("new").over(w).cast("int"))
-    return numbered.groupBy("loc", "event_no").agg(F.min("t").alias("t_start"), F.max("t").alias("t_end"), F.count(F.lit(1)).cast("int").alias("months"), F.min("z").alias("depth"))
+    return numbered.groupBy(*by, "event_no").agg(F.min("t").alias("t_start"), F.max("t").alias("t_end"), F.count(F.lit(1)).cast("int").alias("months"), F.min("z").alias("depth"))
 
 
 def critical_threshold(scored: DataFrame) -> DataFrame:

@@ -135,6 +135,8 @@ add(
 )
 for _kind in ("laplacian", "inverse"):
     add(f"rw_kernel_{_kind}", lambda s, d, k=_kind: zs(walked(s, d, kind=k)), sql("s_m s", CZ, **walk_steps("s", kind=_kind)))
+for _name, _how in (("bandwidth_median", {"bandwidth": "median"}), ("bandwidth_40", {"bandwidth": 40.0}), ("self_loops", {"self_loops": True})):
+    add(f"rw_{_name}", lambda s, d, k=_how: zs(walked(s, d, **k)), sql("s_m s", CZ, **walk_steps("s", **_how)))
 add("rw_embed3", lambda s, d: zs(walked(s, d, embed=3)), sql("s_m s", CZ, **walk_steps("s", embed=3)))
 for _name, _damping in (("05", 0.05), ("50", 0.5)):
     add(f"rw_damping_{_name}", lambda s, d, x=_damping: zs(walked(s, d, damping=x)), sql("s_m s", CZ, **walk_steps("s", damping=_damping)))
@@ -188,59 +190,111 @@ def planted_truth(spark: SparkSession, sf_dir: str, r: int = 10) -> DataFrame:
     return plant.truth(series(spark, sf_dir).select("loc"), r)
 
 
-def planted_ma(spark: SparkSession, sf_dir: str, theta: float, r: int = 10) -> DataFrame:
-    return ma_detect.detect_moving_average(planted(spark, sf_dir, r), theta, scale="relative")
+def planted_events(spark: SparkSession, sf_dir: str, by_average: list[float] = (), by_walk: list[float] = ()) -> DataFrame:
+    """(detector, theta, loc, t_start, t_end) of both detectors over all planted series, each scored once for all of its thresholds."""
+    rows, out = planted(spark, sf_dir), []
+    if by_average:
+        out.append(ma_detect.runs_at(ma_detect.scored(rows, "relative"), by_average).withColumn("detector", F.lit("ma")))
+    if by_walk:
+        low = rw_detect.scores(rw_detect.connectivity(panel.pack(rows), iterations=20)).withColumn("z", F.round("z", 6))
+        out.append(rw_detect.merge_points(ma_detect.below_each(low, by_walk), by=("theta", "loc")).withColumn("detector", F.lit("rw")))
+    events = [x.select("detector", "theta", "loc", "t_start", "t_end") for x in out]
+    return events[0] if len(events) == 1 else events[0].unionByName(events[1])
 
 
-def planted_inside(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Locations whose least connected month lies inside their planted span."""
-    span = F.when(F.col("kind") == "long", 18).when(F.col("kind") == "short", 3).otherwise(N)
-    met = planted_lowest(spark, sf_dir).join(planted_truth(spark, sf_dir).where("kind <> 'clean'"), "loc")
-    return met.where((F.col("t") >= F.col("start")) & (F.col("t") < F.col("start") + span)).select("loc", "t")
+#: Thresholds that the comparisons report: relative declines of the smoothed series, and deviations of the walk.
+BY_AVERAGE, BY_WALK = [0.05, 0.1, 0.15], [3.0, 4.0, 5.0]
+A1, W1 = 0.15, 4.0
 
 
 def found_by(found: DataFrame, truth: DataFrame) -> DataFrame:
-    hit = truth.where("kind <> 'clean'").join(found.select("loc").distinct().withColumn("hit", F.lit(True)), "loc", "left")
-    return hit.select("loc", "kind", F.coalesce("hit", F.lit(False)).alias("found"))
+    """(loc, kind, found) of the disturbed locations."""
+    hit = measure.hits(found, truth).select("loc").distinct().withColumn("hit", F.lit(True))
+    return truth.where("kind <> 'clean'").join(hit, "loc", "left").select("loc", "kind", F.coalesce("hit", F.lit(False)).alias("found"))
 
 
 PL = "p_m p pl10 pl10_truth"
 MAQ = f"{PL} pl10_ma pl10_z"
-MA15 = runs("pl10_z", 0.15)
-INSIDE = f"SELECT loc, t FROM ({LOW}) JOIN pl10_truth USING (loc) WHERE kind <> 'clean' AND t >= start AND t < start + CASE kind WHEN 'long' THEN 18 WHEN 'short' THEN 3 ELSE 82 END"
-_FOUND = "SELECT loc, kind, loc IN (SELECT loc FROM q) AS found FROM pl10_truth WHERE kind <> 'clean'"
-add("fire_case_ma", lambda s, d: found_by(planted_ma(s, d, 0.15), planted_truth(s, d)), sql(MAQ, _FOUND, q=MA15))
-add("fire_case_rw", lambda s, d: found_by(planted_inside(s, d), planted_truth(s, d)), sql(PL, _FOUND, **walk_steps("pl10"), q=INSIDE))
+
+
+def _walked_events(thetas: list[float]) -> dict[str, str]:
+    """Steps to w0, w1, ...: the walk's events over the planted series at each threshold."""
+    out = walk_steps("pl10")
+    for i, th in enumerate(thetas):
+        out |= {f"w{i}_pts": f"SELECT loc, t, round(z, 6) AS z FROM rw WHERE round(z, 6) < -{th}", f"w{i}": numbered(f"w{i}_pts")}
+    return out
+
+
+def _hit(events: str) -> str:
+    return f"(SELECT loc FROM {events} JOIN pl10_truth USING (loc) WHERE kind = 'clean' OR (t_start <= stop AND t_end >= start))"
+
+
+_MA, _RW = {"q": runs("pl10_z", A1)}, _walked_events([W1])
+_FOUND = "SELECT loc, kind, loc IN {hit} AS found FROM pl10_truth WHERE kind <> 'clean'"
+add("fire_case_ma", lambda s, d: found_by(planted_events(s, d, [A1]), planted_truth(s, d)), sql(MAQ, _FOUND.format(hit=_hit("q")), **_MA))
+add("fire_case_rw", lambda s, d: found_by(planted_events(s, d, by_walk=[W1]), planted_truth(s, d)), sql(PL, _FOUND.format(hit=_hit("w0")), **_RW))
 
 
 def _agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of all locations, clean ones too: which detector counts an event there."""
     truth = planted_truth(spark, sf_dir)
-    a = found_by(planted_ma(spark, sf_dir, 0.15), truth).withColumnRenamed("found", "by_ma")
-    b = found_by(planted_inside(spark, sf_dir), truth).select("loc", F.col("found").alias("by_rw"))
-    return a.join(b, "loc").groupBy("kind", "by_ma", "by_rw").agg(F.count(F.lit(1)).alias("n"))
+    by = measure.hits(planted_events(spark, sf_dir, [A1], [W1]), truth).groupBy("loc").agg(F.bool_or(F.col("detector") == "ma").alias("by_ma"), F.bool_or(F.col("detector") == "rw").alias("by_rw"))
+    rows = truth.join(by, "loc", "left").select("kind", F.coalesce("by_ma", F.lit(False)).alias("by_ma"), F.coalesce("by_rw", F.lit(False)).alias("by_rw"))
+    return rows.groupBy("kind", "by_ma", "by_rw").agg(F.count(F.lit(1)).alias("n"))
 
 
-add("detector_agreement", _agreement, sql(MAQ, "SELECT kind, loc IN (SELECT loc FROM q) AS by_ma, loc IN (SELECT loc FROM q2) AS by_rw, count(*) AS n FROM pl10_truth WHERE kind <> 'clean' GROUP BY 1, 2, 3", q=MA15, **walk_steps("pl10"), q2=INSIDE))
-for _name, _op in (("union", "unionByName"), ("intersection", "intersect")):
+add("detector_agreement", _agreement, sql(MAQ, f"SELECT kind, loc IN {_hit('q')} AS by_ma, loc IN {_hit('w0')} AS by_rw, count(*) AS n FROM pl10_truth GROUP BY 1, 2, 3", **_MA, **_RW))
+for _name, _least in (("union", 1), ("intersection", 2)):
     add(
         f"detect_{_name}",
-        lambda s, d, op=_op: getattr(planted_ma(s, d, 0.15).select("loc").distinct(), op)(planted_inside(s, d).select("loc").distinct()).distinct(),
-        sql(MAQ, f"SELECT loc FROM q {'UNION' if _name == 'union' else 'INTERSECT'} SELECT loc FROM q2", q=MA15, **walk_steps("pl10"), q2=INSIDE),
+        lambda s, d, k=_least: planted_events(s, d, [A1], [W1]).groupBy("loc").agg(F.count_distinct("detector").alias("n")).where(F.col("n") >= k).select("loc"),
+        sql(MAQ, f"SELECT loc FROM q {'UNION' if _name == 'union' else 'INTERSECT'} SELECT loc FROM w0", **_MA, **_RW),
     )
 
 
 def _quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    truth, rows = planted_truth(spark, sf_dir), None
-    for name, found in (("ma_05", planted_ma(spark, sf_dir, 0.05)), ("ma_10", planted_ma(spark, sf_dir, 0.10)), ("ma_15", planted_ma(spark, sf_dir, 0.15)), ("rw_lowest", planted_inside(spark, sf_dir))):
-        one = measure.detection_quality(found, truth).withColumn("detector", F.lit(name))
-        rows = one if rows is None else rows.unionByName(one)
-    return rows.select("detector", "kind", "tp", "fn", "fp", *[rounded(c).alias(c) for c in ("precision", "recall", "f1")])
+    which = [("ma", t) for t in BY_AVERAGE] + [("rw", t) for t in BY_WALK]
+    rows = measure.detection_quality(planted_events(spark, sf_dir, BY_AVERAGE, BY_WALK), planted_truth(spark, sf_dir), which)
+    return rows.select("detector", "theta", "kind", "tp", "fn", "fp", *[rounded(c).alias(c) for c in ("precision", "recall", "f1")])
 
 
-_COUNTED = "SELECT kind, count(*) FILTER (WHERE loc IN (SELECT loc FROM {q})) AS hits, count(*) AS n FROM pl10_truth GROUP BY kind"
-_RATES = "SELECT '{d}' AS detector, kind, hits::BIGINT AS tp, (n - hits)::BIGINT AS fn, fp::BIGINT AS fp, CASE WHEN hits + fp > 0 THEN round(hits / (hits + fp), 4) ELSE 0.0 END AS precision, CASE WHEN n > 0 THEN round(hits / n, 4) ELSE 0.0 END AS recall, CASE WHEN hits + fp + n > 0 THEN round(2.0 * hits / (n + hits + fp), 4) ELSE 0.0 END AS f1 FROM ({c}) CROSS JOIN (SELECT coalesce(sum(hits), 0) AS fp FROM ({c}) WHERE kind = 'clean') WHERE kind <> 'clean'"
-add("detection_quality", _quality, sql(MAQ, " UNION ALL ".join(_RATES.format(d=n, c=_COUNTED.format(q=q)) for n, q in (("ma_05", "q05"), ("ma_10", "q10"), ("ma_15", "q15"), ("rw_lowest", "qrw"))), q05=runs("pl10_z", 0.05), q10=runs("pl10_z", 0.10), q15=MA15, **walk_steps("pl10"), qrw=INSIDE))
-add("timing_error", lambda s, d: measure.timing_error(planted_ma(s, d, 0.05).select("loc", F.col("t_start").alias("t")), planted_truth(s, d)).withColumn("mean_offset", rounded("mean_offset")), sql(MAQ, "SELECT kind, count(*) AS n, round(avg(t_start - start), 4) + 0.0 AS mean_offset, min(t_start - start) AS min_offset, max(t_start - start) AS max_offset FROM q JOIN pl10_truth USING (loc) WHERE kind <> 'clean' GROUP BY kind", q=runs("pl10_z", 0.05)))
+_QS = {f"q{i}": runs("pl10_z", th) for i, th in enumerate(BY_AVERAGE)} | _walked_events(BY_WALK)
+_ALL = " UNION ALL ".join(f"SELECT '{n}' AS detector, {th}::DOUBLE AS theta, loc, t_start, t_end FROM {q}{i}" for n, q, thetas in (("ma", "q", BY_AVERAGE), ("rw", "w", BY_WALK)) for i, th in enumerate(thetas))
+_RUNS = ", ".join(f"('{n}', {th}::DOUBLE)" for n, thetas in (("ma", BY_AVERAGE), ("rw", BY_WALK)) for th in thetas)
+add(
+    "detection_quality",
+    _quality,
+    sql(
+        MAQ,
+        """SELECT detector, theta, kind, tp, n - tp AS fn, fp, CASE WHEN tp + fp > 0 THEN round(tp / (tp + fp), 4) ELSE 0.0 END AS precision, round(tp / n, 4) AS recall, CASE WHEN tp + fp + n > 0 THEN round(2 * tp / (n + tp + fp), 4) ELSE 0.0 END AS f1 FROM (
+  SELECT detector, theta, kind, n, (SELECT count(DISTINCT loc) FROM counted c WHERE c.detector = r.detector AND c.theta = r.theta AND c.kind = k.kind) AS tp, (SELECT count(DISTINCT loc) FROM counted c WHERE c.detector = r.detector AND c.theta = r.theta AND c.kind = 'clean') AS fp
+  FROM ran r CROSS JOIN (SELECT kind, count(*) AS n FROM pl10_truth WHERE kind <> 'clean' GROUP BY kind) k)""",
+        **_QS, ran=f"SELECT * FROM (VALUES {_RUNS}) v(detector, theta)", counted=f"SELECT detector, theta, kind, loc FROM ({_ALL}) JOIN pl10_truth USING (loc) WHERE kind = 'clean' OR (t_start <= stop AND t_end >= start)",
+    ),
+)
+add(
+    "rw_lowest_recall",
+    lambda s, d: measure.lowest_recall(planted_lowest(s, d), planted_truth(s, d)).withColumn("recall", rounded("recall")),
+    sql(PL, f"SELECT kind, count(*) AS n, count(*) FILTER (WHERE t BETWEEN start AND stop) AS inside, round(count(*) FILTER (WHERE t BETWEEN start AND stop) / count(*), 4) AS recall FROM pl10_truth LEFT JOIN ({LOW}) USING (loc) WHERE kind <> 'clean' GROUP BY kind", **walk_steps("pl10")),
+)
+_OFF = "SELECT kind, count(*) AS n, round(avg(t_start - start), 4) + 0.0 AS mean_offset, min(t_start - start) AS min_offset, max(t_start - start) AS max_offset FROM {q} JOIN pl10_truth USING (loc) WHERE kind <> 'clean' GROUP BY kind"
+
+
+def _timing(spark: SparkSession, sf_dir: str, **by: list[float]) -> DataFrame:
+    found = planted_events(spark, sf_dir, **by).select("loc", F.col("t_start").alias("t"))
+    return measure.timing_error(found, planted_truth(spark, sf_dir)).withColumn("mean_offset", rounded("mean_offset"))
+
+
+add("timing_error", lambda s, d: _timing(s, d, by_average=[0.05]), sql(MAQ, _OFF.format(q="q"), q=runs("pl10_z", 0.05)))
+add("timing_error_rw", lambda s, d: _timing(s, d, by_walk=[W1]), sql(PL, _OFF.format(q="w0"), **_RW))
+
+
+def _verified_ma(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Known events against the average's: every month of a decline counts as seen."""
+    events = ma_detect.detect_moving_average(plant.plant_block(months(spark, sf_dir)), 0.03, scale="relative")
+    r, c = grid.row_col(F.col("loc"))
+    seen = events.select(r.alias("row"), c.alias("col"), F.explode(F.sequence("t_start", "t_end")).alias("t"))
+    return measure.verify_catalog(seen, plant.catalog(spark))
 
 
 def _verified(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -250,8 +304,10 @@ def _verified(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.verify_catalog(low, plant.catalog(spark))
 
 
+_CATALOG = 'SELECT name, coalesce(cells, 0) >= 4 AS found, "offset", coalesce(cells, 0) AS cells FROM cat LEFT JOIN (SELECT name, min(abs(t - t0)) AS "offset", count(DISTINCT loc) AS cells FROM low JOIN cat ON abs(loc // 64 - r0) <= 2 AND abs(loc % 64 - c0) <= 2 AND abs(t - t0) <= 3 GROUP BY name) USING (name)'
+add("catalog_verification", _verified, sql("p_m p blk cat", _CATALOG, **walk_steps("blk"), low=LOW))
 add(
-    "catalog_verification",
-    _verified,
-    sql("p_m p blk cat", 'SELECT name, coalesce(cells, 0) >= 4 AS found, "offset", coalesce(cells, 0) AS cells FROM cat LEFT JOIN (SELECT name, min(abs(t - t0)) AS "offset", count(DISTINCT loc) AS cells FROM low JOIN cat ON abs(loc // 64 - r0) <= 2 AND abs(loc % 64 - c0) <= 2 AND abs(t - t0) <= 3 GROUP BY name) USING (name)', **walk_steps("blk"), low=LOW),
+    "catalog_verification_ma",
+    _verified_ma,
+    sql("p_m p blk cat", _CATALOG, bm=averaged(f"({detrended('blk')})"), bz="SELECT *, ma / avg(x) OVER (PARTITION BY loc) AS z FROM bm", q=runs("bz", 0.03), low="SELECT loc, unnest(range(t_start, t_end + 1)) AS t FROM q"),
 )

@@ -82,11 +82,11 @@ def by_level(values: tuple) -> str:
     return "(CASE level " + " ".join(f"WHEN {i} THEN {v}" for i, v in enumerate(values, 1)) + " END)"
 
 
-def lloyd_steps(name: str, points: str, k: str, rounds: int = 5, group: str = "level, box_id", ident: str = "loc", dim: str = "t") -> dict[str, str]:
-    """k-means as unrolled steps over points (group, ident, dim, x): the first k by ident begin, ties go to the lowest cluster, an
+def lloyd_steps(name: str, points: str, k: str, rounds: int = 5, group: str = "level, box_id", ident: str = "loc", dim: str = "t", first: str | None = None) -> dict[str, str]:
+    """k-means as unrolled steps over points (group, ident, dim, x): the first k by ident (or `first`) begin, ties go to the lowest cluster, an
     empty cluster keeps its centroid. The last step, `name`, has group, ident, cluster, d."""
     g, i = group, ident
-    out = {f"{name}_c0": f"SELECT {g}, r AS cluster, {dim}, x AS mu FROM (SELECT *, dense_rank() OVER (PARTITION BY {g} ORDER BY {i}) - 1 AS r FROM {points}) WHERE r < {k}"}
+    out = {f"{name}_c0": f"SELECT {g}, r AS cluster, {dim}, x AS mu FROM (SELECT *, dense_rank() OVER (PARTITION BY {g} ORDER BY {first or i}) - 1 AS r FROM {points}) WHERE r < {k}"}
     for n in range(rounds + 1):
         d = f"SELECT {g}, {i}, cluster, round(sum((x - mu) * (x - mu)), 6) AS d FROM {points} JOIN {name}_c{n} USING ({g}, {dim}) GROUP BY {g}, {i}, cluster"
         last = n == rounds
@@ -104,9 +104,10 @@ KM = "p_m p locs boxes pts " + " ".join(KMEANS)
 step("kmd", "SELECT level, box_id, loc, cluster, round(sqrt(d), 3) AS dist, count(*) OVER (PARTITION BY level, box_id) AS m FROM km")
 
 
-def sampled(strategy: str, source: str = "kmd") -> str:
-    n, k, s = by_level(SAMPLES), by_level(CLUSTERS), by_level(STRIDES)
-    order = {"closest": "dist, loc", "farthest": "dist DESC, loc", "random": "md5('42:' || loc::VARCHAR), loc", "uniform": "md5('42:' || loc::VARCHAR), loc", "lattice": "loc"}[strategy]
+def sampled(strategy: str, source: str = "kmd", seed: int = 42, samples: tuple = SAMPLES, clusters: tuple = CLUSTERS) -> str:
+    n, k, s = by_level(samples), by_level(clusters), by_level(STRIDES)
+    hashed = f"md5('{seed}:' || loc::VARCHAR), loc"
+    order = {"closest": "dist, loc", "farthest": "dist DESC, loc", "random": hashed, "uniform": hashed, "lattice": "loc"}[strategy]
     part = "level, box_id" + (", cluster" if strategy in ("closest", "farthest", "random") else "")
     where = {"uniform": f"pick <= {n}", "lattice": f"(loc // 64) % {s} = 0 AND (loc % 64) % {s} = 0"}.get(strategy, f"m <= {n} OR pick <= ceil({n}::DOUBLE / {k})")
     return f"SELECT level, box_id, loc, cluster, dist, pick FROM (SELECT *, row_number() OVER (PARTITION BY {part} ORDER BY {order})::INT AS pick FROM {source}) WHERE {where}"
@@ -117,9 +118,9 @@ for _n in ("closest", "farthest", "random", "uniform", "lattice"):
 CRIT = "p_e p_ma p_z p_crit"
 
 
-def loss(samples: str, crit: str = "p_crit", theta: float = 1.0) -> str:
+def loss(samples: str, crit: str = "p_crit", theta: float = 1.0, boxes: str = "boxes") -> str:
     return f"""SELECT level, box_id, n_all, coalesce(n_sampled, 0) AS n_sampled FROM
-  (SELECT level, box_id, count(*) AS n_all FROM boxes JOIN {crit} USING (loc) WHERE theta_star > {theta} GROUP BY 1, 2)
+  (SELECT level, box_id, count(*) AS n_all FROM {boxes} JOIN {crit} USING (loc) WHERE theta_star > {theta} GROUP BY 1, 2)
   LEFT JOIN (SELECT level, box_id, count(*) AS n_sampled FROM {samples} JOIN {crit} USING (loc) WHERE theta_star > {theta} GROUP BY 1, 2) USING (level, box_id)"""
 
 
@@ -136,14 +137,14 @@ def planted(r: int) -> str:
 
 for _r in (2, 10):
     step(f"pl{_r}", planted(_r))
-    step(f"pl{_r}_truth", f"SELECT DISTINCT loc, {_KIND.format(r=_r)} AS kind, (30 + loc % 24)::INT AS start FROM p")
+    step(f"pl{_r}_truth", f"SELECT *, CASE kind WHEN 'long' THEN start + 17 WHEN 'short' THEN start + 2 ELSE {N - 1} END AS stop FROM (SELECT DISTINCT loc, {_KIND.format(r=_r)} AS kind, (30 + loc % 24)::INT AS start FROM p)")
     step(f"pl{_r}_ma", averaged(f"({detrended(f'pl{_r}')})"))
     step(f"pl{_r}_z", f"SELECT *, ma / avg(x) OVER (PARTITION BY loc) AS z FROM pl{_r}_ma")
     step(f"pl{_r}_crit", f"SELECT loc, -min(worst) AS theta_star FROM (SELECT loc, CASE WHEN count(z) OVER w = 12 THEN max(z) OVER w END AS worst FROM pl{_r}_z WINDOW w AS (PARTITION BY loc ORDER BY t ROWS BETWEEN 11 PRECEDING AND CURRENT ROW)) GROUP BY loc")
 step("blk", f"SELECT loc, t, {_PHASE} * CASE WHEN loc // 64 BETWEEN 0 AND 3 AND loc % 64 BETWEEN 20 AND 23 AND t BETWEEN 40 AND 42 THEN 0.2 ELSE 1.0 END AS x FROM p")
 
 
-def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str = "rbf", embed: int = 1, other: str | None = None) -> dict[str, str]:
+def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str = "rbf", embed: int = 1, other: str | None = None, bandwidth: str | float = "std", self_loops: bool = False) -> dict[str, str]:
     """Steps from (loc, t, x) to rw (loc, t, c, z). `other` is a second channel, whose kernel is multiplied in."""
     n = N - embed + 1
 
@@ -153,9 +154,9 @@ def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str =
         else:
             lag = " UNION ALL ".join(f"SELECT loc, t - {k} AS t, {k} AS k, x FROM {src} WHERE t - {k} BETWEEN 0 AND {n - 1}" for k in range(embed))
             d = f"SELECT a.loc, a.t AS i, b.t AS j, sqrt(sum((a.x - b.x) * (a.x - b.x))) AS d FROM ({lag}) a JOIN ({lag}) b ON a.loc = b.loc AND a.k = b.k GROUP BY 1, 2, 3"
-        h = f"SELECT loc, stddev_samp(x) * sqrt({embed}) AS h FROM {src} GROUP BY loc"
+        h = {"std": f"SELECT loc, stddev_samp(x) * sqrt({embed}) AS h FROM {src} GROUP BY loc", "median": f"SELECT loc, median(d) AS h FROM ({d}) GROUP BY loc"}.get(bandwidth, f"SELECT DISTINCT loc, {bandwidth}::DOUBLE AS h FROM {src}")
         f = {"rbf": "exp(-(d / h) * (d / h) / 2)", "laplacian": "exp(-d / h)", "inverse": "1 / (1 + d / h)"}[kind]
-        return f"SELECT loc, i, j, CASE WHEN i = j OR h < 1e-9 THEN 0.0 ELSE {f} END AS k FROM ({d}) JOIN ({h}) USING (loc)"
+        return f"SELECT loc, i, j, CASE WHEN {'false' if self_loops else 'i = j'} OR h < 1e-9 THEN 0.0 ELSE {f} END AS k FROM ({d}) JOIN ({h}) USING (loc)"
 
     out = {"rw_k": similar(source) if other is None else f"SELECT loc, i, j, a.k * b.k AS k FROM ({similar(source)}) a JOIN ({similar(other)}) b USING (loc, i, j)"}
     out["rw_s"] = f"SELECT loc, i, j, k, CASE WHEN sum(k) OVER w > 0 THEN k / sum(k) OVER w ELSE 1.0 / {n} END AS s FROM rw_k WINDOW w AS (PARTITION BY loc, j)"

@@ -13,9 +13,11 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..sources.tables import SCHEMAS
 
 
-def event_stream(spark: SparkSession, sf_dir: str, per_trigger: int = 1) -> DataFrame:
-    """The events table as a stream. Its times have no zone, which watermarks refuse, so they are read as the session's."""
-    raw = spark.readStream.schema(SCHEMAS["events"]).option("pathGlobFilter", "events*").option("maxFilesPerTrigger", per_trigger).parquet(sf_dir)
+def event_stream(spark: SparkSession, folder: str, per_trigger: int = 1, glob: bool = True) -> DataFrame:
+    """The events table as a stream, oldest files first (with `glob`, of a folder of many tables). Its times have no zone, which
+    watermarks refuse, so they are read as the session's."""
+    reader = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", per_trigger)
+    raw = (reader.option("pathGlobFilter", "events*") if glob else reader).parquet(folder)
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
@@ -54,21 +56,19 @@ def deduplicated(events: DataFrame, late: str = "1 hour") -> DataFrame:
 
 
 def _track(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    n, total, run_length = state.get if state.exists else (0, 0.0, 0)
-    longest = run_length
-    for pdf in pdfs:
-        for v in pdf.sort_values(["ts", "event_id"])["value"]:
-            mean = total / n if n else 0.0
-            n, total = n + 1, total + float(v)
-            run_length = run_length + 1 if n > 1 and v < mean else 0
-            longest = max(longest, run_length)
-    state.update((n, total, run_length))
+    n, total, run_length, longest = state.get if state.exists else (0, 0.0, 0, 0)
+    for v in pd.concat(list(pdfs)).sort_values(["ts", "event_id"])["value"]:
+        mean = total / n if n else 0.0
+        n, total = n + 1, total + float(v)
+        run_length = run_length + 1 if n > 1 and v < mean else 0
+        longest = max(longest, run_length)
+    state.update((n, total, run_length, longest))
     yield pd.DataFrame({"user_id": [key[0]], "n": [n], "total": [total], "longest_run": [longest]})
 
 
 def running_state(events: DataFrame) -> DataFrame:
     """For each user the count, the sum and the longest run of values below the running mean, kept between batches."""
-    return events.groupBy("user_id").applyInPandasWithState(_track, "user_id long, n long, total double, longest_run long", "n long, total double, run long", "update", GroupStateTimeout.NoTimeout)
+    return events.groupBy("user_id").applyInPandasWithState(_track, "user_id long, n long, total double, longest_run long", "n long, total double, run long, longest long", "update", GroupStateTimeout.NoTimeout)
 
 
 def with_static(events: DataFrame, samples: DataFrame, key: str = "user_id") -> DataFrame:
