@@ -86,6 +86,25 @@ def test_entropy_windows(spark):
     assert not any("entropy" in got[i] for i in (1, 2, 3, 4))
 
 
+def test_entropy_allow_list(spark):
+    """Words are let off whatever parts them; letters that change their case at random, and very long strings, are judged by entropy."""
+    words = ["getElementByIdFromTheDocument", "a_rather_long_name-of/some_file_path", "HTTPServerConnectionTimeoutError", "=" * 400, "0123456789" * 30, "src/main/Java8/parser2_utils/Reader"]
+    secret = ["sk_live_" + "qXvZrTjWkPyHnBfLgDmScAeUoIq", "aQzXsWcDeRfVtGbYhNuJmKiOlPqAwSxEdCrFvTgBy"]
+    long = ["/".join(["ab"] * 60_000), "".join(f"{i * 7919 % 1000003:x}Q" for i in range(20_000))]
+    rows = [(i, f"see {w} there") for i, w in enumerate(words + secret + long)]
+    got = {r.doc_id: r.spans for r in secret_scan.secret_scan(spark.createDataFrame(rows, "doc_id int, text string")).collect()}
+    assert [i for i in range(len(words + secret)) if "entropy" in got[i]] == [len(words), len(words) + 1]
+    assert "entropy64" in got[len(rows) - 1]
+
+
+def test_places_of_many_matches(spark):
+    """More matches than one block, and exactly one or two blocks."""
+    texts = ["".join(f" {'x' * (i % 7)}AKIA{'B' * (12 + i % 5)}🙂" for i in range(n)) for n in (1, 255, 256, 257, 512, 1500)]
+    df = spark.createDataFrame(list(enumerate(texts)), "i int, t string").select("i", secret_scan.places(F.col("t"), secret_scan.ACCESS).alias("p"))
+    for r in df.collect():
+        assert [(x.s, x.e, x.m) for x in r.p] == [(m.start(), m.end(), m[0]) for m in re.finditer(secret_scan.ACCESS, texts[r.i])]
+
+
 def test_entropy_by_counting(spark):
     """The sliding sums equal entropies counted anew in each window."""
     import math
