@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import settle, sized, text_of, written
+from .common import discard, settle, sized, text_of, written
 from .graph import components
 from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
@@ -280,6 +280,7 @@ class JaccardJoin:
 
     def __init__(self, docs: DataFrame, percent: int = 80, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> None:
         self.spark: SparkSession = docs.sparkSession
+        self.tables: list[DataFrame] = []
         self.percent, self.width = percent, width
         given = docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("_t"))
         given = given.withColumn("row", F.when(F.col("doc_id").isNotNull(), F.xxhash64("doc_id", "_t")))
@@ -296,6 +297,11 @@ class JaccardJoin:
         #: Documents of equal sets, tied to the first of them.
         self.ties = settle(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
 
+    def _written(self, df: DataFrame) -> DataFrame:
+        """A table that is removed once the components are known."""
+        self.tables.append(written(df))
+        return self.tables[-1]
+
     def _common(self, tokens: DataFrame) -> np.ndarray:
         """Tokens that many rows hold; the most frequent ones if they are too many to broadcast."""
         rows = tokens.groupBy("token").count().where(F.col("count") >= HOT).orderBy(F.desc("count"), "token").limit(FREQUENT).select("token").toPandas()
@@ -321,7 +327,7 @@ class JaccardJoin:
         touched = settle(self._holders(hot))
         hot = np.union1d(hot, self._common(self._texts(touched).mapInArrow(_around(self.width, send(hot)), "token long")))[:FREQUENT]
         changed = settle(self._holders(hot))
-        again = written(self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "doc_id long, n long, prefix array<long>"))
+        again = self._written(self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "doc_id long, n long, prefix array<long>"))
         return own.join(sized(changed), "doc_id", "left_anti").unionByName(again)
 
     def grouped(self, ranked: DataFrame) -> DataFrame:
@@ -335,7 +341,7 @@ class JaccardJoin:
         """Rows (token, doc_id, n, pos) of the prefixes of groups (by their first documents) in buckets of two or more, with the bucket's head."""
         rows = ranked.join(sized(members.select("doc_id")), "doc_id", "left_anti").select("doc_id", "n", F.posexplode("prefix").alias("pos", "token"))
         dealt = rows.select("token", "doc_id", "n", "pos").repartition("token").sortWithinPartitions("token", "doc_id")
-        return written(dealt.mapInArrow(_buckets, "token long, doc_id long, n long, pos int, head long, head_n long, head_pos int"))
+        return self._written(dealt.mapInArrow(_buckets, "token long, doc_id long, n long, pos int, head long, head_n long, head_pos int"))
 
     def _possible(self, a, b, pos_a, pos_b):
         """Sizes that allow the similarity, and places that leave enough after the first shingle shared."""
@@ -374,7 +380,7 @@ class JaccardJoin:
         they share stands. What may be similar meets in parts of the larger component, each of a bounded number of prefix
         shingles; pairs whose prefixes share enough are verified by their whole sets.
         """
-        members = written(open_rows.groupBy("component", "doc_id", "n").agg(F.array_sort(F.collect_set("token")).alias("tokens")))
+        members = self._written(open_rows.groupBy("component", "doc_id", "n").agg(F.array_sort(F.collect_set("token")).alias("tokens")))
         parts = members.groupBy("component").agg(F.sum(F.size("tokens")).alias("weight")).withColumn("parts", F.ceil(F.col("weight") / PART).cast("int"))
         groups = open_rows.groupBy("token", F.col("component").alias("other"), F.col("n").alias("other_n")).agg(F.min("pos").alias("other_pos"))
         small, large = sized(parts.select("component", "weight")), sized(parts.select(F.col("component").alias("other"), F.col("weight").alias("other_weight"), "parts"))
@@ -407,7 +413,7 @@ class JaccardJoin:
         each = heads.join(everyone, "head", "left").select("token", F.coalesce("doc_id", "head").alias("doc_id"), "n", "pos")
         ties = self.ties.groupBy("doc_id").agg(F.min("rep").alias("rep"))
         each = self._labelled(each, label, "doc_id").join(ties, "doc_id", "left").withColumn("doc_id", F.coalesce("rep", "doc_id"))
-        return written(each.groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component")))
+        return self._written(each.groupBy("token", "doc_id", "n").agg(F.min("pos").alias("pos"), F.min("component").alias("component")))
 
     def components(self) -> DataFrame:
         """(node, component) of all documents that a link or an equal set ties to others."""
@@ -427,8 +433,11 @@ class JaccardJoin:
         if more:
             links = links.union(self.left_over(open_rows))
         if self.by_row:
-            return components(settle(self._named(links)))
-        return components(links) if more else label
+            label = components(settle(self._named(links)))
+        elif more:
+            label = components(links)
+        discard(*self.tables)
+        return label
 
     def _named(self, links: DataFrame) -> DataFrame:
         """Links of rows as links of their ids; a row's own id may come to both ends."""
@@ -450,5 +459,7 @@ def jaccard_join(docs: DataFrame, percent: int = 80, width: int = 5, **names: st
 
 def one_of_each(docs: DataFrame, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs whose id is their component's smallest, with all their columns; rows without an id stay."""
-    gone = settle(jaccard_join(docs, percent, id_col=id_col, text_col=text_col).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
+    join = JaccardJoin(docs, percent, id_col=id_col, text_col=text_col)
+    gone = settle(join.result().where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
+    discard(join.documents)
     return docs.join(sized(gone), docs[id_col] == gone["_gone"], "left_anti")

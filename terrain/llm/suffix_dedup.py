@@ -215,7 +215,7 @@ def _reach_of_hot(contexts: DataFrame) -> DataFrame:
 
 
 def repeated_runs(docs: DataFrame) -> DataFrame:
-    """Of rows (doc_id, name, text): doc_id, name, start, end (bytes) of strings of LENGTH bytes that start elsewhere too; runs may overlap."""
+    """Of rows (doc_id, name, text) those with repeated strings: doc_id, name and runs, array of struct of start and end (bytes), in order."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     found = written(docs.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchors, f"f long, l long, r long, doc_id {kind}, name long, pos int"))
     often = settle(found.groupBy("f").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("f"))
@@ -235,7 +235,10 @@ def repeated_runs(docs: DataFrame) -> DataFrame:
         reach = reach.unionByName(_reach_of_hot(contexts.join(sized(hot), "f", "left_semi")))
     # rows alike in id and text are read alike
     reach = written(reach.distinct())
-    return places.join(reach, ["f", "l", "r"]).select("doc_id", "name", (F.col("pos") - F.col("top")).alias("start"), (F.col("pos") - F.col("low") + LENGTH).alias("end"))
+    each = places.join(reach, ["f", "l", "r"]).select("doc_id", "name", F.struct((F.col("pos") - F.col("top")).alias("start"), (F.col("pos") - F.col("low") + LENGTH).alias("end")).alias("run"))
+    runs = settle(each.groupBy("doc_id", "name").agg(_united(F.array_sort(F.collect_set("run"))).alias("runs")))
+    discard(places, kinds, wanted, reach)
+    return runs
 
 
 def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", full: bool = False) -> DataFrame:
@@ -243,7 +246,7 @@ def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     U+FFFD stands for a character that a cut has parted)."""
     t = text_of(docs, text_col)
     rows = docs.select(docs[id_col].alias("doc_id"), F.xxhash64(t).alias("name"), t.alias("text"))
-    grouped = settle(repeated_runs(rows).groupBy("doc_id", "name").agg(_united(F.array_sort(F.collect_set(F.struct("start", "end")))).alias("runs")))
+    grouped = repeated_runs(rows)
     side = grouped.select(F.col("doc_id").alias("_i"), F.col("name").alias("_n"), "runs")
     total = grouped.agg(F.coalesce(F.sum(F.size("runs")), F.lit(0)).alias("n")).first()["n"]
     side = F.broadcast(side) if total <= BROADCAST_ROWS else side
