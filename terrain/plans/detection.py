@@ -190,21 +190,26 @@ def planted_truth(spark: SparkSession, sf_dir: str, r: int = 10) -> DataFrame:
     return plant.truth(series(spark, sf_dir).select("loc"), r)
 
 
-def planted_events(spark: SparkSession, sf_dir: str, by_average: list[float] = (), by_walk: list[float] = ()) -> DataFrame:
-    """(detector, theta, loc, t_start, t_end) of both detectors over all planted series, each scored once for all of its thresholds."""
-    rows, out = planted(spark, sf_dir), []
-    if by_average:
-        out.append(ma_detect.runs_at(ma_detect.scored(rows, "relative"), by_average).withColumn("detector", F.lit("ma")))
-    if by_walk:
-        low = rw_detect.scores(rw_detect.connectivity(panel.pack(rows), iterations=20)).withColumn("z", F.round("z", 6))
-        out.append(rw_detect.merge_points(ma_detect.below_each(low, by_walk), by=("theta", "loc")).withColumn("detector", F.lit("rw")))
-    events = [x.select("detector", "theta", "loc", "t_start", "t_end") for x in out]
-    return events[0] if len(events) == 1 else events[0].unionByName(events[1])
-
-
-#: Thresholds that the comparisons report: relative declines of the smoothed series, and deviations of the walk.
-BY_AVERAGE, BY_WALK = [0.05, 0.1, 0.15], [3.0, 4.0, 5.0]
-A1, W1 = 0.15, 4.0
+#: Detectors and thresholds that the comparisons report: relative declines of the smoothed series, and deviations of the walk over single
+#: months and over windows of three.
+REPORTED = {"ma": [0.05, 0.1, 0.15], "rw": [2.5, 3.0, 3.5], "rw_embed3": [3.0, 3.5]}
+EMBED = {"rw": 1, "rw_embed3": 3}
+A1, W1 = {"ma": [0.15]}, {"rw_embed3": [3.5]}
+
+
+def planted_events(spark: SparkSession, sf_dir: str, which: dict[str, list[float]]) -> DataFrame:
+    """(detector, theta, loc, t_start, t_end) over all planted series, scored once a detector for all of its thresholds. A point of a
+    walk over windows stands for all months of its window."""
+    rows, out = planted(spark, sf_dir), None
+    for name, thetas in which.items():
+        if name == "ma":
+            one = ma_detect.runs_at(ma_detect.scored(rows, "relative"), thetas)
+        else:
+            low = rw_detect.scores(rw_detect.connectivity(panel.pack(rows), embed=EMBED[name], iterations=20)).withColumn("z", F.round("z", 6))
+            one = rw_detect.merge_points(ma_detect.below_each(low, thetas), by=("theta", "loc")).withColumn("t_end", F.col("t_end") + EMBED[name] - 1)
+        one = one.select(F.lit(name).alias("detector"), "theta", "loc", "t_start", "t_end")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def found_by(found: DataFrame, truth: DataFrame) -> DataFrame:
@@ -217,11 +222,17 @@ PL = "p_m p pl10 pl10_truth"
 MAQ = f"{PL} pl10_ma pl10_z"
 
 
-def _walked_events(thetas: list[float]) -> dict[str, str]:
-    """Steps to w0, w1, ...: the walk's events over the planted series at each threshold."""
-    out = walk_steps("pl10")
-    for i, th in enumerate(thetas):
-        out |= {f"w{i}_pts": f"SELECT loc, t, round(z, 6) AS z FROM rw WHERE round(z, 6) < -{th}", f"w{i}": numbered(f"w{i}_pts")}
+def _event_steps(which: dict[str, list[float]]) -> dict[str, str]:
+    """Steps to ma0, rw0, rw1, ...: each detector's events over the planted series at each of its thresholds."""
+    out = {}
+    for name, thetas in which.items():
+        out |= walk_steps("pl10", embed=EMBED[name], name=f"{name}_w") if name in EMBED else {}
+        for i, th in enumerate(thetas):
+            if name == "ma":
+                out[f"ma{i}"] = runs("pl10_z", th)
+            else:
+                out[f"{name}{i}_pts"] = f"SELECT loc, t, round(z, 6) AS z FROM {name}_w WHERE round(z, 6) < -{th}"
+                out[f"{name}{i}"] = f"SELECT loc, event_no, t_start, t_end + {EMBED[name] - 1} AS t_end FROM ({numbered(f'{name}{i}_pts')})"
     return out
 
 
@@ -229,38 +240,37 @@ def _hit(events: str) -> str:
     return f"(SELECT loc FROM {events} JOIN pl10_truth USING (loc) WHERE kind = 'clean' OR (t_start <= stop AND t_end >= start))"
 
 
-_MA, _RW = {"q": runs("pl10_z", A1)}, _walked_events([W1])
+_MA, _RW = _event_steps(A1), _event_steps(W1)
 _FOUND = "SELECT loc, kind, loc IN {hit} AS found FROM pl10_truth WHERE kind <> 'clean'"
-add("fire_case_ma", lambda s, d: found_by(planted_events(s, d, [A1]), planted_truth(s, d)), sql(MAQ, _FOUND.format(hit=_hit("q")), **_MA))
-add("fire_case_rw", lambda s, d: found_by(planted_events(s, d, by_walk=[W1]), planted_truth(s, d)), sql(PL, _FOUND.format(hit=_hit("w0")), **_RW))
+add("fire_case_ma", lambda s, d: found_by(planted_events(s, d, A1), planted_truth(s, d)), sql(MAQ, _FOUND.format(hit=_hit("ma0")), **_MA))
+add("fire_case_rw", lambda s, d: found_by(planted_events(s, d, W1), planted_truth(s, d)), sql(PL, _FOUND.format(hit=_hit("rw_embed30")), **_RW))
 
 
 def _agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Of all locations, clean ones too: which detector counts an event there."""
     truth = planted_truth(spark, sf_dir)
-    by = measure.hits(planted_events(spark, sf_dir, [A1], [W1]), truth).groupBy("loc").agg(F.bool_or(F.col("detector") == "ma").alias("by_ma"), F.bool_or(F.col("detector") == "rw").alias("by_rw"))
+    by = measure.hits(planted_events(spark, sf_dir, A1 | W1), truth).groupBy("loc").agg(F.bool_or(F.col("detector") == "ma").alias("by_ma"), F.bool_or(F.col("detector") != "ma").alias("by_rw"))
     rows = truth.join(by, "loc", "left").select("kind", F.coalesce("by_ma", F.lit(False)).alias("by_ma"), F.coalesce("by_rw", F.lit(False)).alias("by_rw"))
     return rows.groupBy("kind", "by_ma", "by_rw").agg(F.count(F.lit(1)).alias("n"))
 
 
-add("detector_agreement", _agreement, sql(MAQ, f"SELECT kind, loc IN {_hit('q')} AS by_ma, loc IN {_hit('w0')} AS by_rw, count(*) AS n FROM pl10_truth GROUP BY 1, 2, 3", **_MA, **_RW))
+add("detector_agreement", _agreement, sql(MAQ, f"SELECT kind, loc IN {_hit('ma0')} AS by_ma, loc IN {_hit('rw_embed30')} AS by_rw, count(*) AS n FROM pl10_truth GROUP BY 1, 2, 3", **_MA, **_RW))
 for _name, _least in (("union", 1), ("intersection", 2)):
     add(
         f"detect_{_name}",
-        lambda s, d, k=_least: planted_events(s, d, [A1], [W1]).groupBy("loc").agg(F.count_distinct("detector").alias("n")).where(F.col("n") >= k).select("loc"),
-        sql(MAQ, f"SELECT loc FROM q {'UNION' if _name == 'union' else 'INTERSECT'} SELECT loc FROM w0", **_MA, **_RW),
+        lambda s, d, k=_least: planted_events(s, d, A1 | W1).groupBy("loc").agg(F.count_distinct("detector").alias("n")).where(F.col("n") >= k).select("loc"),
+        sql(MAQ, f"SELECT loc FROM ma0 {'UNION' if _name == 'union' else 'INTERSECT'} SELECT loc FROM rw_embed30", **_MA, **_RW),
     )
 
 
 def _quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    which = [("ma", t) for t in BY_AVERAGE] + [("rw", t) for t in BY_WALK]
-    rows = measure.detection_quality(planted_events(spark, sf_dir, BY_AVERAGE, BY_WALK), planted_truth(spark, sf_dir), which)
+    rows = measure.detection_quality(planted_events(spark, sf_dir, REPORTED), planted_truth(spark, sf_dir), [(n, t) for n, thetas in REPORTED.items() for t in thetas])
     return rows.select("detector", "theta", "kind", "tp", "fn", "fp", *[rounded(c).alias(c) for c in ("precision", "recall", "f1")])
 
 
-_QS = {f"q{i}": runs("pl10_z", th) for i, th in enumerate(BY_AVERAGE)} | _walked_events(BY_WALK)
-_ALL = " UNION ALL ".join(f"SELECT '{n}' AS detector, {th}::DOUBLE AS theta, loc, t_start, t_end FROM {q}{i}" for n, q, thetas in (("ma", "q", BY_AVERAGE), ("rw", "w", BY_WALK)) for i, th in enumerate(thetas))
-_RUNS = ", ".join(f"('{n}', {th}::DOUBLE)" for n, thetas in (("ma", BY_AVERAGE), ("rw", BY_WALK)) for th in thetas)
+_EACH = [(n, i, th) for n, thetas in REPORTED.items() for i, th in enumerate(thetas)]
+_ALL = " UNION ALL ".join(f"SELECT '{n}' AS detector, {th}::DOUBLE AS theta, loc, t_start, t_end FROM {n}{i}" for n, i, th in _EACH)
+_RUNS = ", ".join(f"('{n}', {th}::DOUBLE)" for n, _, th in _EACH)
 add(
     "detection_quality",
     _quality,
@@ -269,7 +279,7 @@ add(
         """SELECT detector, theta, kind, tp, n - tp AS fn, fp, CASE WHEN tp + fp > 0 THEN round(tp / (tp + fp), 4) ELSE 0.0 END AS precision, round(tp / n, 4) AS recall, CASE WHEN tp + fp + n > 0 THEN round(2 * tp / (n + tp + fp), 4) ELSE 0.0 END AS f1 FROM (
   SELECT detector, theta, kind, n, (SELECT count(DISTINCT loc) FROM counted c WHERE c.detector = r.detector AND c.theta = r.theta AND c.kind = k.kind) AS tp, (SELECT count(DISTINCT loc) FROM counted c WHERE c.detector = r.detector AND c.theta = r.theta AND c.kind = 'clean') AS fp
   FROM ran r CROSS JOIN (SELECT kind, count(*) AS n FROM pl10_truth WHERE kind <> 'clean' GROUP BY kind) k)""",
-        **_QS, ran=f"SELECT * FROM (VALUES {_RUNS}) v(detector, theta)", counted=f"SELECT detector, theta, kind, loc FROM ({_ALL}) JOIN pl10_truth USING (loc) WHERE kind = 'clean' OR (t_start <= stop AND t_end >= start)",
+        **_event_steps(REPORTED), ran=f"SELECT * FROM (VALUES {_RUNS}) v(detector, theta)", counted=f"SELECT detector, theta, kind, loc FROM ({_ALL}) JOIN pl10_truth USING (loc) WHERE kind = 'clean' OR (t_start <= stop AND t_end >= start)",
     ),
 )
 add(
@@ -280,13 +290,13 @@ add(
 _OFF = "SELECT kind, count(*) AS n, round(avg(t_start - start), 4) + 0.0 AS mean_offset, min(t_start - start) AS min_offset, max(t_start - start) AS max_offset FROM {q} JOIN pl10_truth USING (loc) WHERE kind <> 'clean' GROUP BY kind"
 
 
-def _timing(spark: SparkSession, sf_dir: str, **by: list[float]) -> DataFrame:
-    found = planted_events(spark, sf_dir, **by).select("loc", F.col("t_start").alias("t"))
+def _timing(spark: SparkSession, sf_dir: str, which: dict[str, list[float]]) -> DataFrame:
+    found = planted_events(spark, sf_dir, which).select("loc", F.col("t_start").alias("t"))
     return measure.timing_error(found, planted_truth(spark, sf_dir)).withColumn("mean_offset", rounded("mean_offset"))
 
 
-add("timing_error", lambda s, d: _timing(s, d, by_average=[0.05]), sql(MAQ, _OFF.format(q="q"), q=runs("pl10_z", 0.05)))
-add("timing_error_rw", lambda s, d: _timing(s, d, by_walk=[W1]), sql(PL, _OFF.format(q="w0"), **_RW))
+add("timing_error", lambda s, d: _timing(s, d, {"ma": [0.05]}), sql(MAQ, _OFF.format(q="q"), q=runs("pl10_z", 0.05)))
+add("timing_error_rw", lambda s, d: _timing(s, d, W1), sql(PL, _OFF.format(q="rw_embed30"), **_RW))
 
 
 def _verified_ma(spark: SparkSession, sf_dir: str) -> DataFrame:

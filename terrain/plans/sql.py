@@ -144,8 +144,8 @@ for _r in (2, 10):
 step("blk", f"SELECT loc, t, {_PHASE} * CASE WHEN loc // 64 BETWEEN 0 AND 3 AND loc % 64 BETWEEN 20 AND 23 AND t BETWEEN 40 AND 42 THEN 0.2 ELSE 1.0 END AS x FROM p")
 
 
-def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str = "rbf", embed: int = 1, other: str | None = None, bandwidth: str | float = "std", self_loops: bool = False) -> dict[str, str]:
-    """Steps from (loc, t, x) to rw (loc, t, c, z). `other` is a second channel, whose kernel is multiplied in."""
+def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str = "rbf", embed: int = 1, other: str | None = None, bandwidth: str | float = "std", self_loops: bool = False, name: str = "rw") -> dict[str, str]:
+    """Steps from (loc, t, x) to `name` (loc, t, c, z). `other` is a second channel, whose kernel is multiplied in."""
     n = N - embed + 1
 
     def similar(src: str) -> str:
@@ -158,12 +158,12 @@ def walk_steps(source: str, rounds: int = 20, damping: float = 0.15, kind: str =
         f = {"rbf": "exp(-(d / h) * (d / h) / 2)", "laplacian": "exp(-d / h)", "inverse": "1 / (1 + d / h)"}[kind]
         return f"SELECT loc, i, j, CASE WHEN {'false' if self_loops else 'i = j'} OR h < 1e-9 THEN 0.0 ELSE {f} END AS k FROM ({d}) JOIN ({h}) USING (loc)"
 
-    out = {"rw_k": similar(source) if other is None else f"SELECT loc, i, j, a.k * b.k AS k FROM ({similar(source)}) a JOIN ({similar(other)}) b USING (loc, i, j)"}
-    out["rw_s"] = f"SELECT loc, i, j, k, CASE WHEN sum(k) OVER w > 0 THEN k / sum(k) OVER w ELSE 1.0 / {n} END AS s FROM rw_k WINDOW w AS (PARTITION BY loc, j)"
-    out["rw_c0"] = f"SELECT DISTINCT loc, i AS t, 1.0 / {n} AS c FROM rw_s"
+    out = {f"{name}_k": similar(source) if other is None else f"SELECT loc, i, j, a.k * b.k AS k FROM ({similar(source)}) a JOIN ({similar(other)}) b USING (loc, i, j)"}
+    out[f"{name}_s"] = f"SELECT loc, i, j, k, CASE WHEN sum(k) OVER w > 0 THEN k / sum(k) OVER w ELSE 1.0 / {n} END AS s FROM {name}_k WINDOW w AS (PARTITION BY loc, j)"
+    out[f"{name}_c0"] = f"SELECT DISTINCT loc, i AS t, 1.0 / {n} AS c FROM {name}_s"
     for r in range(rounds):
-        out[f"rw_c{r + 1}"] = f"SELECT e.loc, e.i AS t, {damping} / {n} + (1 - {damping}) * sum(e.s * c.c) AS c FROM rw_s e JOIN rw_c{r} c ON e.loc = c.loc AND e.j = c.t GROUP BY 1, 2"
-    out["rw"] = f"SELECT loc, t, c, (c - avg(c) OVER w) / CASE WHEN stddev_samp(c) OVER w > 1e-12 THEN stddev_samp(c) OVER w END AS z FROM rw_c{rounds} WINDOW w AS (PARTITION BY loc)"
+        out[f"{name}_c{r + 1}"] = f"SELECT e.loc, e.i AS t, {damping} / {n} + (1 - {damping}) * sum(e.s * c.c) AS c FROM {name}_s e JOIN {name}_c{r} c ON e.loc = c.loc AND e.j = c.t GROUP BY 1, 2"
+    out[name] = f"SELECT loc, t, c, (c - avg(c) OVER w) / CASE WHEN stddev_samp(c) OVER w > 1e-12 THEN stddev_samp(c) OVER w END AS z FROM {name}_c{rounds} WINDOW w AS (PARTITION BY loc)"
     return out
 
 

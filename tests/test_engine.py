@@ -157,10 +157,18 @@ def test_edge_queries_hold_every_location(spark):
 def test_short_fire_only_the_walk_finds(spark):
     """The contrast of the two detectors on planted series: a three-month drop, a long one, a step."""
     folder = "/root/testdata/sf0.01"
-    truth = detection.planted_truth(spark, folder)
-    share = lambda found: {r["kind"]: r["recall"] for r in measure.detection_quality(found, truth).collect()}
-    ma, rw = share(detection.planted_ma(spark, folder, 0.15)), share(detection.planted_inside(spark, folder))
-    assert ma["short"] == 0 and rw["short"] == 1.0 and ma["long"] == 1.0
+    got = {(r["detector"], r["theta"], r["kind"]): r for r in detection._quality(spark, folder).collect()}
+    assert len(got) == 3 * sum(map(len, detection.REPORTED.values()))
+    assert got["ma", 0.15, "short"]["recall"] == 0 and got["ma", 0.15, "long"]["recall"] == 1.0
+    # at one threshold for all series, with what it calls falsely on clean ones
+    assert got["rw_embed3", 3.5, "short"]["recall"] > 0.9 and got["rw_embed3", 3.5, "short"]["fp"] < 40 and got["rw_embed3", 3.5, "long"]["recall"] == 0
+
+
+def test_quality_counts_false_alarms_of_any_detector(spark):
+    truth = spark.createDataFrame([(1, "long", 5, 9), (2, "long", 5, 9), (3, "clean", 0, 0), (4, "clean", 0, 0)], "loc long, kind string, start int, stop int")
+    found = [("a", 1.0, 1, 9, 12), ("a", 1.0, 2, 10, 12), ("a", 1.0, 3, 1, 2), ("a", 1.0, 3, 4, 5), ("b", 1.0, 4, 0, 0)]
+    rows = measure.detection_quality(spark.createDataFrame(found, "detector string, theta double, loc long, t_start int, t_end int"), truth, [("a", 1.0), ("b", 1.0), ("c", 2.0)]).collect()
+    assert {r["detector"]: (r["tp"], r["fn"], r["fp"], r["precision"]) for r in rows} == {"a": (1, 1, 1, 0.5), "b": (0, 2, 1, 0.0), "c": (0, 2, 0, 0.0)}
 
 
 def test_known_block_is_found_and_the_decoy_is_not(spark):
@@ -241,6 +249,29 @@ def test_clusters_beat_blind_sampling_on_planted_series(spark):
     assert table["farthest"]["avg"] <= table["closest"]["avg"] < table["uniform"]["avg"]
 
 
+def test_click_reads_the_stored_index_alone(spark):
+    """Built at the first question; a click then reads one strategy and level of it, and neither facts nor series."""
+    exploration.index(spark, SF)
+    before = dict(tables._STORED)
+    text = plan(explore.drill_down(exploration.index(spark, SF), 3, 0, 1.0))
+    assert tables._STORED == before
+    assert text.count("FileScan parquet") == 1 and "lineitem" not in text and "PartitionFilters" in text and "index-farthest-ma" in text
+    assert "level" in text.split("PartitionFilters: [")[1].split("]")[0] and "Python" not in text and "Pandas" not in text
+
+
+@pytest.mark.parametrize("mode", ["independent", "nested"])
+def test_index_by_the_walk_with_the_papers_boxes(spark, packed, mode):
+    own = index.build_index(packed, profile=grid.PAPER, mode=mode, detector="rw", iterations=20).collect()
+    known = {r["loc"]: r["theta_star"] for r in index.critical(packed, "rw", iterations=20).collect()}
+    assert {r["level"] for r in own} == {1, 2, 3} and all(r["theta_star"] == known[r["loc"]] for r in own)
+    for level, n in zip((1, 2, 3), grid.PAPER.samples):
+        boxes = {}
+        for r in own:
+            if r["level"] == level:
+                boxes.setdefault(r["box_id"], set()).add(r["loc"])
+        assert all(len(v) <= max(n, grid.PAPER.clusters[level - 1]) for v in boxes.values())
+
+
 def test_index_round_trip_and_drill_down(spark, packed, tmp_path):
     own = index.build_index(packed).cache()
     tables.write_index(own, str(tmp_path / "index"))
