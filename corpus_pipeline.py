@@ -2,6 +2,11 @@
 
 Each stage takes (spark, docs, sf_dir), and its result is written as Parquet and read again as the next one's docs. All but the
 last return the columns of documents; texts change in one stage only, where personal data is replaced.
+
+Defined results, of every stage: a null or empty text counts as empty (quality judges it by counts of 0; it has no duplicate, no
+benchmark item and no personal data; a null text stays null, and so does its n_chars); rows whose id is null or repeated stand for
+themselves, but rows of one id are one document among near duplicates, and rows without an id are never dropped there; further
+columns are kept as they are, whatever their names (encoding returns its own alone); an empty table gives an empty result.
 """
 
 from __future__ import annotations

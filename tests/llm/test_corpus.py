@@ -282,6 +282,28 @@ def test_pipeline(spark, docs, texts, labels, benchmark):
     assert Counter(map(tuple, corpus_pipeline.run(spark, folder).collect())) == want
 
 
+def test_pipeline_stages_on_odd_rows(spark, odd):
+    """Nulls, empty and long texts, repeated rows and ids, more columns: a stage drops rows or changes texts, and nothing else."""
+    import corpus_pipeline
+
+    rows = [r for r in odd.collect()]
+    key = lambda r: (r.doc_id, r.text)
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, odd, "/root/testdata/sf0.001")
+        got = out.collect()
+        if name == "encoding":
+            assert Counter(r.doc_id for r in got) == Counter(r.doc_id for r in rows)
+            continue
+        assert out.columns == odd.columns
+        if name == "personal_data":
+            assert Counter(r.doc_id for r in got) == Counter(r.doc_id for r in rows)
+            assert all((r.text is None) == (r.doc_id == 1 or (r.doc_id is None and r.lang is None)) for r in got)
+            assert all(r.n_chars == (None if r.text is None else len(r.text)) for r in got)
+        else:
+            assert not Counter(map(key, got)) - Counter(map(key, rows))
+            assert name == "quality" or len(got) == len(rows)  # no row is another's copy under another id, none holds an item
+
+
 def test_pipeline_stages_on_nothing(spark, none):
     import corpus_pipeline
 

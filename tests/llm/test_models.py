@@ -20,6 +20,70 @@ def test_quality_classifier(docs, labels):
     assert np.mean([got[r.doc_id] == bool(r.quality) for r in labels.collect()]) > 0.97
 
 
+def test_quality_held_out(spark):
+    """On rows whose labels were not learned from."""
+    folder = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{folder}/{t}.parquet") for t in ("documents", "labels"))
+    rest = toxicity.held_out(F.col("doc_id"))
+    got = quality_model.quality_classifier(docs, labels.where(~rest), *sites(docs))
+    rows = got.join(labels.where(rest), "doc_id").select("kept", "quality").collect()
+    assert len(rows) > 50 and {r.quality for r in rows} == {0, 1}
+    assert np.mean([r.kept == bool(r.quality) for r in rows]) > 0.95
+
+
+def brute_rates(rows):
+    """Host and path rates of (host, path, p), by loops over documents."""
+    groups, hosts = {}, {}
+    for h, q, p in rows:
+        groups.setdefault((h, q), []).append(p)
+        hosts.setdefault(h, []).append(p)
+    n = len(rows)
+    top = min(max(sum(p for *_, p in rows) / n, 1e-6), 1 - 1e-6)
+
+    def weight(own, rate):
+        size = sum(len(v) for v in own.values())
+        between = sum(len(v) * (np.mean(v) - rate[k]) ** 2 for k, v in own.items()) / size
+        mean = np.mean([rate[k] * (1 - rate[k]) for k in own])
+        return min(10_000, max(5, mean / max(between - mean * len(own) / size, 1e-6)))
+
+    w = weight(hosts, dict.fromkeys(hosts, top))
+    host_rate = {h: (sum(v) + w * top) / (len(v) + w) for h, v in hosts.items()}
+    w = weight(groups, {k: host_rate[k[0]] for k in groups})
+    return top, host_rate, {k: (sum(v) + w * host_rate[k[0]]) / (len(v) + w) for k, v in groups.items()}
+
+
+def test_quality_by_loops(docs, labels, odd):
+    """Rates, combined odds and decisions from each document's evidence, on the table and on odd rows."""
+    for df in (docs, odd):
+        rows = quality_model.quality_classifier(df, labels, *sites(df)).collect()
+        chance = lambda x: 1 / (1 + np.exp(-x))
+        top, host, path = brute_rates([(r.host, r.path, chance(r.evidence)) for r in rows])
+        odds = lambda x: np.log(x / (1 - x))
+        for r in rows:
+            assert r.host_rate == pytest.approx(host[r.host], rel=1e-9) and r.path_rate == pytest.approx(path[r.host, r.path], rel=1e-9)
+            score = chance(r.evidence + 0.5 * (odds(path[r.host, r.path]) - odds(top)))
+            assert r.score == pytest.approx(score, rel=1e-9) and r.kept == (r.score >= 0.5)
+    by_id = {}
+    for r in rows:
+        by_id.setdefault(r.doc_id, []).append(r.evidence)
+    assert by_id[1] == by_id[2]  # a null text is an empty one
+
+
+def test_quality_evidence_by_loops(docs, labels):
+    """The regression's features and log-odds, from counts made in Python."""
+    model = quality_model.train(quality_model.measures(docs, "doc_id", "text"), labels)
+    rows = {r.doc_id: r.evidence for r in quality_model.quality_classifier(docs, labels, *sites(docs)).select("doc_id", "evidence").collect()}
+    for r in docs.select("doc_id", "text").collect():
+        w = re.findall(r"[^\x20\x09-\x0D]+", r.text)
+        lines = [x for x in r.text.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+        seen = Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4))
+        inside = {i + k for i in range(len(w) - 4) if seen[tuple(w[i : i + 5])] > 1 for k in range(5)}
+        n, c = max(len(w), 1), max(sum(map(len, w)), 1)
+        symbols = len(re.findall(r"[#*$%&|<>]", r.text))
+        x = [np.log1p(len(w)) / 10, min(c / n / 10, 3), min(symbols / n, 2), symbols / c, (len(lines) - len(set(lines))) / max(len(lines), 1), len(inside) / n, sum(ch.isupper() for ch in r.text) / c, min(r.text.count("!") / n, 2), len(set(w)) / n]
+        assert rows[r.doc_id] == pytest.approx(np.clip(model.bias + np.dot(model.weights, x), -12, 12), abs=1e-6)
+
+
 def test_quality_shrinkage(spark):
     """A host's rate lies between its own share and the global rate, nearer to its own with more documents."""
     rows = [("big", "p", 0.9)] * 400 + [("small", "p", 0.1)] * 3 + [("mid", "a", 0.6)] * 100 + [("mid", "b", 0.95)] * 100
@@ -62,6 +126,32 @@ def test_toxicity_contract(docs, labels, odd, none):
     assert [r.score for r in toxicity.toxicity(docs, labels.limit(0)).limit(1).collect()] == pytest.approx([1e-6])
 
 
+def test_toxicity_by_loops(docs, labels, odd, monkeypatch):
+    """Scores of a fixed model by loops over passages, words and n-grams, on the table and on odd rows."""
+    model = toxicity.learn(docs, labels)
+
+    def word(w):
+        marked = f"<{w}>"
+        parts = [marked] + [marked[i : i + k] for k in (3, 4, 5) for i in range(len(marked) - k + 1)]
+        return np.mean([model.share[zlib.crc32(x.encode("utf-32-le", "surrogatepass")) % toxicity.BUCKETS] for x in parts])
+
+    def score(text):
+        values = [word(w) for w in re.findall(r"[^\W_]+", (text or "").lower())]
+        starts = list(range(0, max(len(values) - 8, 0), 4)) + [max(len(values) - 8, 0)]
+        worst = max(sum(values[s : s + 8]) / 8 for s in starts)
+        return 1 / (1 + np.exp(-min(max(model.bias + worst, -30), 30)))
+
+    monkeypatch.setattr(toxicity, "learn", lambda *a: model)
+    for df in (docs, odd):
+        got, want = {}, {}
+        for r in toxicity.toxicity(df, labels).collect():
+            got.setdefault(r.doc_id, []).append(r.score)
+        for r in df.collect():
+            want.setdefault(r.doc_id, []).append(score(r.text))
+        assert got.keys() == want.keys() and all(sorted(got[k]) == pytest.approx(sorted(want[k]), abs=1e-9) for k in got)
+    assert got[1] == got[2] == [pytest.approx(1 / (1 + np.exp(-model.bias)))]  # a null text is an empty one
+
+
 def test_toxicity_accuracy(spark):
     """On the larger table, on rows whose labels were not learned from."""
     folder = "/root/testdata/sf0.1"

@@ -86,6 +86,50 @@ def test_entropy_windows(spark):
     assert not any("entropy" in got[i] for i in (1, 2, 3, 4))
 
 
+def entropy_spans(text):
+    """All dense windows of all candidate strings, each window counted anew; and whether one lies on the bound itself."""
+    import math
+
+    out, on_bound = [], False
+    allowed = "(?:" + "|".join(secret_scan.ALLOWED) + ")"
+    for kind, pattern, _, window, least in secret_scan.CLASSES:
+        for m in re.finditer(pattern, text):
+            s = m[0]
+            if re.search(secret_scan.RULES, s) or len(s) <= secret_scan.ALLOWED_LENGTH and re.fullmatch(allowed, s):
+                continue
+            runs = []
+            for i in range(len(s) - window + 1):
+                entropy = -sum(n / window * math.log2(n / window) for n in Counter(s[i : i + window]).values())
+                on_bound |= abs(entropy - least) < 1e-9
+                if entropy >= least:
+                    if runs and i <= runs[-1][1]:
+                        runs[-1][1] = i + window
+                    else:
+                        runs.append([i, i + window])
+            out += [(m.start() + a, secret_scan.KINDS.index(kind), m.start() + b) for a, b in runs]
+    return out, on_bound
+
+
+def test_secret_spans_by_loops(spark, texts, odd):
+    """Every span of whole texts, the method's own ones too; texts with data from prose, tokens and look-alikes put together."""
+    import random
+
+    rnd = random.Random(3)
+    alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
+    token = lambda chars: "".join(rnd.choice(chars) for _ in range(rnd.randint(15, 70)))
+    made = {-i: " ".join(rnd.choice((token(alphabet), token("0123456789abcdef"), "a-plain/word_or2", "ünï🙂", "x" * 30, token("abc"), token(alphabet[:52]), "password=" + token(alphabet))) for _ in range(30)) for i in range(1, 40)}
+    all_texts = texts | made
+    df = spark.createDataFrame(list(all_texts.items()), "doc_id long, text string").repartition(8)
+    compared = own = 0
+    for r in secret_scan.secret_scan(df).collect():
+        more, on_bound = entropy_spans(all_texts[r.doc_id])
+        if not on_bound:
+            named = [f"{secret_scan.KINDS[k]}:{s}:{e}" for s, k, e in sorted(secret_base(all_texts[r.doc_id]) + more)]
+            assert r.spans == ",".join(named)
+            compared, own = compared + 1, own + len(more)
+    assert compared > 0.9 * len(all_texts) and own > 100
+
+
 def test_entropy_allow_list(spark):
     """Words are let off whatever parts them; letters that change their case at random, and very long strings, are judged by entropy."""
     words = ["getElementByIdFromTheDocument", "a_rather_long_name-of/some_file_path", "HTTPServerConnectionTimeoutError", "=" * 400, "0123456789" * 30, "src/main/Java8/parser2_utils/Reader"]
