@@ -15,7 +15,7 @@ import pyarrow as pa
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
 #: Bytes of text that are worked on at once; a longer text is worked on by itself.
-CHUNK = 3_000_000
+CHUNK = 1_000_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
