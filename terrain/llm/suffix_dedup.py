@@ -40,7 +40,7 @@ LENGTH, ANCHOR = 400, 256
 REACH = LENGTH - ANCHOR  # how far a string can stand out of its anchor on either side
 SHARD = 8_192
 #: Contexts of one hash that are taken in one task.
-HOT = 1_024
+HOT = 4 * SHARD
 #: What fills a context up beyond its text: a byte that no text has.
 FILL = 255
 
