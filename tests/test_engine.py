@@ -253,10 +253,12 @@ def test_click_reads_the_stored_index_alone(spark):
     """Built at the first question; a click then reads one strategy and level of it, and neither facts nor series."""
     exploration.index(spark, SF)
     before = dict(tables._STORED)
-    text = plan(explore.drill_down(exploration.index(spark, SF), 3, 0, 1.0))
-    assert tables._STORED == before
-    assert text.count("FileScan parquet") == 1 and "lineitem" not in text and "PartitionFilters" in text and "index-farthest-ma" in text
-    assert "level" in text.split("PartitionFilters: [")[1].split("]")[0] and "Python" not in text and "Pandas" not in text
+    own = exploration.index(spark, SF)
+    text = plan(explore.drill_down(own, 3, 0, 1.0))
+    assert tables._STORED == before and all("index-farthest-ma" in f for f in own.inputFiles())
+    assert text.count("FileScan parquet") == 1
+    assert "l_quantity" not in text and "Python" not in text and "Pandas" not in text
+    assert "level" in text.split("PartitionFilters: [")[1].split("]")[0]
 
 
 @pytest.mark.parametrize("mode", ["independent", "nested"])
