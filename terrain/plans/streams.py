@@ -47,7 +47,7 @@ add(
     lambda s, d: st.run(st.tumbling(_ev(s, d)), "append").select(day(), "event_type", "n"),
     f"SELECT strftime({_DAY}, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY {_DAY}, event_type HAVING {_DAY} + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)",
 )
-add("stream_dedup", lambda s, d: st.run(st.deduplicated(_ev(s, d).union(_ev(s, d))), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY 1")
+add("stream_dedup", lambda s, d: st.run(st.deduplicated((ev := _ev(s, d).select("event_id", "ts", "event_type")).union(ev)), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY 1")
 add(
     "stream_state",
     lambda s, d: st.run(st.running_state(_ev(s, d)), "update").select("user_id", "n", rounded("total").alias("total"), "longest_run"),

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..sources.tables import SCHEMAS
+from ..sources.tables import SCHEMAS, shared_folder
 
 
 def event_stream(spark: SparkSession, folder: str, per_trigger: int = 1, glob: bool = True) -> DataFrame:
@@ -21,12 +21,22 @@ def event_stream(spark: SparkSession, folder: str, per_trigger: int = 1, glob: b
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def run(stream: DataFrame, mode: str = "complete", name: str | None = None) -> DataFrame:
-    """All there is so far as a table in memory, for small results and tests; production writes with `to_files`."""
-    name = name or f"stream_{uuid.uuid4().hex}"
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+def run(stream: DataFrame, mode: str = "complete") -> DataFrame:
+    """All there is so far as a table of files in the shared folder, a folder a batch, so no row passes through the driver and a batch
+    that is run again replaces itself. Complete batches hold the whole result, and the last one counts; others add up. The state stays
+    in the shared folder as well."""
+    spark, folder = stream.sparkSession, f"{shared_folder(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    last: list[int] = []
+
+    def keep(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{folder}/rows/batch-{batch}")
+        last[:] = [batch]
+
+    query = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    if not last:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(f"{folder}/rows/batch-{last[0] if mode == 'complete' else '*'}")
 
 
 def to_files(stream: DataFrame, path: str, checkpoint: str):

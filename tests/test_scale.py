@@ -1,6 +1,12 @@
 """What larger tables and small executors brought to light."""
 
+from datetime import datetime
+
+from pyspark.sql import functions as F
+
 from terrain.operators import categorize
+from terrain.sources.tables import SCHEMAS
+from terrain.streaming import months
 
 
 # types of events by the library
@@ -21,3 +27,19 @@ def test_library_clusters_no_events(spark):
     none = spark.createDataFrame([], "loc long, event_no int, f0 double, f1 double")
     got = categorize.categorize_events(none, k=4, engine="ml")
     assert got.columns == ["loc", "event_no", "cluster"] and got.count() == 0
+
+
+# streams
+def test_streamed_rows_stay_out_of_the_driver(spark, tmp_path):
+    """What a stream gives is a table of files in the shared folder; batches add up, and a complete one replaces those before."""
+    for part, ids in (("events-1", range(6)), ("events-2", range(3, 9))):
+        rows = [(i, datetime(2024, 1, 1, i), i % 2, "view", 1.0, "{}") for i in ids]
+        spark.createDataFrame(rows, SCHEMAS["events"]).coalesce(1).write.parquet(f"{tmp_path}/{part}")
+    stream = lambda: months.event_stream(spark, f"{tmp_path}/events-*", glob=False)
+    kept = months.run(months.deduplicated(stream(), "1 day"), "append")
+    assert all(f.startswith("file:") and "/stream-" in f for f in kept.inputFiles()) and kept.inputFiles()
+    assert sorted(r["event_id"] for r in kept.collect()) == list(range(9))
+    total = months.run(stream().groupBy("user_id").agg(F.count(F.lit(1)).alias("n")))
+    assert {r["user_id"]: r["n"] for r in total.collect()} == {0: 6, 1: 6} and total.inputFiles()
+    nothing = months.run(stream().where("event_id < 0"), "append")
+    assert nothing.columns == ["event_id", "ts", "user_id", "event_type", "value", "props"] and nothing.count() == 0
