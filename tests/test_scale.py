@@ -4,7 +4,7 @@ from datetime import datetime
 
 from pyspark.sql import functions as F
 
-from terrain.operators import categorize
+from terrain.operators import categorize, grid, rw_detect
 from terrain.sources.tables import SCHEMAS
 from terrain.streaming import months
 
@@ -43,3 +43,24 @@ def test_streamed_rows_stay_out_of_the_driver(spark, tmp_path):
     assert {r["user_id"]: r["n"] for r in total.collect()} == {0: 6, 1: 6} and total.inputFiles()
     nothing = months.run(stream().where("event_id < 0"), "append")
     assert nothing.columns == ["event_id", "ts", "user_id", "event_type", "value", "props"] and nothing.count() == 0
+
+
+# the walk along edges
+def test_walk_along_edges_moves_no_edges(spark):
+    """However many rounds, only the panel is shuffled; rows of edges give the same, and a series without deviation stays even."""
+    flat = [(0, t, 5.0) for t in range(12)]
+    rows = spark.createDataFrame(flat + [(1, t, float(t * 7 % 5)) for t in range(12)], "loc long, t int, x double")
+    own = rw_detect.walk_edges(rw_detect.gathered_edges(rows), 12, iterations=20)
+    assert own._jdf.queryExecution().executedPlan().toString().count("Exchange") <= 1
+    a = {(r["loc"], r["t"]): r["c"] for r in own.collect()}
+    b = {(r["loc"], r["t"]): r["c"] for r in rw_detect.walk_edges(rw_detect.edges(rows), 12, iterations=20).collect()}
+    assert a.keys() == b.keys() and len(a) == 24 and max(abs(a[x] - b[x]) for x in a) < 1e-12
+    assert max(abs(a[0, t] - 1 / 12) for t in range(12)) < 1e-12
+
+
+# boxes of large rasters
+def test_boxes_beyond_4096_rows_stay_apart(spark):
+    """Box numbers hold 20 bits a side: a box 4096 boxes further down is another one."""
+    far = 4096 * 4 * grid.WIDTH
+    got = grid.assign_boxes(spark.createDataFrame([(5,), (5 + far,)], "loc long"), levels=(1,)).collect()
+    assert len({r["box_id"] for r in got}) == 2
