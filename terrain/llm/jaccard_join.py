@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import discard, settle, sized, text_of, written
+from .common import discard, sized, text_of, written
 from .graph import components
 from .hashing import Powers, chunks, distinct_sorted, mix, shingles, signed
 
@@ -292,10 +292,10 @@ class JaccardJoin:
         self.texts = given.select(node, "_t")
         self.prefixes = own.select(node, "n", "key", "check", "prefix")
         sets = self.prefixes.select("doc_id", "key", "check")
-        # settled, so that a class of very many copies is joined as a skewed key and not kept in one task
-        classes = settle(sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("m")).where("m > 1").drop("m"))
+        # written, so that a class of very many copies is joined as a skewed key and not kept in one task
+        classes = self._written(sets.groupBy("key", "check").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("m")).where("m > 1").drop("m"))
         #: Documents of equal sets, tied to the first of them.
-        self.ties = settle(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
+        self.ties = self._written(sets.join(classes, ["key", "check"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
 
     def _written(self, df: DataFrame) -> DataFrame:
         """A table that is removed once the components are known."""
@@ -324,18 +324,18 @@ class JaccardJoin:
         if not len(hot):
             return own
         send = self.spark.sparkContext.broadcast
-        touched = settle(self._holders(hot))
+        touched = self._written(self._holders(hot))
         hot = np.union1d(hot, self._common(self._texts(touched).mapInArrow(_around(self.width, send(hot)), "token long")))[:FREQUENT]
-        changed = settle(self._holders(hot))
+        changed = self._written(self._holders(hot))
         again = self._written(self._texts(changed).mapInArrow(_reordered(self.width, self.percent, send(hot)), "doc_id long, n long, prefix array<long>"))
         return own.join(sized(changed), "doc_id", "left_anti").unionByName(again)
 
     def grouped(self, ranked: DataFrame) -> DataFrame:
         """(doc_id, head) of documents whose group (same size, same prefix) has a smaller first document."""
         own = ranked.select("doc_id", "n", F.xxhash64("prefix").alias("p"), F.hash("prefix").alias("q"))
-        # settled, so that a large group is joined as a skewed key and not kept in one task
-        heads = settle(own.groupBy("n", "p", "q").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last")).where("head < last").drop("last"))
-        return settle(own.join(heads, ["n", "p", "q"]).where("doc_id <> head").select("doc_id", "head").distinct())
+        # written, so that a large group is joined as a skewed key and not kept in one task
+        heads = self._written(own.groupBy("n", "p", "q").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last")).where("head < last").drop("last"))
+        return self._written(own.join(heads, ["n", "p", "q"]).where("doc_id <> head").select("doc_id", "head").distinct())
 
     def buckets(self, ranked: DataFrame, members: DataFrame) -> DataFrame:
         """Rows (token, doc_id, n, pos) of the prefixes of groups (by their first documents) in buckets of two or more, with the bucket's head."""
@@ -357,10 +357,10 @@ class JaccardJoin:
 
     def _verified(self, sends: DataFrame) -> DataFrame:
         """Of what is sent (doc_id, to: struct of node, part, role), the pairs (a, b) of one part whose whole sets are similar enough."""
-        lists = settle(sends.groupBy("doc_id").agg(F.floor(F.count(F.lit(1)) / LISTED).cast("int").alias("lists")).where("lists > 0"))
+        lists = self._written(sends.groupBy("doc_id").agg(F.floor(F.count(F.lit(1)) / LISTED).cast("int").alias("lists")).where("lists > 0"))
         part = F.pmod(F.xxhash64("to"), F.coalesce("lists", F.lit(0)) + 1).alias("list")
         sends = sends.join(sized(lists), "doc_id", "left").groupBy("doc_id", part).agg(F.collect_list("to").alias("to"))
-        sends = settle(sends.select(F.col("doc_id").alias("_id"), "to"))
+        sends = self._written(sends.select(F.col("doc_id").alias("_id"), "to"))
         sent = self.texts.join(sized(sends, 300_000), F.col("doc_id") == F.col("_id")).select("doc_id", "_t", "to")
         rows = sent.mapInArrow(_sent(self.width), "node long, part int, role int, doc_id long, members binary")
         found = rows.repartition("node", "part").sortWithinPartitions("node", "part", "role").mapInArrow(_compared(self.percent), "a long, b long")
@@ -388,12 +388,12 @@ class JaccardJoin:
         fits = (F.col("component") != F.col("other")) & self._possible(F.col("n"), F.col("other_n"), F.col("pos"), F.col("other_pos"))
         less = (F.col("weight") < F.col("other_weight")) | ((F.col("weight") == F.col("other_weight")) & (F.col("component") < F.col("other")))
         met = open_rows.join(small, "component").join(groups.join(large, "other"), "token").where(fits & less)
-        met = settle(met.select("doc_id", "other", "parts").distinct())
+        met = self._written(met.select("doc_id", "other", "parts").distinct())
         sent = met.join(members.select("doc_id", "n", "tokens"), "doc_id").select(F.col("other").alias("node"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(1).alias("role"), "doc_id", "n", "tokens")
         wanted = met.select(F.col("other").alias("component"), "parts").distinct()
         held = members.join(wanted, "component").select(F.col("component").alias("node"), F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int").alias("part"), F.lit(0).alias("role"), "doc_id", "n", "tokens")
         rows = sent.unionByName(held).repartition("node", "part").sortWithinPartitions("node", "part", "role")
-        return self.verified(settle(rows.mapInArrow(_bounded(self.percent), "a long, b long").where("a <> b").distinct()))
+        return self.verified(self._written(rows.mapInArrow(_bounded(self.percent), "a long, b long").where("a <> b").distinct()))
 
     def _labelled(self, rows: DataFrame, label: DataFrame, of: str) -> DataFrame:
         """rows with the component of the document in column `of`, itself where it has none."""
@@ -402,12 +402,12 @@ class JaccardJoin:
     def _open(self, ranked: DataFrame, rows: DataFrame, members: DataFrame, label: DataFrame) -> DataFrame:
         """(token, doc_id, n, pos, component) of members of the groups in buckets with two components or more, and of the members of
         groups that themselves have two or more; an equal set once."""
-        everyone = settle(members.unionByName(members.select(F.col("head").alias("doc_id"), "head").distinct()))
-        spread = settle(self._labelled(everyone, label, "doc_id").groupBy("head").agg(F.min("component").alias("c0"), F.max("component").alias("c1")))
+        everyone = self._written(members.unionByName(members.select(F.col("head").alias("doc_id"), "head").distinct()))
+        spread = self._written(self._labelled(everyone, label, "doc_id").groupBy("head").agg(F.min("component").alias("c0"), F.max("component").alias("c1")))
         known = rows.select("token", F.col("doc_id").alias("head"), "n", "pos")
         spans = self._labelled(known, label, "head").join(sized(spread), "head", "left").groupBy("token")
         tokens = spans.agg(F.min(F.least("component", "c0")).alias("c0"), F.max(F.greatest("component", "c1")).alias("c1")).where("c0 <> c1").select("token")
-        torn = settle(spread.where("c0 <> c1").select(F.col("head").alias("doc_id")))
+        torn = self._written(spread.where("c0 <> c1").select(F.col("head").alias("doc_id")))
         inside = ranked.join(sized(torn), "doc_id", "left_semi").select(F.col("doc_id").alias("head"), "n", F.posexplode("prefix").alias("pos", "token"))
         heads = known.join(tokens, "token", "left_semi").unionByName(inside.select("token", "head", "n", "pos"))
         each = heads.join(everyone, "head", "left").select("token", F.coalesce("doc_id", "head").alias("doc_id"), "n", "pos")
@@ -422,20 +422,19 @@ class JaccardJoin:
         rows = self.buckets(ranked, members)
         near = rows.where(F.col("doc_id") != F.col("head")).where(self._possible(F.col("n"), F.col("head_n"), F.col("pos"), F.col("head_pos")))
         heads = near.groupBy("doc_id").agg(F.min("head").alias("low"), F.max("head").alias("high"))
-        groups = settle(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b")))
+        groups = self._written(heads.select(F.explode(F.array_distinct(F.array("low", "high"))).alias("a"), F.col("doc_id").alias("b")))
         own = members.select(F.col("head").alias("b"), F.col("doc_id").alias("member"))
         expanded = groups.join(own, "b").select("a", F.col("member").alias("b"))
         pairs = groups.unionByName(expanded).unionByName(own.select(F.col("b").alias("a"), F.col("member").alias("b")))
-        links = settle(self.verified(settle(self._reps(pairs))).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
+        links = self._written(self.verified(self._written(self._reps(pairs))).union(self.ties.select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))))
         label = components(links)
         open_rows = self._open(ranked, rows, members, label)
         more = not open_rows.isEmpty()
         if more:
             links = links.union(self.left_over(open_rows))
-        if self.by_row:
-            label = components(settle(self._named(links)))
-        elif more:
-            label = components(links)
+        if more or self.by_row:
+            discard(label)
+            label = components(self._written(self._named(links)) if self.by_row else links)
         discard(*self.tables)
         return label
 
@@ -446,20 +445,22 @@ class JaccardJoin:
             links = links.join(ids, F.col(c) == F.col("row")).withColumn(c, F.col("id")).select("a", "b")
         return links.distinct()
 
-    def result(self) -> DataFrame:
-        """A row per row of the table: doc_id, n_shingles, component_id."""
-        found = self.documents.select("doc_id", F.col("n").alias("n_shingles")).join(self.components(), F.col("doc_id") == F.col("node"), "left")
+    def result(self, label: DataFrame) -> DataFrame:
+        """A row per row of the table: doc_id, n_shingles, component_id; label is what components() gives."""
+        found = self.documents.select("doc_id", F.col("n").alias("n_shingles")).join(label, F.col("doc_id") == F.col("node"), "left")
         return found.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
 
 
 def jaccard_join(docs: DataFrame, percent: int = 80, width: int = 5, **names: str) -> DataFrame:
     """A row per document: doc_id, n_shingles and component_id, the smallest doc_id that links reach."""
-    return JaccardJoin(docs, percent, width, **names).result()
+    join = JaccardJoin(docs, percent, width, **names)
+    return join.result(join.components())
 
 
 def one_of_each(docs: DataFrame, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs whose id is their component's smallest, with all their columns; rows without an id stay."""
     join = JaccardJoin(docs, percent, id_col=id_col, text_col=text_col)
-    gone = settle(join.result().where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
-    discard(join.documents)
+    label = join.components()
+    gone = written(join.result(label).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
+    discard(join.documents, label)
     return docs.join(sized(gone), docs[id_col] == gone["_gone"], "left_anti")

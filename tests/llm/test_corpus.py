@@ -177,6 +177,28 @@ def test_components_of_a_chain(spark):
     assert graph.components(spark.createDataFrame([], "a long, b long")).collect() == []
 
 
+def test_components_take_few_tasks(spark):
+    """What a round writes is read by few tasks, however many partitions wrote it, and only the result's table stays."""
+    held = {"spark.sql.shuffle.partitions": "64", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in held}
+    edges = spark.createDataFrame([(i, i + 1) for i in range(40)], "a long, b long")
+    context = spark.sparkContext
+    tracker = context.statusTracker()
+    try:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+        context.setJobGroup("few tasks", "")
+        label = graph.components(edges)
+        assert {r.component for r in label.collect()} == {0}
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    stages = [tracker.getStageInfo(s) for j in tracker.getJobIdsForGroup("few tasks") for s in tracker.getJobInfo(j).stageIds]
+    assert sum(s.numCompletedTasks for s in stages if s) < 4000
+    assert len({f.rsplit("/", 1)[0] for f in label.inputFiles()}) == 1
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.text(alphabet="aAbé \t\n\x0b🙂", max_size=40), max_size=8))
 def test_shingle_sets(texts):
